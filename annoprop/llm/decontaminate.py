@@ -51,7 +51,7 @@ def windows(items: DataFrame, id_col: str, text_col: str, width: int) -> DataFra
 
 def frequencies(docs: DataFrame, vocabulary: DataFrame) -> DataFrame:
     """How often each word of the vocabulary stands in the documents."""
-    stood = docs.select(F.explode(words(F.col("text"))).alias("word"))
+    stood = docs.select(F.explode_outer(words(F.col("text"))).alias("word"))
     return stood.join(F.broadcast(vocabulary), "word").groupBy("word").agg(F.count(F.lit(1)).alias("freq"))
 
 
@@ -70,12 +70,14 @@ def anchored(block: DataFrame, frequency: DataFrame) -> DataFrame:
 
 def hits(docs: DataFrame, block: DataFrame) -> DataFrame:
     """Places of the block's windows: doc_id, mark, first, ends, items."""
-    at = docs.select("doc_id", "mark", words(F.col("text")).alias("w")).select("doc_id", "mark", "w", F.posexplode("w").alias("place", "word"))
+    # outer: else the words were split once more to drop empty texts
+    at = docs.select("doc_id", "mark", words(F.col("text")).alias("w")).select("doc_id", "mark", "w", F.posexplode_outer("w").alias("place", "word"))
     met = at.join(F.broadcast(block), F.col("word") == F.col("anchor"))
     first = F.col("place") - F.col("anchor_at")
-    met = met.filter((first >= 0) & (first + F.col("n") <= F.size("w")))
-    met = met.filter(F.get("w", first + F.col("second_at")) == F.col("second"))
-    met = met.filter(F.slice("w", first + 1, F.col("n")) == F.col("words"))
+    # one condition in a fixed order: place, second rarest word, all words
+    inside = (first >= 0) & (first + F.col("n") <= F.size("w"))
+    near = F.when(inside, F.get("w", first + F.col("second_at")) == F.col("second"))
+    met = met.filter(F.when(near, F.slice("w", first + 1, F.col("n")) == F.col("words")))
     return met.select("doc_id", "mark", first.alias("first"), (first + F.col("n")).alias("ends"), "items")
 
 
