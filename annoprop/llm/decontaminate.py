@@ -92,30 +92,46 @@ def covered(spans: Column) -> Column:
     return F.aggregate(spans, start, step, lambda a: a["n"])
 
 
-def decontaminate(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = WIDTH, block_words: int = BLOCK_WORDS) -> DataFrame:
-    """Per row of ``docs``: doc_id, mark, n_words, n_hit, item_ids (sorted), spans (sorted), contaminated.
-
-    ``mark`` is a hash of the text; ``spans`` are the places (first, ends) of
-    the windows found, in words.
-    """
-    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("mark"), text.alias("text"))
+def places(rows: DataFrame, items: DataFrame, item_col: str, item_text_col: str, width: int, block_words: int) -> DataFrame:
+    """Per document (doc_id, mark) with hits: spans and item_ids, both sorted."""
     found = scratch.cut(windows(items, item_col, item_text_col, width), "windows")
     total = found.agg(F.coalesce(F.sum(F.size("words") + F.size("items")), F.lit(0))).first()[0]
     blocks = total // block_words + 1
     keyed = found.withColumn("key", F.xxhash64("words")).withColumn("of", F.pmod("key", F.lit(blocks)))
-    places = None
+    all_hits = None
     for b in range(blocks):
         block = keyed.filter(F.col("of") == b).drop("of")
         vocabulary = block.select(F.explode("words").alias("word")).distinct()
         block = scratch.cut(anchored(block, frequencies(rows, vocabulary)), "anchors")
         here = hits(rows, block)
-        places = here if places is None else places.unionByName(here)
-    per = places.groupBy("doc_id", "mark").agg(
+        all_hits = here if all_hits is None else all_hits.unionByName(here)
+    return all_hits.groupBy("doc_id", "mark").agg(
         F.sort_array(F.collect_set(F.struct("first", "ends"))).alias("spans"), F.sort_array(F.array_distinct(F.flatten(F.collect_set("items")))).alias("item_ids"),
     )
+
+
+def source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
+    return docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("mark"), text.alias("text"))
+
+
+def decontaminate(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = WIDTH, block_words: int = BLOCK_WORDS) -> DataFrame:
+    """Per row of ``docs``: doc_id, mark, n_words, n_hit, item_ids (sorted), spans (sorted), contaminated.
+
+    ``mark`` is a hash of the text; ``spans`` are the places (first, ends) of
+    the windows found, in words.
+    """
+    rows = source(docs, id_col, text_col)
+    per = places(rows, items, item_col, item_text_col, width, block_words)
     counted = rows.select("doc_id", "mark", F.regexp_count("text", F.lit(WORD_ANY_CASE)).cast("long").alias("n_words"))
     joined = joins.match(counted, per, ["doc_id", "mark"], "left").withColumn("item_ids", F.coalesce("item_ids", F.array().cast("array<string>")))
     n_hit = F.coalesce(covered(F.col("spans")), F.lit(0)).cast("long")
     return joined.select("doc_id", "mark", "n_words", n_hit.alias("n_hit"), "item_ids", "spans", (n_hit > 0).alias("contaminated"))
 
+
+def keep_clean(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = WIDTH, block_words: int = BLOCK_WORDS) -> DataFrame:
+    """The rows of ``docs``, all columns, in which no window stands."""
+    per = places(source(docs, id_col, text_col), items, item_col, item_text_col, width, block_words)
+    dirty = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("mark").alias("_mark")), "dirty")
+    mark = F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
+    return docs.join(dirty, F.col(id_col).eqNullSafe(F.col("_doc_id")) & (mark == F.col("_mark")), "left_anti")

@@ -158,3 +158,35 @@ def identify(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col
     return predict(rows, labels, logs)
 
 
+
+
+def spare(columns: list[str], name: str) -> str:
+    """``name``, longer by underscores until no column has it."""
+    while name.lower() in (c.lower() for c in columns):
+        name = f"_{name}"
+    return name
+
+
+def keep_identified(docs: DataFrame, least_score: float = 0.5, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", per_label: int = SAMPLE_PER_LABEL) -> DataFrame:
+    """The rows of ``docs``, all columns, whose language is told with at least ``least_score``.
+
+    Every labelled row may be learned from. Without any label nothing is told
+    and every row stays.
+    """
+    labels, logs = train(prepared(docs, F.lit(False), id_col, text_col, lang_col), per_label)
+    if not labels:
+        return docs
+    model = docs.sparkSession.sparkContext.broadcast(logs)
+    letters, told = spare(docs.columns, "_letters"), spare(docs.columns, "_told")
+    marked = docs.withColumn(letters, has_letter(F.col(text_col).cast("string")))
+    schema = marked.drop(letters).withColumn(told, F.lit(0.0)).schema
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in arrow.slices(batch, text_col, 1 << 20):
+                sure = score(arrow.utf8(part, text_col), model.value)[1]
+                sure = np.where(part.column(letters).to_numpy(zero_copy_only=False).astype(bool), sure, 0.0)
+                rest = part.drop_columns([letters])
+                yield pa.RecordBatch.from_arrays([*rest.columns, pa.array(sure)], [*rest.schema.names, told])
+
+    return marked.mapInArrow(run, schema).filter(F.col(told) >= least_score).drop(told)

@@ -149,3 +149,17 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     return joins.match(sized.join(taken, "row", "left"), goals, ["source"]).select(
         "doc_id", "mark", "size", "source", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"),
     )
+
+
+def mixed_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK_WORDS, most: int = 3, seed: int = 7) -> DataFrame:
+    """The rows of ``docs``, all columns, as often as the mix takes them.
+
+    A row of which the mix takes any words comes once at least, else as often
+    as the words taken make up its size, rounded. Rows equal in id, source and
+    text share what was taken from them evenly.
+    """
+    taken = mix(docs, id_col, text_col, source_col, block, most, seed)
+    per = taken.groupBy("doc_id", "source", "mark").agg(F.avg("taken").alias("taken"), F.first("size").alias("size")).filter("taken > 0")
+    per = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("source").alias("_source"), F.col("mark").alias("_mark"), F.greatest(F.round(F.col("taken") / F.col("size")), F.lit(1)).cast("int").alias("_times")), "times")
+    same = F.col(id_col).eqNullSafe(F.col("_doc_id")) & F.col(source_col).cast("string").eqNullSafe(F.col("_source")) & (F.xxhash64(F.col(text_col).cast("string")) == F.col("_mark"))
+    return docs.join(per, same).withColumn("_time", F.explode(F.sequence(F.lit(1), "_times"))).select(*docs.columns)

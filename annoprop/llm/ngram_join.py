@@ -382,11 +382,8 @@ class Join:
         return minor.join(every, (F.col("a.gram") == F.col("b.gram")) & other).select(F.col("a.sid").alias("a"), F.col("b.sid").alias("b"))
 
 
-def link(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """Per row of ``docs``: doc_id, mark (a hash of the text), n_shingles, component_id.
-
-    ``component_id`` is the least doc_id that links reach.
-    """
+def grouped(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
+    """Per row of ``docs``: doc_id, mark, n, root (null without grams) and component."""
     rows = source(docs, id_col, text_col)
     profiled = profile(rows, width)
     members = profiled.filter("row is null").drop("row", "packed")
@@ -404,6 +401,33 @@ def link(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width:
     j.try_pairs(j.rest(j.open_lists()))
     by_class = members.filter("n > 0").groupBy("sid").agg(F.min("doc_id").alias("least"))
     rooted = scratch.cut(j.rooted(by_class), "rooted")
-    named = rooted.select("sid", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component")), "root").select("sid", "component")
+    named = rooted.select("sid", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component")), "root")
     found = members.select("doc_id", "mark", "n", F.when(F.col("n") > 0, F.col("sid")).alias("sid")).join(named, "sid", "left")
-    return found.select("doc_id", "mark", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("doc_id")).alias("component_id"))
+    return found.select("doc_id", "mark", "n", "root", F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("doc_id")).alias("component"))
+
+
+def link(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+    """Per row of ``docs``: doc_id, mark (a hash of the text), n_shingles, component_id.
+
+    ``component_id`` is the least doc_id that links reach.
+    """
+    return grouped(docs, id_col, text_col, width, percent).select("doc_id", "mark", F.col("n").alias("n_shingles"), F.col("component").alias("component_id"))
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+    """The rows of ``docs``, all columns, one of each component: that of its least id.
+
+    Rows without words are left as they are.
+    """
+    found = grouped(docs, id_col, text_col, width, percent).filter("n > 0")
+    alike = found.groupBy("root", "doc_id", "mark").agg(F.count(F.lit(1)).alias("rows"))
+    kept = alike.groupBy("root").agg(F.min(F.struct("doc_id", "mark", "rows")).alias("k")).select(F.col("k.doc_id").alias("_doc_id"), F.col("k.mark").alias("_mark"), F.col("k.rows").alias("_rows"))
+    kept = scratch.cut(kept, "kept")
+    text = F.col(text_col).cast("string")
+    worded = text.rlike(r"[^ \t\n\x0B\f\r]")
+    inner = docs.filter(worded).join(kept, F.col(id_col).eqNullSafe(F.col("_doc_id")) & (F.xxhash64(text) == F.col("_mark")))
+    out = inner.filter("_rows = 1").select(*docs.columns)
+    if not kept.filter("_rows > 1").isEmpty():
+        # the same row several times: one stays
+        out = out.unionByName(inner.filter("_rows > 1").dropDuplicates(["_doc_id", "_mark"]).select(*docs.columns))
+    return out.unionByName(docs.filter(~F.coalesce(worded, F.lit(False))))
