@@ -26,7 +26,7 @@ def carries(attr: str, text: str) -> Column:
 
 def cell_map(rel: AnnotatedRelation) -> Column:
     """Attribute to set, of one row."""
-    return F.map_from_entries(F.array(*[F.struct(F.lit(a), F.col(ann(a))) for a in rel.attrs]))
+    return F.map_from_entries(F.array(*[F.struct(F.lit(a).alias("attr"), F.col(ann(a)).alias("anns")) for a in rel.attrs]))
 
 
 def to_json(rel: AnnotatedRelation) -> DataFrame:
