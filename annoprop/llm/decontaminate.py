@@ -94,7 +94,7 @@ def covered(spans: Column) -> Column:
 
 def places(rows: DataFrame, items: DataFrame, item_col: str, item_text_col: str, width: int, block_words: int) -> DataFrame:
     """Per document (doc_id, mark) with hits: spans and item_ids, both sorted."""
-    found = scratch.cut(windows(items, item_col, item_text_col, width), "windows")
+    found = scratch.cut(windows(items, item_col, item_text_col, width), "windows", narrow=True)
     total = found.agg(F.coalesce(F.sum(F.size("words") + F.size("items")), F.lit(0))).first()[0]
     blocks = total // block_words + 1
     keyed = found.withColumn("key", F.xxhash64("words")).withColumn("of", F.pmod("key", F.lit(blocks)))
@@ -102,7 +102,7 @@ def places(rows: DataFrame, items: DataFrame, item_col: str, item_text_col: str,
     for b in range(blocks):
         block = keyed.filter(F.col("of") == b).drop("of")
         vocabulary = block.select(F.explode("words").alias("word")).distinct()
-        block = scratch.cut(anchored(block, frequencies(rows, vocabulary)), "anchors")
+        block = scratch.cut(anchored(block, frequencies(rows, vocabulary)), "anchors", narrow=True)
         here = hits(rows, block)
         all_hits = here if all_hits is None else all_hits.unionByName(here)
     return all_hits.groupBy("doc_id", "mark").agg(
@@ -132,6 +132,6 @@ def decontaminate(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
 def keep_clean(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = WIDTH, block_words: int = BLOCK_WORDS) -> DataFrame:
     """The rows of ``docs``, all columns, in which no window stands."""
     per = places(source(docs, id_col, text_col), items, item_col, item_text_col, width, block_words)
-    dirty = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("mark").alias("_mark")), "dirty")
+    dirty = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("mark").alias("_mark")), "dirty", narrow=True)
     mark = F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
     return docs.join(dirty, F.col(id_col).eqNullSafe(F.col("_doc_id")) & (mark == F.col("_mark")), "left_anti")

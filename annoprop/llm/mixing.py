@@ -132,7 +132,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
         F.xxhash64(text).alias("mark"), F.monotonically_increasing_id().alias("row"),
     )
     sized = scratch.cut(sized, "sized")
-    goals = scratch.cut(targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), most), "goals")
+    goals = scratch.cut(targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), most), "goals", narrow=True)
     words_due = F.round("target").cast("long")
     plan = goals.filter("source_size > 0").withColumn("due", words_due).select(
         "source",
@@ -160,6 +160,6 @@ def mixed_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     taken = mix(docs, id_col, text_col, source_col, block, most, seed)
     per = taken.groupBy("doc_id", "source", "mark").agg(F.avg("taken").alias("taken"), F.first("size").alias("size")).filter("taken > 0")
-    per = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("source").alias("_source"), F.col("mark").alias("_mark"), F.greatest(F.round(F.col("taken") / F.col("size")), F.lit(1)).cast("int").alias("_times")), "times")
+    per = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("source").alias("_source"), F.col("mark").alias("_mark"), F.greatest(F.round(F.col("taken") / F.col("size")), F.lit(1)).cast("int").alias("_times")), "times", narrow=True)
     same = F.col(id_col).eqNullSafe(F.col("_doc_id")) & F.col(source_col).cast("string").eqNullSafe(F.col("_source")) & (F.xxhash64(F.col(text_col).cast("string")) == F.col("_mark"))
     return docs.join(per, same).withColumn("_time", F.explode(F.sequence(F.lit(1), "_times"))).select(*docs.columns)

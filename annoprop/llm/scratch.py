@@ -11,6 +11,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 LOCAL_FALLBACK = "file:///tmp/checkpoints/annoprop"
+#: Files per core slot of a table of ids or counts.
+FILES_PER_SLOT = 4
 
 
 def root(spark: SparkSession) -> str:
@@ -21,13 +23,16 @@ def fresh(spark: SparkSession, label: str) -> str:
     return f"{root(spark)}/annoprop-{label}-{uuid.uuid4().hex}"
 
 
-def cut(df: DataFrame, label: str) -> DataFrame:
+def cut(df: DataFrame, label: str, narrow: bool = False) -> DataFrame:
     """Write ``df`` to the shared folder and return the written table.
 
     Cuts the lineage without tying rows to one executor, so a lost executor
-    only means rereading files.
+    only means rereading files. ``narrow``: the rows are ids or counts without
+    texts; they go to a few files for each core slot of the cluster.
     """
     path = fresh(df.sparkSession, label)
+    if narrow:
+        df = df.coalesce(FILES_PER_SLOT * df.sparkSession.sparkContext.defaultParallelism)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 

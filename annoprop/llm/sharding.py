@@ -105,12 +105,12 @@ def loads(cells: DataFrame, n_shards: int) -> list[int]:
 
 def propagate(cells: DataFrame, quota: list[int], rounds: int = MAX_ROUNDS) -> DataFrame:
     """Cells after the last round that moved anything."""
-    cells = scratch.cut(cells, "cells")
+    cells = scratch.cut(cells, "cells", narrow=True)
     for _ in range(rounds):
         after = round_of(cells, quota, loads(cells, len(quota)))
         if after is None:
             break
-        cells = scratch.cut(after, "cells")
+        cells = scratch.cut(after, "cells", narrow=True)
     return cells
 
 
@@ -168,4 +168,4 @@ def within(cells: DataFrame, quota: list[int]) -> DataFrame:
     pieces = F.array(*[F.struct(F.lit(i).cast("int").alias("shard"), (F.least(F.col("upto"), F.lit(e)) - F.greatest(F.col("from"), F.lit(e - r))).cast("long").alias("n")) for i, (e, r) in enumerate(zip(ends, room))])
     moved = cut.filter("out > 0").select("h", "crc", F.inline(pieces)).filter("n > 0")
     kept = cells.filter(excess == 0).select("h", "crc", "shard", "n").unionByName(cut.select("h", "crc", "shard", (F.col("n") - F.col("out")).alias("n")).filter("n > 0"))
-    return scratch.cut(kept.unionByName(moved).groupBy("h", "crc", "shard").agg(F.sum("n").alias("n")), "cells")
+    return scratch.cut(kept.unionByName(moved).groupBy("h", "crc", "shard").agg(F.sum("n").alias("n")), "cells", narrow=True)
