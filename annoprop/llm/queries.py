@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from annoprop.llm import decontaminate, langid, licenses, mixing, ngram_join, pii, quality, sharding, tokens, warc
+from annoprop.llm.oracles import ORACLES  # noqa: F401
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -91,5 +92,3 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_mixing": op9_mixing,
     "op10_warc": op10_warc,
 }
-
-ORACLES: dict[str, str] = {}
