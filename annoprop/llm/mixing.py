@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from annoprop.llm import joins, scratch
 
 BLOCK_WORDS = 1024
-SLOTS_PER_SHARD = 1024
+SLOTS_PER_SHARD = 4096
 #: Documents that are numbered together; a source's line is cut into so large parts.
 PART_ROWS = 20_000
 #: Cells that cut the line of all slots for the look-up of a draw.

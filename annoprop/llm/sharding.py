@@ -157,9 +157,14 @@ def within(cells: DataFrame, quota: list[int]) -> DataFrame:
     if not any(over):
         return cells
     room = [max(0, q - x) for q, x in zip(quota, load)]
-    line = Window.partitionBy("shard").orderBy(F.xxhash64("h", "crc"), "h", "crc")
     excess = F.element_at(spread(over), F.col("shard") + 1)
-    cut = cells.filter(excess > 0).withColumn("hi", F.sum("n").over(line)).withColumn("lo", F.col("hi") - F.col("n"))
+    # running sums in parts, so that no shard's cells have to fit into one task
+    cut = cells.filter(excess > 0).withColumn("part", F.pmod(F.xxhash64("h", "crc"), F.lit(cells.count() // PART_ROWS + 1)))
+    sums = cut.groupBy("shard", "part").agg(F.sum("n").alias("of_part"))
+    ahead = Window.partitionBy("shard").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.select("shard", "part", F.coalesce(F.sum("of_part").over(ahead), F.lit(0)).alias("begin"))
+    line = Window.partitionBy("shard", "part").orderBy("h", "crc")
+    cut = cut.withColumn("upto_here", F.sum("n").over(line)).join(sums, ["shard", "part"]).withColumn("hi", F.col("begin") + F.col("upto_here")).withColumn("lo", F.col("hi") - F.col("n"))
     cut = cut.withColumn("out", F.greatest(F.least("hi", excess) - F.col("lo"), F.lit(0)))
     before = [sum(over[:i]) for i in range(len(over))]
     start = F.element_at(spread(before), F.col("shard") + 1) + F.col("lo")
