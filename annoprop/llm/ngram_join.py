@@ -45,6 +45,10 @@ ROW_BITS = 16
 #: Members of a gram's list that are windowed together.
 LIST_ROWS = 2_000
 PARITY_WORDS = 8
+#: Members before it in a list that each member is compared with at first.
+CHAIN = 3
+#: Up to so many pairs, the classes in them are broadcast (8 bytes each); beyond, texts are shuffled.
+BROADCAST_PAIRS = 500_000
 #: Bytes hashed at once.
 SLICE = 1 << 20
 #: Sets remembered by a task, so that copies in it are told once.
@@ -258,10 +262,15 @@ def postings(rows: DataFrame, counts: np.ndarray, width: int, percent: int) -> D
 
 
 def shared(posted: DataFrame) -> DataFrame:
-    """Postings of grams that more than one class has, each once."""
+    """Postings of grams that more than one class has, each once.
+
+    ``long``: the list may have more members than the chains compare with each
+    other; pairs of the others are all in the chains.
+    """
     alike = Window.partitionBy("gram", "salt")
     several = (F.col("salt") > 0) | (F.min("sid").over(alike) < F.max("sid").over(alike))
-    return posted.withColumn("several", several).filter("several").drop("several").dropDuplicates(["gram", "salt", "sid"])
+    long = (F.col("salt") > 0) | (F.count(F.lit(1)).over(alike) > CHAIN + 1)
+    return posted.withColumns({"several": several, "long": long}).filter("several").drop("several").dropDuplicates(["gram", "salt", "sid"])
 
 
 @dataclass(frozen=True)
@@ -291,9 +300,9 @@ class Join:
 
     lists: DataFrame
     classes: DataFrame  # sid, n, p0..
-    texts: DataFrame  # sid, text
     width: int
     percent: int
+    texts: DataFrame | None = None  # sid, text
     tried: DataFrame | None = None
     links: DataFrame | None = None
     roots: DataFrame | None = None
@@ -308,27 +317,41 @@ class Join:
             return rows.withColumn("root", F.col("sid"))
         return rows.join(self.roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
 
-    def try_pairs(self, pairs: DataFrame) -> None:
-        """Verify pairs (a, b) not tried before, and join the components of those that link."""
+    def passed(self, pairs: DataFrame) -> DataFrame:
+        """Pairs (a, b) not tried before that the length and suffix filters let pass."""
         new = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         if self.tried is not None:
             new = new.join(self.tried, ["a", "b"], "left_anti")
-        new = scratch.cut(new, "pairs")
+        new = scratch.cut(new, "pairs", narrow=True)
+        self.tried = new if self.tried is None else self.tried.unionByName(new)
         p = new.join(self.classes.select(F.col("sid").alias("a"), F.struct("n", *PARITY).alias("x")), "a").join(self.classes.select(F.col("sid").alias("b"), F.struct("n", *PARITY).alias("y")), "b")
         na, nb = F.col("x.n"), F.col("y.n")
-        p = p.filter(self.bounds.lengths(na, nb) & self.bounds.suffixes("x", "y", na, nb)).select("a", "b")
-        links = scratch.cut(self.verified(p), "links").filter("linked")
-        self.tried = new if self.tried is None else self.tried.unionByName(new)
+        return scratch.cut(p.filter(self.bounds.lengths(na, nb) & self.bounds.suffixes("x", "y", na, nb)).select("a", "b"), "passed", narrow=True)
+
+    def verify(self, passed: DataFrame) -> None:
+        """Join the components of the pairs that link."""
+        if passed.isEmpty() and self.links is not None:
+            return
+        links = scratch.cut(self.verified(passed), "links", narrow=True).filter("linked")
         edges = links.select(F.col("a").alias("u"), F.col("b").alias("v"))
         self.links = edges if self.links is None else self.links.unionByName(edges)
         if self.roots is not None:
             edges = edges.unionByName(self.roots.select(F.col("node").alias("u"), F.col("root").alias("v")))
-        self.roots = scratch.cut(components(edges), "roots")
+        self.roots = scratch.cut(components(edges), "roots", narrow=True)
+
+    def wanted(self, passed: DataFrame) -> DataFrame:
+        """Classes whose texts may be needed: those of the pairs, and members of long lists."""
+        ends = passed.select(F.explode(F.array("a", "b")).alias("sid"))
+        return ends.unionByName(self.lists.filter("long").select("sid")).distinct()
 
     def verified(self, pairs: DataFrame) -> DataFrame:
         """Pairs with ``linked``, from their texts' sets."""
         width, percent = self.width, self.percent
         t = self.texts
+        if pairs.count() <= BROADCAST_PAIRS:
+            # few pairs: the texts they need are picked without moving the others
+            needed = pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct()
+            t = t.join(F.broadcast(needed), "sid", "left_semi")
         both = pairs.join(t.select(F.col("sid").alias("a"), F.col("text").alias("ta")), "a").join(t.select(F.col("sid").alias("b"), F.col("text").alias("tb")), "b")
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -347,17 +370,17 @@ class Join:
         return both.select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long, linked boolean")
 
     def chains(self) -> DataFrame:
-        """Neighbours, and those next to them, in each gram's list by size."""
+        """Each member of a gram's list with the CHAIN before it, by size."""
         line = Window.partitionBy("gram", "salt").orderBy("n", "sid")
-        before = [F.struct(F.lag("sid", k).over(line).alias("b"), F.lag("n", k).over(line).alias("m")).alias(f"o{k}") for k in (1, 2)]
-        near = self.lists.select(F.col("sid").alias("a"), "n", *before).select("a", "n", F.explode(F.array("o1", "o2")).alias("o"))
+        before = [F.struct(F.lag("sid", k).over(line).alias("b"), F.lag("n", k).over(line).alias("m")).alias(f"o{k}") for k in range(1, CHAIN + 1)]
+        near = self.lists.select(F.col("sid").alias("a"), "n", *before).select("a", "n", F.explode(F.array(*[f"o{k}" for k in range(1, CHAIN + 1)])).alias("o"))
         return near.filter(F.col("o.b").isNotNull() & (F.col("o.b") != F.col("a")) & self.bounds.lengths(F.col("n"), F.col("o.m"))).select("a", F.col("o.b").alias("b"))
 
     def open_lists(self) -> DataFrame:
-        """Lists whose members are in more than one component."""
-        rows = self.rooted(self.lists)
+        """Long lists whose members are in more than one component."""
+        rows = self.rooted(self.lists.filter("long"))
         ends = rows.groupBy("gram").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("gram")
-        return scratch.cut(rows.join(ends, "gram", "left_semi"), "open")
+        return scratch.cut(rows.join(ends, "gram", "left_semi"), "open", narrow=True)
 
     def stars(self, lists: DataFrame) -> DataFrame:
         """Each list's members with the member that most links lead to."""
@@ -388,19 +411,25 @@ def grouped(docs: DataFrame, id_col: str, text_col: str, width: int, percent: in
     profiled = profile(rows, width)
     members = profiled.filter("row is null").drop("row", "packed")
     counts = sketch(profiled)
-    lists = scratch.cut(shared(postings(rows, counts, width, percent)), "lists")
-    wanted = lists.select("sid").distinct()
-    classes = members.filter("n > 0").groupBy("sid").agg(F.first("n").alias("n"), *[F.first(p).alias(p) for p in PARITY], F.min(F.struct("doc_id", "mark")).alias("rep"))
-    classes = scratch.cut(classes.join(wanted, "sid", "left_semi"), "classes")
-    reps = classes.select("sid", F.col("rep.doc_id").alias("doc_id"), F.col("rep.mark").alias("mark"))
-    texts = scratch.cut(joins.match(rows, reps, ["doc_id", "mark"]).select("sid", "text").dropDuplicates(["sid"]), "texts")
-    j = Join(lists, classes.drop("rep"), texts, width, percent)
-    j.try_pairs(j.chains())
+    lists = scratch.cut(shared(postings(rows, counts, width, percent)), "lists", narrow=True)
+    # rows of a class that are alike in id and text stand for one another
+    alike = members.filter("n > 0").groupBy("sid", "doc_id", "mark").agg(F.count(F.lit(1)).alias("rows"), F.first("n").alias("n"), *[F.first(p).alias(p) for p in PARITY])
+    classes = alike.groupBy("sid").agg(F.first("n").alias("n"), *[F.first(p).alias(p) for p in PARITY], F.min(F.struct("doc_id", "mark", "rows")).alias("rep"))
+    classes = scratch.cut(classes.join(lists.select("sid").distinct(), "sid", "left_semi"), "classes", narrow=True)
+    j = Join(lists, classes.drop("rep"), width, percent)
+    first = j.passed(j.chains())
+    reps = classes.join(j.wanted(first), "sid", "left_semi").select("sid", F.col("rep.doc_id").alias("doc_id"), F.col("rep.mark").alias("mark"), F.col("rep.rows").alias("rows"))
+    reps = scratch.cut(reps, "reps", narrow=True)
+    few, most = reps.agg(F.count(F.lit(1)), F.max("rows")).first()
+    # few classes: their documents are picked without moving the others
+    texts = joins.match(rows, F.broadcast(reps) if few <= BROADCAST_PAIRS else reps, ["doc_id", "mark"]).select("sid", "text")
+    j.texts = scratch.cut(texts.dropDuplicates(["sid"]) if (most or 1) > 1 else texts, "texts")
+    j.verify(first)
     for _ in range(2):
-        j.try_pairs(j.stars(j.open_lists()))
-    j.try_pairs(j.rest(j.open_lists()))
+        j.verify(j.passed(j.stars(j.open_lists())))
+    j.verify(j.passed(j.rest(j.open_lists())))
     by_class = members.filter("n > 0").groupBy("sid").agg(F.min("doc_id").alias("least"))
-    rooted = scratch.cut(j.rooted(by_class), "rooted")
+    rooted = scratch.cut(j.rooted(by_class), "rooted", narrow=True)
     named = rooted.select("sid", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component")), "root")
     found = members.select("doc_id", "mark", "n", F.when(F.col("n") > 0, F.col("sid")).alias("sid")).join(named, "sid", "left")
     return found.select("doc_id", "mark", "n", "root", F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("doc_id")).alias("component"))
@@ -422,7 +451,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wi
     found = grouped(docs, id_col, text_col, width, percent).filter("n > 0")
     alike = found.groupBy("root", "doc_id", "mark").agg(F.count(F.lit(1)).alias("rows"))
     kept = alike.groupBy("root").agg(F.min(F.struct("doc_id", "mark", "rows")).alias("k")).select(F.col("k.doc_id").alias("_doc_id"), F.col("k.mark").alias("_mark"), F.col("k.rows").alias("_rows"))
-    kept = scratch.cut(kept, "kept")
+    kept = scratch.cut(kept, "kept", narrow=True)
     text = F.col(text_col).cast("string")
     worded = text.rlike(r"[^ \t\n\x0B\f\r]")
     inner = docs.filter(worded).join(kept, F.col(id_col).eqNullSafe(F.col("_doc_id")) & (F.xxhash64(text) == F.col("_mark")))

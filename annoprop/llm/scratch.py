@@ -6,13 +6,14 @@ where that setting is absent (single-machine tests).
 
 from __future__ import annotations
 
+import gc
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 LOCAL_FALLBACK = "file:///tmp/checkpoints/annoprop"
 #: Files per core slot of a table of ids or counts.
-FILES_PER_SLOT = 4
+FILES_PER_SLOT = 2
 
 
 def root(spark: SparkSession) -> str:
@@ -34,6 +35,10 @@ def cut(df: DataFrame, label: str, narrow: bool = False) -> DataFrame:
     if narrow:
         df = df.coalesce(FILES_PER_SLOT * df.sparkSession.sparkContext.defaultParallelism)
     df.write.parquet(path)
+    if not narrow:
+        # shuffle files of the steps before go once the driver has collected what refers to them
+        gc.collect()
+        df.sparkSession.sparkContext._jvm.System.gc()
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
