@@ -60,9 +60,9 @@ def main() -> None:
     for j in workloads.JOINS:
         for k in workloads.WIDTHS:
             q = f"j{j}_k{k}"
-            if f"sql_{q}" in seconds:
+            if all(f"{n}_{q}" in seconds for n in ("sql", "default", "defaultall")):
                 ratios[q] = {n: round(v, 2) for n, v in measure.ratios({"sql": seconds[f"sql_{q}"], "default": seconds[f"default_{q}"], "default_all": seconds[f"defaultall_{q}"]}).items()}
-    means = {n: round(measure.mean(r[n] for r in ratios.values()), 2) for n in next(iter(ratios.values()), {})}
+    means = {n: round(measure.mean(r[n] for r in ratios.values()), 2) for n in (next(iter(ratios.values())) if ratios else {})}
     print(json.dumps({"metric": "experiment_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "ratios": ratios, "mean_ratios": means, "sf": SF_DIR.rsplit("sf", 1)[-1], "density": DENSITY}))
 
 
