@@ -132,6 +132,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
 def keep_clean(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = WIDTH, block_words: int = BLOCK_WORDS) -> DataFrame:
     """The rows of ``docs``, all columns, in which no window stands."""
     per = places(source(docs, id_col, text_col), items, item_col, item_text_col, width, block_words)
-    dirty = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("mark").alias("_mark")), "dirty", narrow=True)
+    id_, mark_ = joins.spare(docs.columns, "_doc_id", "_mark")
+    dirty = scratch.cut(per.select(F.col("doc_id").alias(id_), F.col("mark").alias(mark_)), "dirty", narrow=True)
     mark = F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")))
-    return docs.join(dirty, F.col(id_col).eqNullSafe(F.col("_doc_id")) & (mark == F.col("_mark")), "left_anti")
+    return docs.join(dirty, F.col(id_col).eqNullSafe(F.col(id_)) & (mark == F.col(mark_)), "left_anti")

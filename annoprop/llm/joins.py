@@ -1,4 +1,4 @@
-"""Joins on columns of the same name in which null equals null."""
+"""Joins on columns of the same name in which null equals null, and names for columns beside a table's own."""
 
 from __future__ import annotations
 
@@ -13,3 +13,15 @@ def match(left: DataFrame, right: DataFrame, keys: list[str], how: str = "inner"
     other = right.withColumnsRenamed({k: f"_right_{k}" for k in keys})
     same = reduce(lambda a, b: a & b, (F.col(k).eqNullSafe(F.col(f"_right_{k}")) for k in keys))
     return left.join(other, same, how).drop(*(f"_right_{k}" for k in keys))
+
+
+def spare(columns: list[str], *names: str) -> list[str]:
+    """``names``, longer by underscores until no column has them."""
+    taken = {c.lower() for c in columns}
+    found = []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        found.append(name)
+    return found

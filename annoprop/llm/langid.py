@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from annoprop.llm import arrow
+from annoprop.llm import arrow, joins
 
 BITS = 15
 #: At most about so many labelled rows of each language are learned from.
@@ -158,15 +158,6 @@ def identify(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col
     return predict(rows, labels, logs)
 
 
-
-
-def spare(columns: list[str], name: str) -> str:
-    """``name``, longer by underscores until no column has it."""
-    while name.lower() in (c.lower() for c in columns):
-        name = f"_{name}"
-    return name
-
-
 def keep_identified(docs: DataFrame, least_score: float = 0.5, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", per_label: int = SAMPLE_PER_LABEL) -> DataFrame:
     """The rows of ``docs``, all columns, whose language is told with at least ``least_score``.
 
@@ -177,7 +168,7 @@ def keep_identified(docs: DataFrame, least_score: float = 0.5, text_col: str = "
     if not labels:
         return docs
     model = docs.sparkSession.sparkContext.broadcast(logs)
-    letters, told = spare(docs.columns, "_letters"), spare(docs.columns, "_told")
+    letters, told = joins.spare(docs.columns, "_letters", "_told")
     marked = docs.withColumn(letters, has_letter(F.col(text_col).cast("string")))
     schema = marked.drop(letters).withColumn(told, F.lit(0.0)).schema
 

@@ -160,6 +160,8 @@ def mixed_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     taken = mix(docs, id_col, text_col, source_col, block, most, seed)
     per = taken.groupBy("doc_id", "source", "mark").agg(F.avg("taken").alias("taken"), F.first("size").alias("size")).filter("taken > 0")
-    per = scratch.cut(per.select(F.col("doc_id").alias("_doc_id"), F.col("source").alias("_source"), F.col("mark").alias("_mark"), F.greatest(F.round(F.col("taken") / F.col("size")), F.lit(1)).cast("int").alias("_times")), "times", narrow=True)
-    same = F.col(id_col).eqNullSafe(F.col("_doc_id")) & F.col(source_col).cast("string").eqNullSafe(F.col("_source")) & (F.xxhash64(F.col(text_col).cast("string")) == F.col("_mark"))
-    return docs.join(per, same).withColumn("_time", F.explode(F.sequence(F.lit(1), "_times"))).select(*docs.columns)
+    id_, source_, mark_, times_, time_ = joins.spare(docs.columns, "_doc_id", "_source", "_mark", "_times", "_time")
+    times = F.greatest(F.round(F.col("taken") / F.col("size")), F.lit(1)).cast("int")
+    per = scratch.cut(per.select(F.col("doc_id").alias(id_), F.col("source").alias(source_), F.col("mark").alias(mark_), times.alias(times_)), "times", narrow=True)
+    same = F.col(id_col).eqNullSafe(F.col(id_)) & F.col(source_col).cast("string").eqNullSafe(F.col(source_)) & (F.xxhash64(F.col(text_col).cast("string")) == F.col(mark_))
+    return docs.join(per, same).withColumn(time_, F.explode(F.sequence(F.lit(1), times_))).drop(id_, source_, mark_, times_, time_)

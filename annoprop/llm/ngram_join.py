@@ -449,14 +449,16 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wi
     Rows without words are left as they are.
     """
     found = grouped(docs, id_col, text_col, width, percent).filter("n > 0")
+    id_, mark_, rows_ = joins.spare(docs.columns, "_doc_id", "_mark", "_rows")
     alike = found.groupBy("root", "doc_id", "mark").agg(F.count(F.lit(1)).alias("rows"))
-    kept = alike.groupBy("root").agg(F.min(F.struct("doc_id", "mark", "rows")).alias("k")).select(F.col("k.doc_id").alias("_doc_id"), F.col("k.mark").alias("_mark"), F.col("k.rows").alias("_rows"))
+    kept = alike.groupBy("root").agg(F.min(F.struct("doc_id", "mark", "rows")).alias("k")).select(F.col("k.doc_id").alias(id_), F.col("k.mark").alias(mark_), F.col("k.rows").alias(rows_))
     kept = scratch.cut(kept, "kept", narrow=True)
     text = F.col(text_col).cast("string")
     worded = text.rlike(r"[^ \t\n\x0B\f\r]")
-    inner = docs.filter(worded).join(kept, F.col(id_col).eqNullSafe(F.col("_doc_id")) & (F.xxhash64(text) == F.col("_mark")))
-    out = inner.filter("_rows = 1").select(*docs.columns)
-    if not kept.filter("_rows > 1").isEmpty():
+    inner = docs.filter(worded).join(kept, F.col(id_col).eqNullSafe(F.col(id_)) & (F.xxhash64(text) == F.col(mark_)))
+    once, more = F.col(rows_) == 1, F.col(rows_) > 1
+    out = inner.filter(once).drop(id_, mark_, rows_)
+    if not kept.filter(more).isEmpty():
         # the same row several times: one stays
-        out = out.unionByName(inner.filter("_rows > 1").dropDuplicates(["_doc_id", "_mark"]).select(*docs.columns))
+        out = out.unionByName(inner.filter(more).dropDuplicates([id_, mark_]).drop(id_, mark_, rows_))
     return out.unionByName(docs.filter(~F.coalesce(worded, F.lit(False))))

@@ -8,7 +8,7 @@ from collections import Counter, defaultdict
 
 import corpus_pipeline
 import pytest
-from annoprop.llm import components, decontaminate, mixing, ngram_join, queries, sharding, warc
+from annoprop.llm import components, decontaminate, langid, mixing, ngram_join, queries, sharding, warc
 from pyspark.sql import functions as F
 
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
@@ -269,5 +269,19 @@ def test_pipeline_stages(spark, sf):
     check_shards(stage["shards"](spark, docs, sf).collect(), [(r["doc_id"], r["text"]) for r in docs.collect()], 16)
 
 
+def test_stages_leave_other_columns_alone(spark, frame):
+    docs = frame([(1, "one two three four five", "en", "a"), (2, "six seven eight nine ten", "en", "a"), (3, "word " * 12, "fr", None), (4, None, None, "b"), (4, None, None, "b")], extra=True)
+    items = spark.createDataFrame([("i", "six seven eight nine ten")], "item_id string, text string")
+    for out, ids in (
+        (langid.keep_identified(docs, 0.0), {1, 2, 3, 4}),
+        (ngram_join.keep_one(docs), {1, 2, 3, 4}),
+        (decontaminate.keep_clean(docs, items), {1, 3, 4}),
+        (mixing.mixed_rows(docs), {1, 2, 3}),
+    ):
+        rows = out.collect()
+        assert out.columns == docs.columns and {r["doc_id"] for r in rows} == ids and {r["_Mark"] for r in rows} == {"x"}
+    check_shards(sharding.shard(docs).collect(), [(r["doc_id"], r["text"]) for r in docs.collect()], 16)
+
+
 def test_registered():
     assert [n.split("_")[0] for n in sorted(queries.QUERIES, key=lambda n: int(n[2:].split("_")[0]))] == [f"op{k}" for k in range(1, 11)]
