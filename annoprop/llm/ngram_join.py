@@ -379,7 +379,8 @@ class Join:
     def open_lists(self) -> DataFrame:
         """Long lists whose members are in more than one component."""
         rows = self.rooted(self.lists.filter("long"))
-        ends = rows.groupBy("gram").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("gram")
+        # what a list is joined with is written first: a join of two plain shuffles can deal a very long list out
+        ends = scratch.cut(rows.groupBy("gram").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("gram"), "ends", narrow=True)
         return scratch.cut(rows.join(ends, "gram", "left_semi"), "open", narrow=True)
 
     def stars(self, lists: DataFrame) -> DataFrame:
@@ -387,7 +388,7 @@ class Join:
         ends = self.links.select(F.col("u").alias("sid")).unionByName(self.links.select(F.col("v").alias("sid")))
         degree = ends.groupBy("sid").agg(F.count(F.lit(1)).alias("links"))
         rows = lists.join(degree, "sid", "left")
-        hub = rows.groupBy("gram").agg(F.max(F.struct(F.coalesce("links", F.lit(0)).alias("links"), "sid", "n", "root")).alias("hub"))
+        hub = scratch.cut(rows.groupBy("gram").agg(F.max(F.struct(F.coalesce("links", F.lit(0)).alias("links"), "sid", "n", "root")).alias("hub")), "hubs", narrow=True)
         p = lists.join(hub, "gram").filter((F.col("root") != F.col("hub.root")) & self.bounds.lengths(F.col("n"), F.col("hub.n")))
         return p.select(F.col("sid").alias("a"), F.col("hub.sid").alias("b"))
 
@@ -397,6 +398,7 @@ class Join:
         Members of a list's largest component meet those outside it only.
         """
         largest = lists.groupBy("gram", "root").agg(F.count(F.lit(1)).alias("k")).groupBy("gram").agg(F.max(F.struct("k", "root")).alias("most")).select("gram", F.col("most.root").alias("major"))
+        largest = scratch.cut(largest, "largest", narrow=True)
         rows = lists.join(self.classes.select("sid", *PARITY), "sid").select("gram", "sid", "n", "pos", "root", *PARITY)
         minor = rows.join(largest, "gram").filter("root != major").drop("major").alias("a")
         every = rows.alias("b")
