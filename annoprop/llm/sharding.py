@@ -1,11 +1,17 @@
 """Balanced label propagation over documents linked by equal texts.
 
-Every document starts in a pseudorandom shard. In each round a group's members
-move to the shard that holds most of them, as far as the shard's quota allows;
-rounds work on one row per group and shard, however many copies a group has,
-so a text that makes up a third of all rows is a few rows here. When no move
-lowers the number of cut links, documents without links fill each shard up to
-its quota. Quotas differ by one at most, so the ``rows`` law holds exactly.
+Every document starts in a pseudorandom shard. Groups that take up a good part
+of a quota are placed first, the largest first: whole where one fits, else over
+the fewest shards. Then, in each round, a group's members move to the shard
+that holds most of them. Shards exchange members without using room, and room
+is used to the last slot, whether it was free or is left in the same round.
+Rounds work on one row per group and shard, however many copies a group has.
+Each move lowers the number of cut links, so rounds end, and they go on until
+nothing moves. Groups that are still cut then are laid one after another into
+the room that is left, where at most one is cut for each border between two
+shards; those few are placed like the large ones. At last documents without
+links fill each shard up to its quota. Quotas differ by one at most, so the
+``rows`` law holds exactly.
 
 Edge cases: a null text counts no bytes and is grouped with empty texts; null
 ids are allowed; repeated rows are copies like any other and each has a slot;
@@ -15,13 +21,16 @@ result.
 
 from __future__ import annotations
 
+from collections import defaultdict
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from annoprop.llm import scratch
 
 N_SHARDS = 16
-MAX_ROUNDS = 12
+#: Groups of at least this part of a quota are placed by the driver, so that many for each shard at most.
+LARGE = 64
 #: Rows numbered together.
 PART_ROWS = 20_000
 
@@ -60,42 +69,97 @@ def spread(values: list[int]) -> Column:
     return F.array(*[F.lit(int(v)).cast("long") for v in values])
 
 
-def round_of(cells: DataFrame, quota: list[int], load: list[int]) -> DataFrame | None:
-    """One round of moves; None when nothing moves.
+def cycle(edges: dict[tuple[int, int], int]) -> list[tuple[int, int]]:
+    """Edges of one directed cycle; none when there is no cycle."""
+    after = defaultdict(list)
+    for i, j in sorted(edges):
+        after[i].append(j)
+    done: set[int] = set()
+
+    def walk(path: list[int]) -> list[int]:
+        for j in after[path[-1]]:
+            if j in path:
+                return [*path[path.index(j):], j]
+            if j not in done and (found := walk([*path, j])):
+                return found
+        done.add(path[-1])
+        return []
+
+    for i in list(after):
+        if i not in done and (found := walk([i])):
+            return list(zip(found, found[1:]))
+    return []
+
+
+def admitted(asked: dict[tuple[int, int], int], free: list[int]) -> dict[tuple[int, int], int]:
+    """How many of the members that ask to go from one shard to another may do so.
+
+    Exchanges along cycles come first, as they need no room; then room is
+    given out, and what leaves a shard is room there.
+    """
+    left, free, go = dict(asked), list(free), defaultdict(int)
+    while ring := cycle(left):
+        n = min(left[e] for e in ring)
+        for e in ring:
+            go[e] += n
+            left[e] -= n
+        left = {e: x for e, x in left.items() if x}
+    while some := [e for e, x in left.items() if x and free[e[1]] > 0]:
+        for i, j in some:
+            n = max(0, min(left[i, j], free[j]))
+            go[i, j] += n
+            left[i, j] -= n
+            free[j] -= n
+            free[i] += n
+    return {e: n for e, n in go.items() if n}
+
+
+def lined(cells: DataFrame, keys: list[str]) -> DataFrame:
+    """``cells`` with lo and hi: each key's members stand in one line, in the order of a hash.
+
+    Running sums are made in parts, so that no key has to fit into one task.
+    """
+    cut = cells.withColumn("part", F.pmod(F.xxhash64("h", "crc"), F.lit(cells.count() // PART_ROWS + 1)))
+    sums = cut.groupBy(*keys, "part").agg(F.sum("n").alias("of_part"))
+    ahead = Window.partitionBy(*keys).orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.select(*keys, "part", F.coalesce(F.sum("of_part").over(ahead), F.lit(0)).alias("begin"))
+    line = Window.partitionBy(*keys, "part").orderBy("h", "crc")
+    cut = cut.withColumn("upto_here", F.sum("n").over(line)).join(sums, [*keys, "part"])
+    return cut.withColumn("hi", F.col("begin") + F.col("upto_here")).withColumn("lo", F.col("hi") - F.col("n")).drop("part", "begin", "upto_here")
+
+
+def into(pieces: DataFrame, room: list[int]) -> DataFrame:
+    """Where members from place ``from`` to ``upto`` go when the shards' rooms stand in one line."""
+    ends = [sum(room[: i + 1]) for i in range(len(room))]
+    cut = F.array(*[F.struct(F.lit(i).cast("int").alias("shard"), (F.least(F.col("upto"), F.lit(e)) - F.greatest(F.col("from"), F.lit(e - r))).cast("long").alias("n")) for i, (e, r) in enumerate(zip(ends, room))])
+    return pieces.select("h", "crc", F.inline(cut)).filter("n > 0")
+
+
+def summed(cells: DataFrame) -> DataFrame:
+    return scratch.cut(cells.groupBy("h", "crc", "shard").agg(F.sum("n").alias("n")), "cells", narrow=True)
+
+
+def round_of(cells: DataFrame, quota: list[int], load: list[int], turn: int) -> tuple[DataFrame, list[int]] | None:
+    """Cells and loads after one round of moves; None when nothing moves.
 
     ``cells``: h, crc, shard, n (members of the group there).
     """
-    free = [max(0, q - x) for q, x in zip(quota, load)]
-    group = Window.partitionBy("h", "crc")
-    room = F.element_at(spread(free), F.col("shard") + 1)
-    # the fullest shard with room; a cell moves only towards more of its group
-    best = F.max(F.when(room > 0, F.struct("n", (-F.col("shard")).alias("minus")))).over(group)
-    wished = cells.withColumn("best", best).withColumn("to", -F.col("best.minus"))
-    own = F.struct("n", (-F.col("shard")).alias("minus"))
-    moves = F.col("best").isNotNull() & (F.col("to") != F.col("shard")) & (F.col("best") > own)
-    wished = wished.withColumn("to", F.when(moves, F.col("to"))).withColumn("gain", F.when(moves, F.floor(F.log2(F.col("best.n"))).cast("int")))
-    # per shard and gain: one row for each, whatever the number of groups
-    asked = wished.filter("to is not null").groupBy("to", "gain").agg(F.sum("n").alias("n")).collect()
-    if not asked:
+    n_shards = len(quota)
+    # of shards that hold equally many, another may win in each round, so that members go both ways
+    rank = F.struct("n", F.xxhash64("h", "crc", "shard", F.lit(turn)), "shard")
+    wished = scratch.cut(cells.withColumn("to", F.max(rank).over(Window.partitionBy("h", "crc"))["shard"]), "wished", narrow=True)
+    asked = wished.filter("to != shard").groupBy("shard", "to").agg(F.sum("n").alias("n")).collect()
+    go = admitted({(r["shard"], r["to"]): r["n"] for r in asked}, [q - x for q, x in zip(quota, load)])
+    if not go:
         return None
-    rule: dict[int, tuple[int, float]] = {}
-    for to in {r["to"] for r in asked}:
-        left, least, part = free[to], 99, 1.0
-        for r in sorted((r for r in asked if r["to"] == to), key=lambda r: -r["gain"]):
-            if r["n"] <= left:
-                left, least, part = left - r["n"], r["gain"], 1.0
-            else:
-                # of the gain that doesn't fit whole, every cell gives a share
-                least, part = r["gain"], left / r["n"]
-                break
-        rule[to] = (least, part)
-    least = F.element_at(spread([rule.get(i, (99, 0))[0] for i in range(len(quota))]), F.col("to") + 1)
-    part = F.element_at(F.array(*[F.lit(float(rule.get(i, (99, 0.0))[1])) for i in range(len(quota))]), F.col("to") + 1)
-    n = F.when(F.col("to").isNull() | (F.col("gain") < least), F.lit(0)).when(F.col("gain") > least, F.col("n")).when(part >= 1, F.col("n")).otherwise(F.floor(F.col("n") * part))
-    moved = wished.withColumn("moved", n.cast("long"))
-    stays = moved.select("h", "crc", "shard", (F.col("n") - F.col("moved")).alias("n"))
-    goes = moved.filter("moved > 0").select("h", "crc", F.col("to").cast("int").alias("shard"), F.col("moved").alias("n"))
-    return stays.filter("n > 0").unionByName(goes).groupBy("h", "crc", "shard").agg(F.sum("n").alias("n"))
+    limits = spread([go.get((i, j), 0) for i in range(n_shards) for j in range(n_shards)])
+    limited = wished.withColumn("limit", F.element_at(limits, F.col("shard") * n_shards + F.col("to") + 1))
+    line = lined(limited.filter("limit > 0"), ["shard", "to"]).withColumn("moved", F.greatest(F.least("hi", "limit") - F.col("lo"), F.lit(0)))
+    stays = limited.filter("limit = 0").select("h", "crc", "shard", "n").unionByName(line.select("h", "crc", "shard", (F.col("n") - F.col("moved")).alias("n")))
+    goes = line.select("h", "crc", F.col("to").alias("shard"), F.col("moved").alias("n"))
+    for (i, j), n in go.items():
+        load = [x - n * (k == i) + n * (k == j) for k, x in enumerate(load)]
+    return summed(stays.unionByName(goes).filter("n > 0")), load
 
 
 def loads(cells: DataFrame, n_shards: int) -> list[int]:
@@ -103,17 +167,44 @@ def loads(cells: DataFrame, n_shards: int) -> list[int]:
     return [got.get(i, 0) for i in range(n_shards)]
 
 
-def propagate(cells: DataFrame, quota: list[int], rounds: int = MAX_ROUNDS) -> DataFrame:
+def propagate(cells: DataFrame, quota: list[int]) -> DataFrame:
     """Cells after the last round that moved anything."""
     cells = scratch.cut(cells, "cells", narrow=True)
-    for _ in range(rounds):
-        after = round_of(cells, quota, loads(cells, len(quota)))
-        if after is None:
-            break
-        cells = scratch.cut(after, "cells", narrow=True)
+    load, turn = loads(cells, len(quota)), 0
+    while after := round_of(cells, quota, load, turn):
+        (cells, load), turn = after, turn + 1
     return cells
 
 
+def pack(groups: list[tuple[int, int, int]], room: list[int]) -> list[tuple[int, int, int, int]]:
+    """(h, crc, shard, n) for groups of (h, crc, n): the largest first, each whole where it fits closest, else over the fewest shards."""
+    room, out = list(room), []
+    for h, crc, n in sorted(groups, key=lambda g: (-g[2], g)):
+        while n:
+            fits = [i for i, r in enumerate(room) if r >= n]
+            i = min(fits, key=lambda i: room[i]) if fits else max(range(len(room)), key=lambda i: room[i])
+            out.append((h, crc, i, min(n, room[i])))
+            n, room[i] = n - out[-1][3], room[i] - out[-1][3]
+    return out
+
+
+def settle(cells: DataFrame, quota: list[int]) -> DataFrame:
+    """Groups that lie in several shards are placed anew in the room that the others leave."""
+    group = Window.partitionBy("h", "crc")
+    seen = scratch.cut(cells.withColumn("all", F.sum("n").over(group)).withColumn("parts", F.count("n").over(group)), "seen", narrow=True)
+    whole, parted = seen.filter("parts = 1").select("h", "crc", "shard", "n"), seen.filter("parts > 1")
+    room = [q - x for q, x in zip(quota, loads(whole, len(quota)))]
+    if parted.count() > LARGE * len(quota):
+        line = lined(parted.select("h", "crc", F.col("all").alias("n"), F.lit(1).alias("one")).distinct(), ["one"])
+        laid = into(line.withColumnsRenamed({"lo": "from", "hi": "upto"}), room)
+        return settle(summed(whole.unionByName(laid)), quota)
+    before = [tuple(r) for r in parted.select("h", "crc", "shard", "n").collect()]
+    after = pack([tuple(r) for r in parted.select("h", "crc", "all").distinct().collect()], room)
+    if sum(n * n for *_, n in after) <= sum(n * n for *_, n in before):
+        return cells
+    return summed(whole.unionByName(cells.sparkSession.createDataFrame(after, whole.schema)))
+
+
 def shard(docs: DataFrame, n_shards: int = N_SHARDS, id_col: str = "doc_id", text_col: str = "text", seed: int = 11) -> DataFrame:
     """Per row of ``docs``: doc_id, size, text_crc32, law, shard, slot, grown_shard."""
     rows = scratch.cut(rows_of(docs, id_col, text_col), "rows").withColumn("crc", F.hash("text_crc32", "size"))
@@ -121,10 +212,17 @@ def shard(docs: DataFrame, n_shards: int = N_SHARDS, id_col: str = "doc_id", tex
     quota = quotas(total, n_shards)
     first = F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(n_shards)).cast("int")
     counted = rows.groupBy("h", "crc", first.alias("shard")).agg(F.count(F.lit(1)).alias("n"))
-    linked = counted.withColumn("all", F.sum("n").over(Window.partitionBy("h", "crc"))).filter("all > 1").drop("all")
-    # random shards may begin above a quota; what is over it is dealt to the others first
-    cells = propagate(linked, quota)
-    cells = within(cells, quota)
+    linked = scratch.cut(counted.withColumn("all", F.sum("n").over(Window.partitionBy("h", "crc"))).filter("all > 1"), "linked", narrow=True)
+    is_large = F.col("all") * LARGE >= max(quota)
+    large = linked.filter(is_large).select("h", "crc", "all").distinct().collect()
+    fixed = pack([tuple(r) for r in large], quota)
+    small = linked.filter(~is_large).drop("all")
+    rest = [q - sum(n for _, _, to, n in fixed if to == i) for i, q in enumerate(quota)]
+    cells = propagate(small, rest)
+    # random shards may begin above a quota; what is still over it moves before the rest is settled
+    cells = settle(within(cells, rest), rest)
+    if fixed:
+        cells = cells.unionByName(docs.sparkSession.createDataFrame(fixed, cells.schema))
     load = loads(cells, n_shards)
     order = Window.partitionBy("h", "crc").orderBy("shard")
     ranges = cells.withColumn("hi", F.sum("n").over(order)).withColumn("lo", F.col("hi") - F.col("n"))
@@ -158,19 +256,10 @@ def within(cells: DataFrame, quota: list[int]) -> DataFrame:
         return cells
     room = [max(0, q - x) for q, x in zip(quota, load)]
     excess = F.element_at(spread(over), F.col("shard") + 1)
-    # running sums in parts, so that no shard's cells have to fit into one task
-    cut = cells.filter(excess > 0).withColumn("part", F.pmod(F.xxhash64("h", "crc"), F.lit(cells.count() // PART_ROWS + 1)))
-    sums = cut.groupBy("shard", "part").agg(F.sum("n").alias("of_part"))
-    ahead = Window.partitionBy("shard").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    sums = sums.select("shard", "part", F.coalesce(F.sum("of_part").over(ahead), F.lit(0)).alias("begin"))
-    line = Window.partitionBy("shard", "part").orderBy("h", "crc")
-    cut = cut.withColumn("upto_here", F.sum("n").over(line)).join(sums, ["shard", "part"]).withColumn("hi", F.col("begin") + F.col("upto_here")).withColumn("lo", F.col("hi") - F.col("n"))
+    cut = lined(cells.filter(excess > 0), ["shard"])
     cut = cut.withColumn("out", F.greatest(F.least("hi", excess) - F.col("lo"), F.lit(0)))
     before = [sum(over[:i]) for i in range(len(over))]
     start = F.element_at(spread(before), F.col("shard") + 1) + F.col("lo")
-    cut = cut.withColumn("from", start).withColumn("upto", start + F.col("out"))
-    ends = [sum(room[: i + 1]) for i in range(len(room))]
-    pieces = F.array(*[F.struct(F.lit(i).cast("int").alias("shard"), (F.least(F.col("upto"), F.lit(e)) - F.greatest(F.col("from"), F.lit(e - r))).cast("long").alias("n")) for i, (e, r) in enumerate(zip(ends, room))])
-    moved = cut.filter("out > 0").select("h", "crc", F.inline(pieces)).filter("n > 0")
+    moved = into(cut.withColumn("from", start).withColumn("upto", start + F.col("out")).filter("out > 0"), room)
     kept = cells.filter(excess == 0).select("h", "crc", "shard", "n").unionByName(cut.select("h", "crc", "shard", (F.col("n") - F.col("out")).alias("n")).filter("n > 0"))
-    return scratch.cut(kept.unionByName(moved).groupBy("h", "crc", "shard").agg(F.sum("n").alias("n")), "cells", narrow=True)
+    return summed(kept.unionByName(moved))

@@ -85,6 +85,33 @@ def test_shards_when_everything_is_equal(frame):
     check_shards(sharding.shard(frame(docs), 4).collect(), docs, 4)
 
 
+@pytest.mark.parametrize("large", [64, 2])
+def test_shards_hold_hot_texts_and_pairs_together(frame, monkeypatch, large):
+    # 2: the driver places the hot text, rounds place the pairs
+    monkeypatch.setattr(sharding, "LARGE", large, raising=False)
+    monkeypatch.setattr(sharding, "PART_ROWS", 50)
+    docs = [(i, "hot") for i in range(300)] + [(1000 + i, f"pair {i // 2}") for i in range(600)]
+    rows = sharding.shard(frame(docs), 8).collect()
+    check_shards(rows, docs, 8)
+    text, where = dict(docs), defaultdict(set)
+    for r in rows:
+        where[text[r["doc_id"]]].add(r["shard"])
+    assert len(where.pop("hot")) == 3  # 300 copies, about 112 places a shard
+    assert sum(len(s) > 1 for s in where.values()) <= 7  # one for each border
+
+
+def test_rounds_exchange_members_between_full_shards(frame, spark):
+    cells = spark.createDataFrame([(g, 0, s, 1) for g in range(200) for s in (g % 4, (g + 1 + g // 4 % 3) % 4)], "h long, crc int, shard int, n long")
+    load = sharding.loads(cells, 4)
+    assert load == [100] * 4  # all pairs are cut and no place is free
+    got = sharding.propagate(cells, load)
+    assert sharding.loads(got, 4) == load and got.filter("n = 1").count() < 100
+    ended = sharding.settle(got, load)
+    assert sharding.loads(ended, 4) == load and ended.filter("n = 1").count() <= 6
+    # a ring of three needs no room; two free places let two move out of 2, and so one more from 1 and from 0
+    assert sharding.admitted({(0, 1): 5, (1, 2): 4, (2, 0): 3, (2, 3): 9}, [0, 0, 0, 2]) == {(0, 1): 4, (1, 2): 4, (2, 0): 3, (2, 3): 2}
+
+
 def plain_targets(size):
     names = sorted((s for s in size if s is not None)) + [s for s in size if s is None]
     weight = {s: 1 + k % 3 for k, s in enumerate(names)}
