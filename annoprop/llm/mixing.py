@@ -35,9 +35,11 @@ CELLS = 4096
 # Primes above any number of blocks, so each is coprime to it.
 PRIMES = (999_999_999_989, 1_000_000_000_039, 67_280_421_310_721, (1 << 61) - 1)
 
+SPACE, WORD = "[ \\t\\n\\x0B\\f\\r]", "[^ \\t\\n\\x0B\\f\\r]+"
+
 
 def words(text: Column) -> Column:
-    return F.coalesce(F.regexp_count(text, F.lit("[^ \\t\\n\\x0B\\f\\r]+")), F.lit(0)).cast("long")
+    return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
 def targets(sizes: DataFrame, most: int = 3) -> DataFrame:
@@ -105,7 +107,7 @@ def drawn(plan: DataFrame, seed: int) -> DataFrame:
 
 
 def slots(plan: DataFrame, seed: int, block: int = BLOCK_WORDS) -> DataFrame:
-    """One row per slot: shard, source, block index and words taken of it."""
+    """One row per slot: shard, source, turn, block index and words taken of it."""
     per = drawn(plan, seed)
     rows = per.withColumn("slot", F.explode(F.sequence(F.col("first"), F.col("first") + F.col("n") - 1))).select("source", "shard", "slot")
     j = joins.match(rows, plan, ["source"])
@@ -117,22 +119,24 @@ def slots(plan: DataFrame, seed: int, block: int = BLOCK_WORDS) -> DataFrame:
     short = last & (i >= F.col("whole"))
     at = F.when(short, F.col("whole")).otherwise(permuted(i, F.greatest(n, F.lit(1)), F.xxhash64("source", turn, F.lit(seed))))
     take = F.when(last, F.least(F.lit(block), F.col("rest") - i * block)).otherwise(F.lit(block))
-    return j.select("source", "shard", "slot", at.alias("block"), take.cast("long").alias("take"))
-
+    return j.select("source", "shard", "slot", turn.alias("turn"), at.alias("block"), take.cast("long").alias("take"))
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK_WORDS, most: int = 3, seed: int = 7) -> DataFrame:
-    """One row per document: doc_id, mark, size, source, source_size, target, taken.
 
-    ``mark`` is a hash of the text. ``taken`` counts the words of the document
-    in all slots. Slots themselves come from :func:`slots`.
-    """
+def sized_rows(docs: DataFrame, row: Column, id_col: str, text_col: str, source_col: str) -> DataFrame:
     text = F.col(text_col).cast("string")
     sized = docs.select(
         F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), words(text).alias("size"),
-        F.xxhash64(text).alias("mark"), F.monotonically_increasing_id().alias("row"),
+        F.xxhash64(text).alias("mark"), row.alias("row"),
     )
-    sized = scratch.cut(sized, "sized")
-    goals = scratch.cut(targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), most), "goals", narrow=True)
+    return scratch.cut(sized, "sized")
+
+
+def goals_of(sized: DataFrame, most: int) -> DataFrame:
+    return scratch.cut(targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), most), "goals", narrow=True)
+
+
+def pieces_taken(sized: DataFrame, goals: DataFrame, block: int, seed: int) -> DataFrame:
+    """What each slot takes of each document: row, size, turn, and the words from ``begin`` up to ``end``."""
     words_due = F.round("target").cast("long")
     plan = goals.filter("source_size > 0").withColumn("due", words_due).select(
         "source",
@@ -142,26 +146,56 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     taken_blocks = slots(plan, seed, block)
     placed = numbered(sized.filter("size > 0"))
     ends = F.col("at") + F.col("size")
-    pieces = placed.select("row", "source", "at", ends.alias("ends"), F.explode(F.sequence(F.floor(F.col("at") / block), F.floor((ends - 1) / block))).alias("block"))
-    pieces = pieces.select("row", "source", "block", F.greatest(F.col("at") - F.col("block") * block, F.lit(0)).alias("lo"), F.least(F.col("ends") - F.col("block") * block, F.lit(block)).alias("hi"))
+    pieces = placed.select("row", "size", "source", "at", F.explode(F.sequence(F.floor(F.col("at") / block), F.floor((ends - 1) / block))).alias("block"))
     met = joins.match(pieces, taken_blocks, ["source", "block"])
-    taken = met.groupBy("row").agg(F.sum(F.greatest(F.least("hi", "take") - F.col("lo"), F.lit(0))).alias("taken"))
+    begin = F.greatest(F.col("block") * block - F.col("at"), F.lit(0))
+    end = F.least(F.col("block") * block + F.col("take") - F.col("at"), F.col("size"))
+    return met.select("row", "size", "turn", begin.alias("begin"), end.alias("end")).filter("begin < end")
+
+
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK_WORDS, most: int = 3, seed: int = 7) -> DataFrame:
+    """One row per document: doc_id, mark, size, source, source_size, target, taken.
+
+    ``mark`` is a hash of the text. ``taken`` counts the words of the document
+    in all slots. Slots themselves come from :func:`slots`.
+    """
+    sized = sized_rows(docs, F.monotonically_increasing_id(), id_col, text_col, source_col)
+    goals = goals_of(sized, most)
+    taken = pieces_taken(sized, goals, block, seed).groupBy("row").agg(F.sum(F.col("end") - F.col("begin")).alias("taken"))
     return joins.match(sized.join(taken, "row", "left"), goals, ["source"]).select(
         "doc_id", "mark", "size", "source", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"),
     )
 
 
 def mixed_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK_WORDS, most: int = 3, seed: int = 7) -> DataFrame:
-    """The rows of ``docs``, all columns, as often as the mix takes them.
+    """What the mix takes of the rows of ``docs``, all columns, to the word.
 
-    A row of which the mix takes any words comes once at least, else as often
-    as the words taken make up its size, rounded. Rows equal in id, source and
-    text share what was taken from them evenly.
+    In each turn of its source, a document comes whole if all its words are
+    taken, else as the passages taken: words of blocks that follow each other
+    are one passage, with the white space between them. Other columns are the
+    document's. So the words of a source's rows make up its target.
     """
-    taken = mix(docs, id_col, text_col, source_col, block, most, seed)
-    per = taken.groupBy("doc_id", "source", "mark").agg(F.avg("taken").alias("taken"), F.first("size").alias("size")).filter("taken > 0")
-    id_, source_, mark_, times_, time_ = joins.spare(docs.columns, "_doc_id", "_source", "_mark", "_times", "_time")
-    times = F.greatest(F.round(F.col("taken") / F.col("size")), F.lit(1)).cast("int")
-    per = scratch.cut(per.select(F.col("doc_id").alias(id_), F.col("source").alias(source_), F.col("mark").alias(mark_), times.alias(times_)), "times", narrow=True)
-    same = F.col(id_col).eqNullSafe(F.col(id_)) & F.col(source_col).cast("string").eqNullSafe(F.col(source_)) & (F.xxhash64(F.col(text_col).cast("string")) == F.col(mark_))
-    return docs.join(per, same).withColumn(time_, F.explode(F.sequence(F.lit(1), times_))).drop(id_, source_, mark_, times_, time_)
+    row_, spans_, size_, texts_ = joins.spare(docs.columns, "_row", "_spans", "_size", "_texts")
+    kept = scratch.cut(docs.withColumn(row_, F.monotonically_increasing_id()), "kept")
+    sized = sized_rows(kept, F.col(row_), id_col, text_col, source_col)
+    pieces = pieces_taken(sized, goals_of(sized, most), block, seed)
+    line = Window.partitionBy("row", "turn").orderBy("begin")
+    apart = F.coalesce((F.lag("end").over(line) != F.col("begin")).cast("int"), F.lit(1))
+    passages = pieces.withColumn("apart", apart).withColumn("passage", F.sum("apart").over(line))
+    passages = passages.groupBy("row", "size", "turn", "passage").agg(F.min("begin").cast("int").alias("begin"), F.max("end").cast("int").alias("end"))
+    spans = passages.groupBy(F.col("row").alias(row_), F.col("size").alias(size_)).agg(F.collect_list(F.struct("begin", "end")).alias(spans_))
+    spans = scratch.cut(spans, "spans", narrow=True)
+
+    text = F.col(text_col).cast("string")
+
+    def whole(s: Column) -> Column:
+        return s["end"] - s["begin"] == F.col(size_)
+
+    def passage(found: Column, s: Column) -> Column:
+        return F.regexp_replace(F.array_join(F.slice(found, s["begin"] + 1, s["end"] - s["begin"]), ""), f"^{SPACE}+", "")
+
+    # the words of a text are found once, whatever the number of its passages
+    found = F.when(F.exists(spans_, lambda s: ~whole(s)), F.regexp_extract_all(text, F.lit(f"{SPACE}*{WORD}"), F.lit(0)))
+    texts = F.transform(F.array(found), lambda w: F.transform(spans_, lambda s: F.when(whole(s), text).otherwise(passage(w, s))))[0]
+    rows = kept.join(spans, row_).withColumn(texts_, F.explode(texts))
+    return rows.withColumn(text_col, F.col(texts_).cast(docs.schema[text_col].dataType)).select(*[F.col(f"`{c}`") for c in docs.columns])

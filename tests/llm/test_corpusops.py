@@ -153,6 +153,29 @@ def test_mix(frame, block, monkeypatch):
     assert {r["doc_id"] for r in rows.collect()} == {r["doc_id"] for r in got if r["taken"] > 0}
 
 
+@pytest.mark.parametrize("block", [16, 64])
+def test_mixed_rows_meet_the_targets(spark, frame, block):
+    rng = random.Random(9)
+    docs = [(i, "  ".join(f"w{i}-{k}" for k in range(rng.randrange(1, 40))), None, rng.choice("abcdef")) for i in range(300)]
+    docs += [(900 + i, " ".join(f"long{i}\n{k}" for k in range(4000)), None, s) for i, s in enumerate("ad")]  # two words each time
+    docs += [(950, "dup dup dup", None, "b"), (950, "dup dup dup", None, "b"), (None, "no id", None, "a"), (None, "no id", None, "a")]
+    given = {(i, s): t for i, t, _, s in docs}
+    goal, due = {}, Counter()
+    for r in mixing.mix(frame(docs), block=block).collect():
+        goal[r["source"]] = r["target"]
+        due[r["doc_id"], r["source"]] += r["taken"]
+    rows = mixing.mixed_rows(frame(docs, extra=True), block=block).collect()
+    of_source, of_doc = Counter(), Counter()
+    for r in rows:
+        of_source[r["source"]] += len(r["text"].split())
+        of_doc[r["doc_id"], r["source"]] += len(r["text"].split())
+        assert r["text"] in given[r["doc_id"], r["source"]]
+    assert all(abs(of_source[s] - goal[s]) <= 1 for s in goal)
+    assert of_doc == +due
+    staged = corpus_pipeline.mixture(spark, frame(docs), "").collect()
+    assert all(r["n_chars"] == len(r["text"]) for r in staged)
+
+
 def test_mix_of_nothing(frame):
     assert mixing.mix(frame([])).count() == 0 and mixing.mixed_rows(frame([])).count() == 0
     assert [r["taken"] for r in mixing.mix(frame([(1, None), (2, "")])).collect()] == [0, 0]
