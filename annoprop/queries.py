@@ -446,6 +446,12 @@ def except_left(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sets.minus(base.select(c["customer"], k="c_nationkey"), base.select(few, k="s_nationkey")).formatted()
 
 
+@register("except_left_whole", f"SELECT x.o_orderkey AS k, coalesce(string_agg(DISTINCT {ann_sql('orders', 'o_orderkey', 'x')}, '|' ORDER BY {ann_sql('orders', 'o_orderkey', 'x')}), '') AS k__anns FROM orders x WHERE x.o_orderkey NOT IN (SELECT l_orderkey FROM lineitem) GROUP BY 1")
+def except_left_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
+    c = given_tables(spark, sf_dir, tables=("orders", "lineitem"))
+    return sets.minus(base.select(c["orders"], k="o_orderkey"), base.select(c["lineitem"], k="l_orderkey")).formatted()
+
+
 @register("topk", f"SELECT x.o_orderkey, coalesce({ann_sql('orders', 'o_orderkey', 'x')}, '') AS o_orderkey__anns, x.o_totalprice, coalesce({ann_sql('orders', 'o_totalprice', 'x')}, '') AS o_totalprice__anns FROM orders x ORDER BY x.o_totalprice DESC, x.o_orderkey LIMIT 10")
 def topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return base.top_k(base.keep(given_tables(spark, sf_dir, tables=("orders",))["orders"], "o_orderkey", "o_totalprice"), 10, F.desc("o_totalprice"), F.asc("o_orderkey")).formatted()

@@ -30,3 +30,10 @@ def test_against_sql(spark, sf, name):
     assert sorted(want.columns) == columns
     rows = want.select(", ".join(f'"{c}"' for c in columns)).fetchall()
     assert sorted(map(repr, map(tuple, df.select(*columns).collect()))) == sorted(map(repr, rows))
+
+
+def test_except_meets_whole_tables(spark, sf):
+    test_against_sql(spark, sf, "except_left_whole")
+    got = {r["k"] for r in queries.QUERIES["except_left_whole"](spark, sf).collect()}
+    filled = {r["l_orderkey"] for r in spark.read.parquet(f"{sf}/lineitem.parquet").collect()}
+    assert got and got == {r["o_orderkey"] for r in spark.read.parquet(f"{sf}/orders.parquet").collect()} - filled
