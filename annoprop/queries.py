@@ -148,15 +148,15 @@ for _j in workloads.JOINS:
         add(f"default_j{_j}_k{_k}", workloads.chain(_j, _k, Scheme.DEFAULT))
         # customers' market segments fan out: their sets are compared by size and md5
         add(f"defaultall_j{_j}_k{_k}", workloads.chain(_j, _k, Scheme.DEFAULT_ALL), heavy=_j < 2 and _k == 5)
-    _plain = workloads.chain(_j, 5, Scheme.NONE)
+        _plain = workloads.chain(_j, _k, Scheme.NONE)
 
-    @register(f"sql_j{_j}_k5", f"SELECT DISTINCT {', '.join(f'{r} AS {o}' for r, o in _plain.select)}{body_sql(_plain)}")
-    def _sql(spark: SparkSession, sf_dir: str, f: Fragment = _plain) -> DataFrame:
-        return fused.plain(f, given_tables(spark, sf_dir, tables=tables_of(f)))
+        @register(f"sql_j{_j}_k{_k}", f"SELECT DISTINCT {', '.join(f'{r} AS {o}' for r, o in _plain.select)}{body_sql(_plain)}")
+        def _sql(spark: SparkSession, sf_dir: str, f: Fragment = _plain) -> DataFrame:
+            return fused.plain(f, given_tables(spark, sf_dir, tables=tables_of(f)))
 
-for _p in (30, 100):
-    add(f"default_j2_k5_d{_p}", workloads.chain(2, 5, Scheme.DEFAULT), _p)
-    add(f"defaultall_j2_k5_d{_p}", workloads.chain(2, 5, Scheme.DEFAULT_ALL), _p)
+        for _p in (30, 100):
+            add(f"default_j{_j}_k{_k}_d{_p}", workloads.chain(_j, _k, Scheme.DEFAULT), _p)
+            add(f"defaultall_j{_j}_k{_k}_d{_p}", workloads.chain(_j, _k, Scheme.DEFAULT_ALL), _p, heavy=_j < 2 and _k == 5)
 
 # the same answers by the published plans
 _J2 = workloads.chain(2, 5, Scheme.DEFAULT_ALL)

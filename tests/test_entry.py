@@ -37,3 +37,14 @@ def test_except_meets_whole_tables(spark, sf):
     got = {r["k"] for r in queries.QUERIES["except_left_whole"](spark, sf).collect()}
     filled = {r["l_orderkey"] for r in spark.read.parquet(f"{sf}/lineitem.parquet").collect()}
     assert got and got == {r["o_orderkey"] for r in spark.read.parquet(f"{sf}/orders.parquet").collect()} - filled
+
+
+def test_grid_is_registered():
+    cells = {f"{c}_j{j}_k{k}" for c in ("sql", "default", "defaultall") for j in range(5) for k in (1, 3, 5)}
+    cells |= {f"{c}_d{p}" for c in cells if not c.startswith("sql") for p in (30, 100)}
+    assert len(cells) == 105 and cells <= set(queries.QUERIES) and cells <= set(queries.ORACLES)
+
+
+@pytest.mark.parametrize("name", ["sql_j3_k1", "default_j1_k3_d30", "defaultall_j0_k5_d100"])
+def test_grid_against_sql(spark, sf, name):
+    test_against_sql(spark, sf, name)
