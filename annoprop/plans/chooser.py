@@ -23,7 +23,6 @@ class Conf:
     packing: str = "zip"
     merging: str = "one_pass"
     max_faithful_rows: float = faithful.MAX_ROWS
-    max_set_size: int = 100_000
 
 
 def pick(f: Fragment, catalog: Catalog, conf: Conf) -> str:

@@ -172,3 +172,13 @@ def test_sql_text_runs(spark, catalog):
     rows = spark.sql(sqltext.to_sql(f))
     got = AnnotatedRelation(merge.one_pass(rows, f.outs, ordered=True), f.outs)
     assert answer(got) == answer(chooser.run(f, catalog))
+
+
+def test_every_option_of_the_chooser_is_read():
+    import dataclasses
+    import inspect
+
+    from annoprop.plans import chooser
+
+    source = inspect.getsource(chooser)
+    assert all(f"conf.{f.name}" in source for f in dataclasses.fields(chooser.Conf))
