@@ -70,25 +70,55 @@ class AnnotatedRelation:
         """Values, and sets as text: sorted, joined by ``|``."""
         return self.df.select(*[c for a in self.attrs for c in (F.col(a), F.array_join(F.array_sort(ann(a)), "|").alias(f"{a}__anns"))])
 
-    def show(self, n: int = 20) -> None:
+    def shown(self) -> DataFrame:
         """Rows in the look ``value {a, b}``."""
-        cells = [F.concat(F.col(a).cast("string"), F.lit(" {"), F.array_join(F.array_sort(ann(a)), ", "), F.lit("}")).alias(a) for a in self.attrs]
-        self.df.select(*cells).show(n, truncate=False)
+        return self.df.select(*[F.concat(F.col(a).cast("string"), F.lit(" {"), F.array_join(F.array_sort(ann(a)), ", "), F.lit("}")).alias(a) for a in self.attrs])
+
+    def show(self, n: int = 20) -> None:
+        self.shown().show(n, truncate=False)
+
+
+@dataclass(frozen=True)
+class Stats:
+    """Rows of a relation, and about how many values each attribute has."""
+
+    rows: int
+    values: dict[str, int]
+
+    def multiplicity(self, attr: str) -> float:
+        """Rows that hold one value, on average."""
+        return self.rows / max(1, self.values[attr])
 
 
 @dataclass
 class Catalog:
-    """Named annotated relations, and what is declared about them."""
+    """Named annotated relations, and what is declared or was measured about them."""
 
     spark: SparkSession
     relations: dict[str, AnnotatedRelation] = field(default_factory=dict)
     not_null: dict[str, frozenset[str]] = field(default_factory=dict)
+    measured: dict[str, Stats] = field(default_factory=dict)
 
     def register(self, name: str, rel: AnnotatedRelation, not_null: tuple[str, ...] = ()) -> AnnotatedRelation:
         self.relations[name] = rel
         self.not_null[name] = frozenset(not_null)
+        self.measured.pop(name, None)
         return rel
 
+    def stats(self, name: str) -> Stats:
+        """Measured once for a relation: one pass over its values, with sketches of fixed size."""
+        if name not in self.measured:
+            rel = self.relations[name]
+            row = rel.df.agg(F.count(F.lit(1)), *[F.approx_count_distinct(a) for a in rel.attrs]).first()
+            self.measured[name] = Stats(row[0], dict(zip(rel.attrs, row[1:])))
+        return self.measured[name]
+
+    def analyze(self, *names: str) -> Catalog:
+        """Measure relations (all without names) before queries are planned."""
+        for name in names or tuple(self.relations):
+            self.stats(name)
+        return self
+
     def __getitem__(self, name: str) -> AnnotatedRelation:
         return self.relations[name]
 

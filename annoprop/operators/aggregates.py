@@ -13,6 +13,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from annoprop.model import AnnotatedRelation, Unsupported, ann, empty_set
+from annoprop.plans import merge
+from annoprop.plans.merge import union_sets
 
 AR = AnnotatedRelation
 
@@ -63,17 +65,15 @@ PLAIN = {
 }
 
 
-def union_sets(column: str) -> Column:
-    """Aggregate: the union of sets in a group."""
-    return F.array_sort(F.array_distinct(F.flatten(F.collect_set(column))))
-
-
-def group(rel: AR, keys: Sequence[str], everywhere: bool = False, **aggs: Agg) -> AR:
+def group(rel: AR, keys: Sequence[str], everywhere: bool = False, carried: Sequence[str] | None = None, **aggs: Agg) -> AR:
     """One row per group: keys, then the aggregates by name.
 
-    Sets of extremes come from a join back on (keys, extreme) of rows that
-    carry anything, so no group is gathered.
+    ``carried``: the keys whose sets are wanted, all by default; a key's set
+    holds what all the group's cells carry, so of large groups it is large
+    (:func:`key_sets` gives it as rows). Sets of extremes come from a join back
+    on (keys, extreme) of rows that carry anything, so no group is gathered.
     """
+    wanted = keys if carried is None else carried
     if everywhere:
         raise Unsupported("whether aggregates can be carried from everywhere is open")
     for a in aggs.values():
@@ -86,8 +86,9 @@ def group(rel: AR, keys: Sequence[str], everywhere: bool = False, **aggs: Agg) -
             made += [picked["v"].alias(name), F.coalesce(picked["s"], empty_set()).alias(ann(name))]
         else:
             made.append(PLAIN[a.kind](a).alias(name))
-    key_sets = [union_sets(ann(k)).alias(ann(k)) for k in keys]
-    out = rel.df.groupBy(*keys).agg(*key_sets, *made) if keys else rel.df.agg(*made)
+    made += [union_sets(ann(k)).alias(ann(k)) for k in keys if k in wanted] or ([] if made else [F.count(F.lit(1)).alias("_n")])
+    out = rel.df.groupBy(*keys).agg(*made) if keys else rel.df.agg(*made)
+    out = out.withColumns({ann(k): empty_set() for k in keys if k not in wanted})
     for name, a in aggs.items():
         if a.kind in ("min", "max"):
             out = _with_extreme_sets(rel, out, keys, name, a)
@@ -97,6 +98,11 @@ def group(rel: AR, keys: Sequence[str], everywhere: bool = False, **aggs: Agg) -
     return AR(out.select(*[c for x in attrs for c in (x, ann(x))]), attrs, tuple(keys), rel.name)
 
 
+def key_sets(rel: AR, keys: Sequence[str]) -> DataFrame:
+    """(keys, attr, ann): what the groups' key cells carry, a row for each annotation; no group is gathered."""
+    return merge.long_merge(rel.df, tuple(keys))
+
+
 def _with_extreme_sets(rel: AR, out: DataFrame, keys: Sequence[str], name: str, a: Agg) -> DataFrame:
     held = rel.df.filter(F.size(ann(a.attr)) > 0).select(*[F.col(k).alias(f"_k_{k}") for k in keys], F.col(a.attr).alias("_x"), F.col(ann(a.attr)).alias("_s"))
     top = out.select(*keys, F.col(name).alias("_top")).alias("t")

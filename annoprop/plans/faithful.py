@@ -10,17 +10,29 @@ from pyspark.sql import functions as F
 
 from annoprop.lang.ast import Fragment
 from annoprop.model import Catalog, Unsupported, ann
-from annoprop.plans import body, merge
+from annoprop.plans import body, estimate as sizes, merge
 from annoprop.schemes import default_all
 from annoprop.sources import naive
-from annoprop.translate.bins import SpjPlan, rounds
+from annoprop.translate.bins import SpjPlan, all_rounds
 
 #: Rows before DISTINCT above which the plan is refused.
 MAX_ROWS = 200_000_000
 
 
-def naive_frames(catalog: Catalog, relations: set[str], packing: str = "zip") -> dict[str, DataFrame]:
-    return {r: naive.encode(catalog[r], packing) for r in relations}
+def naive_frames(catalog: Catalog, relations: dict[str, set[str]] | set[str], packing: str = "zip") -> dict[str, DataFrame]:
+    """Relations in naive storage; with attributes given, only their companions are spread over rows."""
+    wanted = relations if isinstance(relations, dict) else {r: set(catalog.attrs(r)) for r in relations}
+    return {r: naive.encode(catalog[r], packing, tuple(a for a in catalog.attrs(r) if a in attrs)) for r, attrs in wanted.items()}
+
+
+def carried(members: Sequence[Fragment]) -> dict[str, set[str]]:
+    """For each relation, the attributes whose sets some member reads."""
+    found: dict[str, set[str]] = {rel: set() for m in members for _, rel in m.from_}
+    for p in all_rounds(members):
+        for _, source in p.sets:
+            if source is not None:
+                found[p.fragment.relation_of[source.var]].add(source.attr)
+    return found
 
 
 def spj(plan: SpjPlan, catalog: Catalog, frames: dict[str, DataFrame]) -> DataFrame:
@@ -31,33 +43,26 @@ def spj(plan: SpjPlan, catalog: Catalog, frames: dict[str, DataFrame]) -> DataFr
 
 def wrapped(members: Sequence[Fragment], catalog: Catalog, packing: str = "zip", ordered: bool = True) -> DataFrame:
     """All rounds of all members, each row once, sorted by the outputs."""
-    frames = naive_frames(catalog, {rel for m in members for _, rel in m.from_}, packing)
-    parts = [spj(p, catalog, frames) for m in members for p in rounds(m)]
-    rows = reduce(DataFrame.unionByName, parts).distinct()
+    frames = naive_frames(catalog, carried(members), packing)
+    rows = reduce(DataFrame.unionByName, [spj(p, catalog, frames) for p in all_rounds(members)]).distinct()
     return rows.orderBy(*members[0].outs) if ordered else rows
 
 
-def run(members: Sequence[Fragment], catalog: Catalog, packing: str = "zip", merging: str = "one_pass") -> DataFrame:
-    """``merging``: one_pass (sorted) or hash."""
-    rows = wrapped(members, catalog, packing, merging == "one_pass")
-    outs = members[0].outs
+def merged(rows: DataFrame, outs: tuple[str, ...], merging: str = "one_pass") -> DataFrame:
+    """``merging``: one_pass (rows are sorted) or hash."""
     return merge.one_pass(rows, outs, ordered=True) if merging == "one_pass" else merge.hash_merge_scalar(rows, outs)
 
 
+def run(members: Sequence[Fragment], catalog: Catalog, packing: str = "zip", merging: str = "one_pass") -> DataFrame:
+    return merged(wrapped(members, catalog, packing, merging == "one_pass"), members[0].outs, merging)
+
+
 def estimate(f: Fragment, catalog: Catalog) -> float:
     """Rows that the largest auxiliary emits: the query's rows times how often its values stand."""
-    base = body.build(f, catalog).count()
-    worst = 1.0
-    for pairs in default_all.triples(f).values():
-        for relation, attr in pairs:
-            n, d = catalog[relation].df.agg(F.count(F.lit(1)), F.approx_count_distinct(attr)).first()
-            worst = max(worst, n / max(1, d))
-    return base * worst
+    return sizes.bindings(f, catalog) * max(1.0, sizes.fan_out(f, catalog))
 
 
 def run_default_all(f: Fragment, catalog: Catalog, optimized: bool = True, packing: str = "zip", merging: str = "one_pass", max_rows: float = MAX_ROWS) -> DataFrame:
     if (rows := estimate(f, catalog)) > max_rows:
         raise Unsupported(f"about {rows:.3g} rows before DISTINCT; the factored plan answers this query")
     return run(default_all.basis(f, optimized), catalog, packing, merging)
-
-

@@ -9,10 +9,14 @@ from pyspark.sql import functions as F
 
 from annoprop.lang.ast import AttrRef, Fragment
 from annoprop.model import Catalog, ann, empty_set
-from annoprop.plans import body, merge
+from annoprop.plans import body, estimate, merge
 from annoprop.translate.bins import fill
 
 
+#: Expected rows of a tuple below which they aren't combined before the shuffle.
+LEAN = 2.0
+
+
 def united(sources: list[AttrRef]) -> Column:
     if not sources:
         return empty_set()
@@ -27,10 +31,16 @@ def emitted(f: Fragment, catalog: Catalog, semi: bool = True, frames: dict[str,
 
 
 def run(f: Fragment, catalog: Catalog) -> DataFrame:
-    """Tuples with their sets, nested. Without duplicates to merge there is no shuffle for it."""
+    """Tuples with their sets, nested.
+
+    Without duplicates to merge there is no shuffle for it. Where all relations
+    were measured and few rows are expected for a tuple, most leave as they are.
+    """
     rows = emitted(f, catalog)
     if body.key_covered(f, catalog):
         return rows.withColumns({ann(o): F.array_sort(F.array_distinct(ann(o))) for o in f.outs})
+    if all(rel in catalog.measured for _, rel in f.from_) and estimate.copied_set(f, catalog) < LEAN:
+        return merge.lean_merge(rows, f.outs)
     return merge.hash_merge(rows, f.outs)
 
 

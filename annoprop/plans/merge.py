@@ -5,16 +5,46 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from annoprop.model import ann
 
 
+def union_sets(column: str) -> Column:
+    """Aggregate: the union of the sets in a group."""
+    return F.array_sort(F.array_distinct(F.flatten(F.collect_set(column))))
+
+
 def hash_merge(df: DataFrame, outs: tuple[str, ...]) -> DataFrame:
-    """Nested rows grouped by all outputs: one shuffle, no order."""
-    sets = [F.array_sort(F.array_distinct(F.flatten(F.collect_set(ann(o))))).alias(ann(o)) for o in outs]
-    return df.groupBy(*outs).agg(*sets).select(*[c for o in outs for c in (o, ann(o))])
+    """Nested rows grouped by all outputs: one shuffle, no order.
+
+    A tuple's companions are gathered together, each distinct combination
+    once; a tuple of one row with short sets leaves as it came.
+    """
+    if len(outs) == 1:
+        return df.groupBy(*outs).agg(union_sets(ann(outs[0])).alias(ann(outs[0])))
+    met = df.groupBy(*outs).agg(F.collect_set(F.struct(*[F.col(ann(o)) for o in outs])).alias("_met"))
+    alone = F.size("_met") == 1
+
+    def merged(o: str) -> Column:
+        first, every = F.col("_met")[0][ann(o)], F.col(f"_met.{ann(o)}")
+        return F.when(alone & (F.size(first) <= 1), first).otherwise(F.array_sort(F.array_distinct(F.flatten(every))))
+
+    return met.select(*[c for o in outs for c in (F.col(o), merged(o).alias(ann(o)))])
+
+
+def lean_merge(df: DataFrame, outs: tuple[str, ...]) -> DataFrame:
+    """As :func:`hash_merge`, for tuples that nearly all come from one row.
+
+    Rows are shuffled once, as they are; one that is alone in its tuple leaves
+    as it came, only the others are gathered. Nothing is combined before the
+    shuffle, so this isn't for tuples that many rows make.
+    """
+    rows = df.repartition(*[F.col(o) for o in outs]).withColumn("_n", F.count(F.lit(1)).over(Window.partitionBy(*outs)))
+    sets = {ann(o): F.when(F.size(ann(o)) <= 1, F.col(ann(o))).otherwise(F.array_sort(F.array_distinct(ann(o)))) for o in outs}
+    alone = rows.filter("_n = 1").drop("_n").withColumns(sets)
+    return alone.select(*[c for o in outs for c in (o, ann(o))]).unionByName(hash_merge(rows.filter("_n > 1").drop("_n"), outs))
 
 
 def hash_merge_scalar(df: DataFrame, outs: tuple[str, ...]) -> DataFrame:

@@ -7,25 +7,34 @@ combination. A tuple without annotations is one row of nulls.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from annoprop.model import AnnotatedRelation, ann
 
 
-def encode(rel: AnnotatedRelation, packing: str = "zip") -> DataFrame:
-    sets = [ann(a) for a in rel.attrs]
+def encode(rel: AnnotatedRelation, packing: str = "zip", carried: tuple[str, ...] | None = None) -> DataFrame:
+    """``carried``: the attributes whose companions are wanted, all by default."""
+    carried = rel.attrs if carried is None else carried
+    sets = [ann(a) for a in carried]
+    if not sets:
+        return rel.values()
+
+    def companions(of: Callable[[int, str], Column]) -> list[Column]:
+        return [c for a in rel.attrs for c in ([F.col(a), of(carried.index(a), a).alias(ann(a))] if a in carried else [F.col(a)])]
+
     if packing == "zip":
         wide = rel.df.withColumn("_rows", F.arrays_zip(*sets)).select(*rel.attrs, F.explode_outer("_rows").alias("_row"))
-        return wide.select(*[c for a in rel.attrs for c in (F.col(a), F.col(f"_row.{ann(a)}").alias(ann(a)))])
+        return wide.select(*companions(lambda _, a: F.col(f"_row.{ann(a)}")))
     if packing == "sparse":
         ones = [F.transform(s, _tagged(k)) for k, s in enumerate(sets)]
         long = rel.df.select(*rel.attrs, F.explode_outer(F.concat(*ones)).alias("_one"))
-        return long.select(*[c for k, a in enumerate(rel.attrs) for c in (F.col(a), F.when(F.col("_one.k") == k, F.col("_one.x")).alias(ann(a)))])
+        return long.select(*companions(lambda k, _: F.when(F.col("_one.k") == k, F.col("_one.x"))))
     if packing == "cross":
-        return reduce(lambda df, s: df.withColumn(s, F.explode_outer(s)), sets, rel.df.select(*rel.columns()))
+        return reduce(lambda df, s: df.withColumn(s, F.explode_outer(s)), sets, rel.df.select(*companions(lambda _, a: F.col(ann(a)))))
     raise ValueError(f"unknown packing {packing}")
 
 

@@ -54,3 +54,9 @@ def extras() -> dict[str, Fragment]:
         "constant_link": query().from_(n="nation", s="supplier").where(eq("n.n_nationkey", lit(5)), eq("s.s_nationkey", lit(5))).select(k="n.n_nationkey", name="s.s_name")._made(all_),
         "redundant": query().from_(n="nation", m="nation").where(eq("n.n_regionkey", "m.n_regionkey")).select(name="n.n_name")._made(all_),
     }
+
+
+def fan_outs() -> dict[str, Fragment]:
+    """Single outputs whose values stand in more and more cells: an auxiliary query emits that many rows for each row."""
+    outs = {"unique": ("orders", "o_orderkey"), "few": ("supplier", "s_nationkey"), "many": ("lineitem", "l_suppkey"), "most": ("lineitem", "l_returnflag")}
+    return {n: query().from_(x=rel).select(v=f"x.{a}")._made(Scheme.DEFAULT_ALL) for n, (rel, a) in outs.items()}

@@ -182,3 +182,74 @@ def test_every_option_of_the_chooser_is_read():
 
     source = inspect.getsource(chooser)
     assert all(f"conf.{f.name}" in source for f in dataclasses.fields(chooser.Conf))
+
+
+def test_lean_merge_agrees(spark, tiny, catalog):
+    from annoprop.plans import merge
+
+    rows = [((1, "a"), ({"p"}, {"q", "o"})), ((1, "a"), ({"r"}, {"q"})), ((None, "a"), (set(), {"z", "y"})), ((None, "a"), ({"n"}, set())), ((2, None), ({"x", "w"}, set()))]
+    df = rel(spark, "m", [("x", "int"), ("y", "string")], [[(v[0], s[0]), (v[1], s[1])] for v, s in rows]).df
+    key = lambda d: sorted(map(repr, d.collect()))
+    assert key(merge.lean_merge(df, ("x", "y"))) == key(merge.hash_merge(df, ("x", "y")))
+    f = workloads.chain(3, 5)
+    want = answer(chooser.run(f, catalog))
+    measured = Catalog(spark, dict(catalog.relations), dict(catalog.not_null)).analyze("lineitem", "supplier", "nation", "region")
+    assert "_n" in chooser.run(f, measured).df._jdf.queryExecution().logical().toString()
+    assert answer(chooser.run(f, measured)) == want
+
+
+def test_forms_follow_sizes(catalog):
+    flag = workloads.fan_outs()["most"]
+    assert chooser.answer(flag, catalog).form == "nested"
+    assert chooser.answer(flag, catalog, max_set_size=100).form == "factored"
+    assert chooser.answer(flag, catalog, max_materialized=100).form == "factored"
+    long = chooser.answer(flag.with_(scheme=Scheme.DEFAULT), catalog, max_set_size=100)
+    assert long.form == "long" and set(long.parts()) == {"tuples", "sets"} and long.long[0].count() == 3
+    assert chooser.answer(workloads.chain(2, 3), catalog, max_set_size=100).form == "nested"
+
+
+def test_keys_need_no_index(catalog):
+    got = factored.run(workloads.chain(2, 5, Scheme.DEFAULT_ALL), catalog)
+    assert got.own == ("s_suppkey",) and "s_suppkey" not in got.indexes
+    # a key that is joined with another relation's plain attribute is looked up
+    assert factored.run(workloads.nation_of_supplier("n.n_nationkey", Scheme.DEFAULT_ALL), catalog).own == ()
+
+
+def test_estimates(catalog):
+    from annoprop.plans import estimate
+
+    f = workloads.chain(3, 3)
+    exact = measure.bindings(f, catalog)
+    assert exact / 2 < estimate.bindings(f, catalog) < exact * 2
+    assert estimate.fan_out(workloads.fan_outs()["most"], catalog) > 1000 > estimate.fan_out(workloads.chain(2, 5), catalog)
+
+
+def test_spans_and_emitted_rows(spark, catalog):
+    f = workloads.chain(2, 3, Scheme.DEFAULT_ALL)
+    one, other = measure.spans(f, catalog), measure.spans(f, catalog, optimized=False)
+    assert one.emitted == faithful.wrapped(measure.members(f), catalog, ordered=False).count() and one.emitted_bytes > 0
+    assert other.emitted >= one.emitted and one.total >= one.merge > 0
+    assert measure.spans(workloads.chain(2, 3), catalog, plan="fused").emitted == measure.bindings(workloads.chain(2, 3), catalog)
+    assert measure.shuffled_bytes(spark, lambda: measure.sink(spark.range(1000).repartition(3))) > 0
+
+
+def test_only_carried_companions_are_spread(catalog):
+    frames = faithful.naive_frames(catalog, faithful.carried(measure.members(workloads.chain(2, 1, Scheme.DEFAULT_ALL))))
+    assert ann("s_name") in frames["supplier"].columns and ann("s_acctbal") not in frames["supplier"].columns and ann("n_name") not in frames["nation"].columns
+
+
+def test_shared_folder_is_asked_for(spark, monkeypatch):
+    from annoprop import shared
+
+    assert shared.root(spark).startswith("file:")
+    monkeypatch.setattr(type(spark.conf), "get", lambda *_: None)
+    assert shared.root(spark) == shared.ONE_PROCESS
+
+    class Far:
+        conf = spark.conf
+
+        class sparkContext:  # noqa: N801
+            master = "spark://somewhere:7077"
+
+    with pytest.raises(RuntimeError):
+        shared.root(Far)
