@@ -86,6 +86,15 @@ def sample(rel: AR, fraction: float, seed: int) -> AR:
     return _make(rel.df.sample(fraction=fraction, seed=seed), rel.attrs, rel, rel.key)
 
 
+def sample_by_key(rel: AR, fraction: float, seed: int) -> AR:
+    """About that share of the rows, told by a hash of the key: the same rows on every run and engine."""
+    if not rel.key:
+        raise ValueError("a relation without a key can't be sampled by it")
+    text = F.concat(F.concat_ws("-", *[F.col(k).cast("string") for k in rel.key]), F.lit(f"/{seed}"))
+    bound = f"{min(round(fraction * (1 << 32)), (1 << 32) - 1):08x}"
+    return where(rel, F.lit(fraction >= 1) | (F.substring(F.md5(text.cast("binary")), 1, 8) < bound))
+
+
 def distinct(rel: AR, *attrs: str) -> AR:
     """Equal tuples become one, their sets united."""
     outs = attrs or rel.attrs

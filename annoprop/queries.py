@@ -1,153 +1,62 @@
-"""Registered queries of the annotation engine, and the same answers in SQL.
+"""Registered queries of the annotation engine: the experiment, the schemes, storage, aggregates and provenance.
 
-The SQL states the definition (join, then per-cell distinct aggregation), not
-the translation under test. Sets are compared as text, sorted and joined by
-``|``; large ones by size and md5.
+Operators and streams are registered in modules of their own.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from annoprop import measure, workloads
+from annoprop import measure, operator_queries, oracles, stream_queries, workloads  # noqa: F401
 from annoprop.functions import levels, policy, provenance
-from annoprop.lang.ast import Carry, Const, Equal, Fragment, Query, Scheme, UnionQuery, fragments, query
+from annoprop.lang.ast import Fragment, Scheme, UnionQuery, query
 from annoprop.lang.builder import eq, lit, pred
-from annoprop.logic import containment, cq
-from annoprop.model import AnnotatedRelation, Catalog, CellAddress, ann
-from annoprop.operators import aggregates, base, joins, sets, windows
+from annoprop.lang.parser import parse, unparse
+from annoprop.logic import containment, cq, homomorphism
+from annoprop.model import AnnotatedRelation, CellAddress, ann
+from annoprop.operators import aggregates, base
 from annoprop.plans import chooser, factored, faithful, fused, merge
+from annoprop.registry import ATTRS, ORACLES, QUERIES, Pairs, add, address_sql, ann_sql, body_sql, carried_sql, cell_sql, cells_sql, everywhere_sql, given, register, tables_of, text_form, united_sql, values_sql  # noqa: F401
 from annoprop.schemes import default_all
 from annoprop.sources import naive, separate, synth, virtual
 from annoprop.sources.files import given_tables
-from annoprop.streaming import demo
-
-Run = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Run] = {}
-ORACLES: dict[str, str] = {}
-
-# Attributes of the given tables in schema order.
-ATTRS = {
-    "region": ("r_regionkey", "r_name"), "nation": ("n_nationkey", "n_name", "n_regionkey"),
-    "customer": ("c_custkey", "c_name", "c_nationkey", "c_acctbal", "c_mktsegment"), "supplier": ("s_suppkey", "s_name", "s_nationkey", "s_acctbal"),
-    "part": ("p_partkey", "p_name", "p_brand", "p_type", "p_size", "p_retailprice"),
-    "orders": ("o_orderkey", "o_custkey", "o_orderstatus", "o_totalprice", "o_orderdate", "o_orderpriority"),
-    "lineitem": ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"),
-    "events": ("event_id", "ts", "user_id", "event_type", "value", "props"), "documents": ("doc_id", "text", "lang", "source", "n_chars"),
-    "benchmark": ("item_id", "text"), "labels": ("doc_id", "quality", "toxic"), "embeddings": ("vec_id", "embedding", "label"),
-    "pages": ("page_id", "url", "html"), "conversations": ("conv_id", "turn", "role", "text"),
+from annoprop.translate import sqltext
+
+# The cells that feed each output when it is carried from everywhere; no chain's output is joined.
+CHAIN_PAIRS: list[Pairs] = [
+    {"c_name": [("customer", "c_name")], "c_acctbal": [("customer", "c_acctbal")], "c_custkey": [("customer", "c_custkey")], "c_mktsegment": [("customer", "c_mktsegment")], "c_nationkey": [("customer", "c_nationkey")]},
+    {"c_name": [("customer", "c_name")], "c_acctbal": [("customer", "c_acctbal")], "n_name": [("nation", "n_name")], "c_custkey": [("customer", "c_custkey")], "c_mktsegment": [("customer", "c_mktsegment")]},
+    {"s_name": [("supplier", "s_name")], "n_name": [("nation", "n_name")], "r_name": [("region", "r_name")], "s_acctbal": [("supplier", "s_acctbal")], "s_suppkey": [("supplier", "s_suppkey")]},
+    {"s_name": [("supplier", "s_name")], "n_name": [("nation", "n_name")], "r_name": [("region", "r_name")], "s_acctbal": [("supplier", "s_acctbal")], "l_extendedprice": [("lineitem", "l_extendedprice")]},
+    {"o_totalprice": [("orders", "o_totalprice")], "s_name": [("supplier", "s_name")], "n_name": [("nation", "n_name")], "r_name": [("region", "r_name")], "l_extendedprice": [("lineitem", "l_extendedprice")]},
+]
+THREE_PAIRS: Pairs = {"id": [("lineitem", "l_suppkey"), ("supplier", "s_suppkey")], "name": [("part", "p_name")], "descr": [("supplier", "s_name")]}
+NATIONKEY_PAIRS: Pairs = {"nationkey": [("nation", "n_nationkey"), ("supplier", "s_nationkey")]}
+EXTRA_PAIRS: dict[str, Pairs] = {
+    "joined_output": NATIONKEY_PAIRS,
+    "selfjoin": {"regionkey": [("nation", "n_regionkey")], "name": [("nation", "n_name")]},
+    "constant": {"nation": [("nation", "n_name")], "region": [("region", "r_name")]},
+    "constant_link": {"k": [("nation", "n_nationkey"), ("supplier", "s_nationkey")], "name": [("supplier", "s_name")]},
+    "redundant": {"name": [("nation", "n_name")]},
 }
 
 
-def address_sql(relation: str, attr: str, alias: str) -> str:
-    key = " || '-' || ".join(f"CAST({alias}.{k} AS VARCHAR)" for k in synth.KEYS[relation])
-    return f"('{relation}.{attr}#' || {key})"
-
-
-def ann_sql(relation: str, attr: str, alias: str, density: int = 60) -> str:
-    """A cell's annotation or NULL."""
-    total = " + ".join(f"CAST({alias}.{k} AS BIGINT) * {f}" for k, f in zip(synth.KEYS[relation], synth.KEY_FACTORS))
-    i = ATTRS[relation].index(attr) + 1
-    return f"CASE WHEN ({total} + {i * synth.ATTR_FACTOR}) % 100 < {density} THEN {address_sql(relation, attr, alias)} END"
-
-
-def literal(v: object) -> str:
-    return "'" + v.replace("'", "''") + "'" if isinstance(v, str) else str(v)
-
-
-def body_sql(f: Fragment) -> str:
-    conditions = [f"{c.left} = {literal(c.right.value) if isinstance(c.right, Const) else c.right}" if isinstance(c, Equal) else f"({c.sql})" for c in f.where]
-    return " FROM " + ", ".join(f"{rel} {v}" for v, rel in f.from_) + (" WHERE " + " AND ".join(conditions) if conditions else "")
-
-
-def digest(column: str, heavy: bool, out: str) -> str:
-    text = f"coalesce(string_agg(DISTINCT {column}, '|' ORDER BY {column}), '')"
-    return f"count(DISTINCT {column}) AS {out}__n, md5({text}) AS {out}__md5" if heavy else f"{text} AS {out}__anns"
-
-
-def carried_sql(q: Query, density: int = 60, heavy: bool = False) -> str:
-    """Custom and default carrying, by definition: a row per binding and pair, grouped by the outputs."""
-    outs = q.outs
-    parts = []
-    for f in fragments(q):
-        values = ", ".join(f"{r} AS {o}" for r, o in f.select)
-        carries = f.carries if f.scheme is Scheme.CUSTOM else tuple(Carry(r, o) for r, o in f.select) if f.scheme is Scheme.DEFAULT else ()
-        parts.append(f"SELECT DISTINCT {values}, " + ", ".join(f"CAST(NULL AS VARCHAR) AS a{k}" for k in range(len(outs))) + body_sql(f))
-        # pairs of different outputs share a row as far as they go
-        bins = {o: [c for c in carries if c.out == o] for o in outs}
-        for n in range(max((len(b) for b in bins.values()), default=0)):
-            cells = [ann_sql(f.relation_of[bins[o][n].source.var], bins[o][n].source.attr, bins[o][n].source.var, density) if n < len(bins[o]) else "CAST(NULL AS VARCHAR)" for o in outs]
-            parts.append(f"SELECT DISTINCT {values}, " + ", ".join(f"{x} AS a{k}" for k, x in enumerate(cells)) + body_sql(f))
-    union = " UNION ALL ".join(parts)
-    return f"SELECT {', '.join(outs)}, " + ", ".join(digest(f"a{k}", heavy, o) for k, o in enumerate(outs)) + f" FROM ({union}) t GROUP BY {', '.join(outs)}"
-
-
-def everywhere_sql(f: Fragment, density: int = 60, heavy: bool = False) -> str:
-    """Carrying from everywhere, by values: all cells of the classes' attributes that hold the output's value."""
-    pairs = default_all.triples(f)
-    values = ", ".join(f"{r} AS {o}" for r, o in f.select)
-    ctes = [f"t AS (SELECT DISTINCT {values}{body_sql(f)})"]
-    for o in f.outs:
-        cells = " UNION ALL ".join(f"SELECT x.{a} AS v, {ann_sql(rel, a, 'x', density)} AS a FROM {rel} x" for rel, a in pairs[o])
-        columns = "count(DISTINCT a) AS n, md5(coalesce(string_agg(DISTINCT a, '|' ORDER BY a), '')) AS s" if heavy else "coalesce(string_agg(DISTINCT a, '|' ORDER BY a), '') AS s"
-        ctes.append(f"i_{o} AS (SELECT v, {columns} FROM ({cells}) c GROUP BY v)")
-    got = ", ".join(f"coalesce(i_{o}.n, 0) AS {o}__n, coalesce(i_{o}.s, md5('')) AS {o}__md5" if heavy else f"coalesce(i_{o}.s, '') AS {o}__anns" for o in f.outs)
-    return f"WITH {', '.join(ctes)} SELECT {', '.join(f't.{o}' for o in f.outs)}, {got} FROM t " + " ".join(f"LEFT JOIN i_{o} ON i_{o}.v = t.{o}" for o in f.outs)
-
-
-def text_form(rel: AnnotatedRelation, heavy: bool = False) -> DataFrame:
-    if not heavy:
-        return rel.formatted()
-    cells = [c for a in rel.attrs for c in (F.col(a), F.size(ann(a)).cast("long").alias(f"{a}__n"), F.md5(F.array_join(F.array_sort(ann(a)), "|").cast("binary")).alias(f"{a}__md5"))]
-    return rel.df.select(*cells)
-
-
-def factored_digest(f: Fragment, catalog: Catalog) -> DataFrame:
-    """Counts and md5 made once per value, then looked up: large sets move with no tuple."""
-    got = factored.run(f, catalog)
-    rows = got.tuples
-    for o in f.outs:
-        d = got.dictionaries[o].select(F.col("value").alias(f"_{o}"), F.size("anns").cast("long").alias(f"{o}__n"), F.md5(F.array_join("anns", "|").cast("binary")).alias(f"{o}__md5"))
-        rows = rows.join(d, F.col(o) == F.col(f"_{o}"), "left").drop(f"_{o}")
-    nothing = F.md5(F.lit("").cast("binary"))
-    return rows.select(*[c for o in f.outs for c in (F.col(o), F.coalesce(f"{o}__n", F.lit(0).cast("long")).alias(f"{o}__n"), F.coalesce(f"{o}__md5", nothing).alias(f"{o}__md5"))])
-
-
-def tables_of(q: Query) -> tuple[str, ...]:
-    return tuple(dict.fromkeys(rel for f in fragments(q) for _, rel in f.from_))
-
-
-def add(name: str, q: Query, density: int = 60, heavy: bool = False, sql: str | None = None, **options: object) -> None:
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        catalog = given_tables(spark, sf_dir, density, tables=tables_of(q))
-        if heavy and isinstance(q, Fragment) and q.scheme is Scheme.DEFAULT_ALL and not options:
-            return factored_digest(q, catalog)
-        return text_form(chooser.run(q, catalog, **options), heavy)
-
-    QUERIES[name] = run
-    everywhere = isinstance(q, Fragment) and q.scheme is Scheme.DEFAULT_ALL
-    ORACLES[name] = sql or (everywhere_sql(q, density, heavy) if everywhere else carried_sql(q, density, heavy))
-
-
-def register(name: str, sql: str | None = None) -> Callable[[Run], Run]:
-    def put(run: Run) -> Run:
-        QUERIES[name] = run
-        if sql:
-            ORACLES[name] = sql
-        return run
-
-    return put
+def heavy(j: int, k: int) -> bool:
+    """Customers' market segments fan out: their sets are compared by size and md5."""
+    return j < 2 and k == 5
 
 
 # the experiment's queries
 for _j in workloads.JOINS:
     for _k in workloads.WIDTHS:
-        add(f"default_j{_j}_k{_k}", workloads.chain(_j, _k, Scheme.DEFAULT))
-        # customers' market segments fan out: their sets are compared by size and md5
-        add(f"defaultall_j{_j}_k{_k}", workloads.chain(_j, _k, Scheme.DEFAULT_ALL), heavy=_j < 2 and _k == 5)
+        _everywhere = workloads.chain(_j, _k, Scheme.DEFAULT_ALL)
+        add(f"default_j{_j}_k{_k}", workloads.chain(_j, _k, Scheme.DEFAULT), analyzed=True)
+        add(f"defaultall_j{_j}_k{_k}", _everywhere, heavy=heavy(_j, _k), pairs=CHAIN_PAIRS[_j])
+        add(f"published_all_j{_j}_k{_k}", _everywhere, heavy=heavy(_j, _k), pairs=CHAIN_PAIRS[_j], plan="faithful")
+        if _k == 3:
+            add(f"published_unoptimized_j{_j}_k{_k}", _everywhere, pairs=CHAIN_PAIRS[_j], plan="faithful_unoptimized")
+            add(f"published_default_j{_j}_k{_k}", workloads.chain(_j, _k, Scheme.DEFAULT), plan="faithful")
         _plain = workloads.chain(_j, _k, Scheme.NONE)
 
         @register(f"sql_j{_j}_k{_k}", f"SELECT DISTINCT {', '.join(f'{r} AS {o}' for r, o in _plain.select)}{body_sql(_plain)}")
@@ -156,14 +65,14 @@ for _j in workloads.JOINS:
 
         for _p in (30, 100):
             add(f"default_j{_j}_k{_k}_d{_p}", workloads.chain(_j, _k, Scheme.DEFAULT), _p)
-            add(f"defaultall_j{_j}_k{_k}_d{_p}", workloads.chain(_j, _k, Scheme.DEFAULT_ALL), _p, heavy=_j < 2 and _k == 5)
+            add(f"defaultall_j{_j}_k{_k}_d{_p}", _everywhere, _p, heavy=heavy(_j, _k), pairs=CHAIN_PAIRS[_j])
 
 # the same answers by the published plans
 _J2 = workloads.chain(2, 5, Scheme.DEFAULT_ALL)
-add("faithful_optimized", _J2, plan="faithful")
-add("faithful_unoptimized", _J2, plan="faithful_unoptimized")
-add("faithful_hash_merge", _J2, plan="faithful", merging="hash")
-add("basis_fused", _J2, plan="fused")
+add("faithful_optimized", _J2, pairs=CHAIN_PAIRS[2], plan="faithful")
+add("faithful_unoptimized", _J2, pairs=CHAIN_PAIRS[2], plan="faithful_unoptimized")
+add("faithful_hash_merge", _J2, pairs=CHAIN_PAIRS[2], plan="faithful", merging="hash")
+add("basis_fused", _J2, pairs=CHAIN_PAIRS[2], plan="fused")
 for _packing in ("zip", "sparse", "cross"):
     add(f"faithful_default_{_packing}", workloads.chain(2, 3, Scheme.DEFAULT), plan="faithful", packing=_packing)
 
@@ -185,23 +94,106 @@ add("union_mixed_schemes", UnionQuery((_FROM_S, query().from_(n="nation").select
 # syntax matters to default carrying only
 add("syntax_dependence_n", workloads.nation_of_supplier("n.n_nationkey", Scheme.DEFAULT))
 add("syntax_dependence_s", workloads.nation_of_supplier("s.s_nationkey", Scheme.DEFAULT))
-add("syntax_invariance_all", workloads.nation_of_supplier("n.n_nationkey", Scheme.DEFAULT_ALL), sql=everywhere_sql(workloads.nation_of_supplier("s.s_nationkey", Scheme.DEFAULT_ALL)))
-add("basis_three_way", workloads.three_way(), heavy=True)
+add("syntax_invariance_all", workloads.nation_of_supplier("n.n_nationkey", Scheme.DEFAULT_ALL), sql=everywhere_sql(workloads.nation_of_supplier("s.s_nationkey", Scheme.DEFAULT_ALL), NATIONKEY_PAIRS))
+add("basis_three_way", workloads.three_way(), heavy=True, pairs=THREE_PAIRS)
 add("default_three_way", workloads.three_way(Scheme.DEFAULT), heavy=True)
 add("representative_three_way", default_all.representative(workloads.three_way()), heavy=True)
 for _name, _f in workloads.extras().items():
-    add(f"extra_{_name}", _f)
+    add(f"extra_{_name}", _f, pairs=EXTRA_PAIRS[_name])
 add("range_condition", query().from_(n="nation", s="supplier").where(eq("n.n_nationkey", "s.s_nationkey"), pred("s.s_acctbal > 0 AND n.n_name LIKE '%A%'")).select(name="n.n_name").default())
 add("constant_condition", query().from_(c="customer").where(eq("c.c_mktsegment", lit("BUILDING"))).select(name="c.c_name", segment="c.c_mktsegment").default())
 
+# unions that carry from everywhere, fragment by fragment
+_EVERY_S = query().from_(s="supplier").select(nationkey="s.s_nationkey").default_all()
+_EVERY_C = query().from_(c="customer").select(nationkey="c.c_nationkey").default_all()
+_EVERY_SQL = "SELECT v AS nationkey, {u} AS nationkey__anns FROM ({c}) t GROUP BY v"
+add("everywhere_union", UnionQuery((_EVERY_S, _EVERY_C)), sql=_EVERY_SQL.format(u=united_sql("a"), c=cells_sql([("supplier", "s_nationkey"), ("customer", "c_nationkey")])))
+add(
+    "everywhere_union_mixed",
+    UnionQuery((workloads.nation_of_supplier("s.s_nationkey", Scheme.DEFAULT_ALL), query().from_(c="customer").select(nationkey="c.c_nationkey").nothing())),
+    sql=f"WITH j AS (SELECT DISTINCT s_nationkey AS k FROM supplier), i AS (SELECT v, {united_sql('a')} AS s FROM ({cells_sql(NATIONKEY_PAIRS['nationkey'])}) t WHERE v IN (SELECT k FROM j) GROUP BY v) "
+    "SELECT k AS nationkey, coalesce(i.s, '') AS nationkey__anns FROM (SELECT k FROM j UNION SELECT c_nationkey FROM customer) u LEFT JOIN i ON i.v = u.k",
+)
+
+# text in, text out
+_TEXT = "SELECT DISTINCT s.s_name AS name, n.n_name AS nation FROM supplier s, nation n WHERE s.s_nationkey = n.n_nationkey AND s.s_acctbal > 0 CARRY n.n_name INTO name, n.n_name INTO nation, s.s_name INTO name"
+
+
+@register("parsed_text", carried_sql(query().from_(s="supplier", n="nation").where(eq("s.s_nationkey", "n.n_nationkey"), pred("s.s_acctbal > 0")).select(name="s.s_name", nation="n.n_name").custom(("n.n_name", "name"), ("n.n_name", "nation"), ("s.s_name", "name"))))
+def parsed_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A query read from text, written as text and read again."""
+    return chooser.run(parse(unparse(parse(_TEXT))), given_tables(spark, sf_dir, tables=("supplier", "nation"))).formatted()
+
+
+@register("sql_text_translation", everywhere_sql(workloads.chain(2, 3, Scheme.DEFAULT_ALL), CHAIN_PAIRS[2]))
+def sql_text_translation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The statement made for plain tables in naive storage, run as SQL text, then one pass."""
+    f = workloads.chain(2, 3, Scheme.DEFAULT_ALL)
+    rows = sqltext.execute(f, given_tables(spark, sf_dir, tables=tables_of(f)))
+    return AnnotatedRelation(merge.one_pass(rows, f.outs, ordered=True), f.outs).formatted()
+
+
+# by definition, on tables of fixed size
+def _cells(rel: AnnotatedRelation) -> oracles.Table:
+    return rel.attrs, [tuple((r[a], frozenset(r[ann(a)])) for a in rel.attrs) for r in rel.df.collect()]
+
+
+def _answered(spark: SparkSession, found: oracles.Answer, outs: tuple[str, ...], kinds: str) -> DataFrame:
+    rows = [tuple(x for v, s in zip(values, sets) for x in (v, "|".join(sorted(s)))) for values, sets in found.items()]
+    return spark.createDataFrame(rows, ", ".join(f"{o} {k}, {o}__anns string" for o, k in zip(outs, kinds.split())))
+
+
+_REGIONS = query().from_(r="region", t="region").where(eq("r.r_regionkey", "t.r_regionkey")).select(k="r.r_regionkey", name="r.r_name").default_all()
+
+
+@register("everywhere_by_definition", everywhere_sql(_REGIONS, {"k": [("region", "r_regionkey")], "name": [("region", "r_name")]}))
+def everywhere_by_definition(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The union over equivalent queries of up to one more subgoal, evaluated binding by binding."""
+    found = oracles.default_all_by_enumeration(_REGIONS, {"region": _cells(given(spark, sf_dir, "region"))})
+    return _answered(spark, found, _REGIONS.outs, "bigint string")
+
+
+_NATIONS = query().from_(n="nation", r="region").where(eq("n.n_regionkey", "r.r_regionkey")).select(region="r.r_name", nation="n.n_name")
+
+
+@register("copied_by_definition", carried_sql(_NATIONS.default()))
+def copied_by_definition(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Default carrying read literally: every combination of rows is tried."""
+    catalog = given_tables(spark, sf_dir, tables=("nation", "region"))
+    found = oracles.evaluate(_NATIONS.default(), {t: _cells(catalog[t]) for t in ("nation", "region")})
+    return _answered(spark, found, ("region", "nation"), "string string")
+
+
 # symbolic results
+_SHAPES = {
+    "nations": query().from_(n="nation").select(name="n.n_name"),
+    "nations_twice": query().from_(n="nation", m="nation").where(eq("n.n_regionkey", "m.n_regionkey")).select(name="n.n_name"),
+    "in_regions": query().from_(n="nation", r="region").where(eq("n.n_regionkey", "r.r_regionkey")).select(name="n.n_name"),
+    "in_regions_twice": query().from_(n="nation", r="region", t="region").where(eq("n.n_regionkey", "r.r_regionkey"), eq("n.n_regionkey", "t.r_regionkey")).select(name="n.n_name"),
+    "in_asia": query().from_(n="nation", r="region").where(eq("n.n_regionkey", "r.r_regionkey"), eq("r.r_name", lit("ASIA"))).select(name="n.n_name"),
+}
+# What each shape is contained in on every database.
+_WITHIN = {
+    "nations": {"nations", "nations_twice"}, "nations_twice": {"nations", "nations_twice"},
+    "in_regions": {"nations", "nations_twice", "in_regions", "in_regions_twice"}, "in_regions_twice": {"nations", "nations_twice", "in_regions", "in_regions_twice"},
+    "in_asia": set(_SHAPES),
+}
+
+
+@register("equivalence_matrix", values_sql([(a, b, b in _WITHIN[a], b in _WITHIN[a] and a in _WITHIN[b]) for a in _SHAPES for b in _SHAPES], "left_query, right_query, contained, equivalent"))
+def equivalence_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    forms = {n: cq.of(q.default(), ATTRS) for n, q in _SHAPES.items()}
+    rows = [(a, b, homomorphism.contained(x, y), homomorphism.equivalent(x, y)) for a, x in forms.items() for b, y in forms.items()]
+    return spark.createDataFrame(rows, "left_query string, right_query string, contained boolean, equivalent boolean")
+
+
 def expected_counts() -> list[tuple]:
     """(query, basis, optimized SPJs, unoptimized SPJs) as published or derived from the classes' sizes."""
     rows = [(f"J{j}({k})", 1 + k, 1 + k, 1 + 2 * k) for j in workloads.JOINS for k in workloads.WIDTHS]
     return [*rows, ("three_way", 5, 6, 12)]
 
 
-@register("basis_counts", "SELECT * FROM (VALUES " + ", ".join(f"('{q}', {b}, {o}, {u})" for q, b, o, u in expected_counts()) + ") t(query, basis, spj_optimized, spj_unoptimized)")
+@register("basis_counts", values_sql(expected_counts(), "query, basis, spj_optimized, spj_unoptimized"))
 def basis_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     queries = {f"J{j}({k})": workloads.chain(j, k) for j in workloads.JOINS for k in workloads.WIDTHS} | {"three_way": workloads.three_way()}
     rows = [(n, measure.basis_size(f), measure.spj_count(f), measure.spj_count(f, False)) for n, f in queries.items()]
@@ -212,7 +204,7 @@ def basis_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 _MATRIX = [(a, b, a == b or a == 0) for a in range(5) for b in range(5)]
 
 
-@register("containment_matrix", "SELECT * FROM (VALUES " + ", ".join(f"({a}, {b}, {str(c).lower()})" for a, b, c in _MATRIX) + ") t(left_query, right_query, contained)")
+@register("containment_matrix", values_sql(_MATRIX, "left_query, right_query, contained"))
 def containment_matrix(spark: SparkSession, sf_dir: str) -> DataFrame:
     members = [cq.of(f, ATTRS) for f in default_all.basis(workloads.three_way(), optimized=False)]
     # the pairs a query carries are those of its conjunctive form: each member carries its whole classes
@@ -236,9 +228,9 @@ def several_sql(t: str, m: int, density: int = 60) -> str:
 
 for _packing in ("zip", "sparse", "cross"):
 
-    @register(f"naive_roundtrip_{_packing}", several_sql("nation", 3))
+    @register(f"naive_roundtrip_{_packing}", several_sql("customer", 3))
     def _naive(spark: SparkSession, sf_dir: str, packing: str = _packing) -> DataFrame:
-        rel = given_tables(spark, sf_dir, 60, 3, ("nation",))["nation"]
+        rel = given(spark, sf_dir, "customer", per_cell=3)
         return naive.decode(naive.encode(rel, packing), rel.attrs).formatted()
 
 
@@ -277,6 +269,14 @@ def post_long(spark: SparkSession, sf_dir: str) -> DataFrame:
     return AnnotatedRelation(merge.long_to_nested(tuples, long, _J3.outs), _J3.outs).formatted()
 
 
+@register("two_encodings", values_sql([(e, "a", "a1|a2", "b", "b1") for e in ("packed", "spread")], "encoding, a, a__anns, b, b__anns"))
+def two_encodings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One annotated tuple, written once with two annotations in a row and once with one in each."""
+    rows = {"packed": [("a", "a1", "b", "b1"), ("a", "a2", "b", None)], "spread": [("a", "a1", "b", None), ("a", "a2", "b", None), ("a", "a2", "b", "b1")]}
+    decoded = [naive.decode(spark.createDataFrame(r, "a string, a__ann string, b string, b__ann string"), ("a", "b")).formatted().withColumn("encoding", F.lit(n)) for n, r in rows.items()]
+    return decoded[0].unionByName(decoded[1])
+
+
 # aggregates
 def extreme_sql(t: str, key: str, attr: str, f: str, name: str) -> str:
     return (
@@ -394,112 +394,96 @@ add("pages_urls", query().from_(p="pages").select(url="p.url").default())
 add("events_distinct", query().from_(e="events").select(event_type="e.event_type", user="e.user_id").default())
 
 
-# operators
-@register("window_lag_copied", f"SELECT x.event_id, lag(x.value) OVER w AS before, coalesce(lag({ann_sql('events', 'value', 'x')}) OVER w, '') AS before__anns FROM events x WINDOW w AS (PARTITION BY x.user_id ORDER BY x.ts, x.event_id)")
-def window_lag_copied(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rel = given_tables(spark, sf_dir, tables=("events",))["events"]
-    out = windows.moved(rel, "before", "value", Window.partitionBy("user_id").orderBy("ts", "event_id"))
-    return base.keep(out, "event_id", "before").formatted().drop("event_id__anns")
-
-
-@register("outer_join_padding", f"SELECT c.c_custkey, o.o_orderkey, coalesce({ann_sql('orders', 'o_orderkey', 'o')}, '') AS o_orderkey__anns FROM customer c LEFT JOIN orders o ON o.o_custkey = c.c_custkey")
-def outer_join_padding(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = given_tables(spark, sf_dir, tables=("customer", "orders"))
-    return base.keep(joins.join(c["customer"], c["orders"], [("c_custkey", "o_custkey")], "left"), "c_custkey", "o_orderkey").formatted().drop("c_custkey__anns")
-
-
-def _half_join(spark: SparkSession, sf_dir: str, how: str) -> DataFrame:
-    c = given_tables(spark, sf_dir, tables=("customer", "orders"))
-    return base.keep(joins.join(c["customer"], c["orders"], [("c_custkey", "o_custkey")], how), "c_custkey", "c_name").formatted()
-
-
-_HALF = f"SELECT c.c_custkey, coalesce({ann_sql('customer', 'c_custkey', 'c')}, '') AS c_custkey__anns, c.c_name, coalesce({ann_sql('customer', 'c_name', 'c')}, '') AS c_name__anns FROM customer c WHERE c.c_custkey "
-
-
-@register("semi_join", _HALF + "IN (SELECT o_custkey FROM orders)")
-def semi_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _half_join(spark, sf_dir, "left_semi")
-
-
-@register("anti_join", _HALF + "NOT IN (SELECT o_custkey FROM orders)")
-def anti_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _half_join(spark, sf_dir, "left_anti")
-
+@register("density_count", " UNION ALL ".join(f"SELECT '{t}' AS relation, CAST(count(*) * {len(a)} AS BIGINT) AS cells, CAST(sum(" + " + ".join(f"CASE WHEN {ann_sql(t, x, 'x')} IS NULL THEN 0 ELSE 1 END" for x in a) + f") AS BIGINT) AS annotated FROM {t} x" for t, a in ATTRS.items()))
+def density_count(spark: SparkSession, sf_dir: str) -> DataFrame:
+    catalog = given_tables(spark, sf_dir)
+    out = None
+    for t, rel in catalog.relations.items():
+        total = sum((F.size(ann(a)) for a in rel.attrs), F.lit(0))
+        row = rel.df.agg((F.count(F.lit(1)) * len(rel.attrs)).alias("cells"), F.sum(total).cast("long").alias("annotated")).select(F.lit(t).alias("relation"), "cells", "annotated")
+        out = row if out is None else out.unionByName(row)
+    return out
 
-def _nationkeys(spark: SparkSession, sf_dir: str) -> tuple[AnnotatedRelation, AnnotatedRelation]:
-    c = given_tables(spark, sf_dir, tables=("customer", "supplier"))
-    return base.select(c["customer"], k="c_nationkey"), base.select(c["supplier"], k="s_nationkey")
 
+# measures
+_SIZED = workloads.chain(2, 5)
 
-_LEFT = f"SELECT x.c_nationkey AS k, coalesce(string_agg(DISTINCT {ann_sql('customer', 'c_nationkey', 'x')}, '|' ORDER BY {ann_sql('customer', 'c_nationkey', 'x')}), '') AS k__anns FROM customer x WHERE x.c_nationkey "
 
+def sizes_sql(f: Fragment, pairs: Pairs, density: int) -> str:
+    """Tuples and the total size of each output's sets."""
+    got = everywhere_sql(f, pairs, density, heavy=True)
+    return "SELECT count(*) AS tuples, " + ", ".join(f"CAST(sum({o}__n) AS BIGINT) AS n_{o}" for o in f.outs) + f" FROM ({got}) t"
 
-@register("intersect_left", _LEFT + "IN (SELECT s_nationkey FROM supplier) GROUP BY 1")
-def intersect_left(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sets.intersect(*_nationkeys(spark, sf_dir)).formatted()
 
+@register("density_series", " UNION ALL ".join(f"SELECT {p} AS density, * FROM ({sizes_sql(_SIZED, CHAIN_PAIRS[2], p)}) d{p}" for p in workloads.DENSITIES))
+def density_series(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sizes of an answer's sets as more cells are annotated; the tuples stay."""
+    out = None
+    for p in workloads.DENSITIES:
+        f = workloads.chain(2, 5, Scheme.DEFAULT_ALL)
+        sizes = measure.set_sizes(chooser.run(f, given_tables(spark, sf_dir, p, tables=tables_of(f))))
+        row = sizes.select(F.lit(p).alias("density"), "tuples", *[F.col(c).cast("long") for c in sizes.columns if c != "tuples"])
+        out = row if out is None else out.unionByName(row)
+    return out
 
-@register("except_left", _LEFT + "NOT IN (SELECT s_nationkey FROM supplier WHERE s_suppkey < 20) GROUP BY 1")
-def except_left(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = given_tables(spark, sf_dir, tables=("customer", "supplier"))
-    few = base.where(c["supplier"], "s_suppkey < 20")
-    return sets.minus(base.select(c["customer"], k="c_nationkey"), base.select(few, k="s_nationkey")).formatted()
 
+_MERGED = workloads.chain(3, 3)
 
-@register("except_left_whole", f"SELECT x.o_orderkey AS k, coalesce(string_agg(DISTINCT {ann_sql('orders', 'o_orderkey', 'x')}, '|' ORDER BY {ann_sql('orders', 'o_orderkey', 'x')}), '') AS k__anns FROM orders x WHERE x.o_orderkey NOT IN (SELECT l_orderkey FROM lineitem) GROUP BY 1")
-def except_left_whole(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = given_tables(spark, sf_dir, tables=("orders", "lineitem"))
-    return sets.minus(base.select(c["orders"], k="o_orderkey"), base.select(c["lineitem"], k="l_orderkey")).formatted()
 
+@register(
+    "rows_before_merge",
+    f"SELECT (SELECT count(*){body_sql(_MERGED)}) AS bindings, (SELECT count(*) FROM ({carried_sql(_MERGED)}) t) AS tuples, "
+    f"(SELECT count(*) FROM (SELECT DISTINCT s.s_name, {ann_sql('supplier', 's_name', 's')} AS a, n.n_name, {ann_sql('nation', 'n_name', 'n')} AS b, r.r_name, {ann_sql('region', 'r_name', 'r')} AS c{body_sql(_MERGED)}) t) AS emitted",
+)
+def rows_before_merge(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bindings of a query, the plain rows that its published plan emits, and its tuples."""
+    catalog = given_tables(spark, sf_dir, tables=tables_of(_MERGED))
+    emitted = measure.emitted(faithful.wrapped((_MERGED,), catalog, ordered=False)).first()["rows"]
+    return spark.createDataFrame([(measure.bindings(_MERGED, catalog), chooser.run(_MERGED, catalog).df.count(), emitted)], "bindings bigint, tuples bigint, emitted bigint")
 
-@register("topk", f"SELECT x.o_orderkey, coalesce({ann_sql('orders', 'o_orderkey', 'x')}, '') AS o_orderkey__anns, x.o_totalprice, coalesce({ann_sql('orders', 'o_totalprice', 'x')}, '') AS o_totalprice__anns FROM orders x ORDER BY x.o_totalprice DESC, x.o_orderkey LIMIT 10")
-def topk(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return base.top_k(base.keep(given_tables(spark, sf_dir, tables=("orders",))["orders"], "o_orderkey", "o_totalprice"), 10, F.desc("o_totalprice"), F.asc("o_orderkey")).formatted()
 
+def packed_sql(t: str, m: int, packing: str) -> str:
+    cells = [f"(CASE WHEN {ann_sql(t, a, 'x')} IS NULL THEN 0 ELSE {m} END)" for a in ATTRS[t]]
+    need = {"zip": f"greatest(1, {', '.join(cells)})", "sparse": f"greatest(1, {' + '.join(cells)})", "cross": " * ".join(f"greatest(1, {c})" for c in cells)}[packing]
+    return f"SELECT '{packing}' AS packing, {m} AS per_cell, count(*) AS tuples, CAST(sum({need}) AS BIGINT) AS rows FROM {t} x"
 
-@register("topk_per_group", f"SELECT o_orderpriority, o_orderkey, a AS o_orderkey__anns FROM (SELECT x.o_orderpriority, x.o_orderkey, coalesce({ann_sql('orders', 'o_orderkey', 'x')}, '') AS a, row_number() OVER (PARTITION BY x.o_orderpriority ORDER BY x.o_totalprice DESC, x.o_orderkey) AS r FROM orders x) WHERE r <= 3")
-def topk_per_group(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rel = given_tables(spark, sf_dir, tables=("orders",))["orders"]
-    got = windows.top_k_per(rel, 3, Window.partitionBy("o_orderpriority").orderBy(F.desc("o_totalprice"), "o_orderkey"))
-    return base.keep(got, "o_orderpriority", "o_orderkey").formatted().drop("o_orderpriority__anns")
 
+@register("rows_per_tuple", " UNION ALL ".join(packed_sql("orders", m, p) for p in ("zip", "sparse", "cross") for m in (1, 2, 4)))
+def rows_per_tuple(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of naive storage for 1, 2 and 4 annotations a cell."""
+    out = None
+    for packing in ("zip", "sparse", "cross"):
+        for m in (1, 2, 4):
+            row = measure.rows_per_tuple(given(spark, sf_dir, "orders", per_cell=m), packing).select(F.lit(packing).alias("packing"), F.lit(m).alias("per_cell"), "tuples", "rows")
+            out = row if out is None else out.unionByName(row)
+    return out
 
-@register(
-    "asof_events",
-    f"SELECT e.event_id, p.event_id AS p_event_id, coalesce({ann_sql('events', 'event_id', 'p')}, '') AS p_event_id__anns FROM events e ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') p ON e.user_id = p.user_id AND e.ts >= p.ts",
-)
-def asof_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rel = given_tables(spark, sf_dir, tables=("events",))["events"]
-    bought = joins.prefixed(base.where(rel, "event_type = 'purchase'"), "p_")
-    got = joins.asof(rel, bought, ("user_id", "p_user_id"), ("ts", "p_ts"))
-    return base.keep(got, "event_id", "p_event_id").formatted().drop("event_id__anns")
 
+@register("largest_sets", f"SELECT max(v__n) AS most_v, count(*) AS tuples FROM (SELECT l_returnflag, count({ann_sql('lineitem', 'l_returnflag', 'x')}) AS v__n FROM lineitem x GROUP BY 1) t")
+def largest_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The largest set of an answer whose index is counted, never gathered."""
+    f = workloads.fan_outs()["most"]
+    got = factored.run(f, given_tables(spark, sf_dir, tables=("lineitem",))).counted()
+    return got.agg(F.max("n_v").alias("most_v"), F.count(F.lit(1)).alias("tuples"))
 
-@register("range_join", "SELECT l.l_orderkey, l.l_linenumber, l.l_partkey, l.l_suppkey, r.r_regionkey FROM lineitem l JOIN region r ON l.l_quantity >= r.r_regionkey * 10 AND l.l_quantity < r.r_regionkey * 10 + 10")
-def range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = given_tables(spark, sf_dir, tables=("lineitem", "region"))
-    bands = base.with_column(base.with_column(c["region"], "lo", F.col("r_regionkey") * 10), "hi", F.col("r_regionkey") * 10 + 10)
-    return joins.range_join(c["lineitem"], bands, "l_quantity", "lo", "hi", 10).df.select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "r_regionkey")
 
+# sets too large for arrays
+@register("large_sets_long", f"SELECT DISTINCT x.l_returnflag AS v, 'v' AS attr, {ann_sql('lineitem', 'l_returnflag', 'x')} AS ann FROM lineitem x WHERE {ann_sql('lineitem', 'l_returnflag', 'x')} IS NOT NULL")
+def large_sets_long(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three values on all rows of a table: the chooser leaves their sets as rows."""
+    f = workloads.fan_outs()["most"].with_(scheme=Scheme.DEFAULT)
+    return chooser.answer(f, given_tables(spark, sf_dir, tables=("lineitem",)), max_set_size=100).long[1]
 
-@register("density_count", " UNION ALL ".join(f"SELECT '{t}' AS relation, CAST(count(*) * {len(a)} AS BIGINT) AS cells, CAST(sum(" + " + ".join(f"CASE WHEN {ann_sql(t, x, 'x')} IS NULL THEN 0 ELSE 1 END" for x in a) + f") AS BIGINT) AS annotated FROM {t} x" for t, a in ATTRS.items()))
-def density_count(spark: SparkSession, sf_dir: str) -> DataFrame:
-    catalog = given_tables(spark, sf_dir)
-    out = None
-    for t, rel in catalog.relations.items():
-        total = sum((F.size(ann(a)) for a in rel.attrs), F.lit(0))
-        row = rel.df.agg((F.count(F.lit(1)) * len(rel.attrs)).alias("cells"), F.sum(total).cast("long").alias("annotated")).select(F.lit(t).alias("relation"), "cells", "annotated")
-        out = row if out is None else out.unionByName(row)
-    return out
 
+@register("large_sets_factored", f"SELECT x.l_returnflag AS v, count({ann_sql('lineitem', 'l_returnflag', 'x')}) AS n_v FROM lineitem x GROUP BY 1")
+def large_sets_factored(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same, carried from everywhere: the chooser keeps an index, whose sets are counted."""
+    return chooser.answer(workloads.fan_outs()["most"], given_tables(spark, sf_dir, tables=("lineitem",)), max_set_size=100).factored.counted()
 
-@register("annotations_long", f"SELECT s_suppkey, 's_name' AS attr, a AS ann FROM (SELECT x.s_suppkey, {ann_sql('supplier', 's_name', 'x')} AS a FROM supplier x) WHERE a IS NOT NULL UNION ALL SELECT s_suppkey, 's_suppkey', a FROM (SELECT x.s_suppkey, {ann_sql('supplier', 's_suppkey', 'x')} AS a FROM supplier x) WHERE a IS NOT NULL")
-def annotations_long(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rel = base.keep(given_tables(spark, sf_dir, tables=("supplier",))["supplier"], "s_suppkey", "s_name")
-    return base.explode_annotations(rel).select("s_suppkey", "attr", "ann")
 
+for _name, _f in workloads.fan_outs().items():
+    _rel, _attr = _f.from_[0][1], _f.select[0][0].attr
 
-@register("stream_distinct")
-def stream_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Event types per window of a stream of all events, with their sets' sizes."""
-    return demo.event_types(spark, sf_dir)
+    @register(f"fan_out_{_name}", f"SELECT x.{_attr} AS v, count({ann_sql(_rel, _attr, 'x')}) AS n_v FROM {_rel} x GROUP BY 1")
+    def _fan_out(spark: SparkSession, sf_dir: str, f: Fragment = _f) -> DataFrame:
+        return factored.run(f, given_tables(spark, sf_dir, tables=tables_of(f))).counted()

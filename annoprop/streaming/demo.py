@@ -1,25 +1,43 @@
-"""The events table as a stream."""
+"""The events table as a stream: what leaves goes to files in the shared folder."""
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from annoprop.model import ann
+from annoprop import shared
+from annoprop.model import AnnotatedRelation, ann
 from annoprop.streaming import stream
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def event_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Per day and event type, the size of the united sets, after the stream's end."""
+def events(spark: SparkSession, sf_dir: str, watermark: str = "1 day") -> AnnotatedRelation:
     # a table may be one file or a folder of files; a file stream reads a folder
-    rel = stream.source(spark, sf_dir, SCHEMA, "events", ("event_id",), event_time="ts", watermark="40 days", pathGlobFilter="events.parquet")
-    days = stream.distinct(rel, ("event_type",), "ts", size="1 day")
-    flat = days.select(F.col("window.start").alias("day"), "event_type", F.size(ann("event_type")).alias("n"))
-    root = (spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints/annoprop").rstrip("/")
-    name = f"events_{uuid.uuid4().hex}"
-    stream.sink(flat, "complete", f"{root}/{name}", name=name).awaitTermination()
-    return spark.table(name)
+    return stream.source(spark, sf_dir, SCHEMA, "events", ("event_id",), event_time="ts", watermark=watermark, pathGlobFilter="events.parquet")
+
+
+def ended(df: DataFrame, label: str) -> DataFrame:
+    """What a stream has appended by its end."""
+    path = shared.fresh(df.sparkSession, label)
+    stream.sink(df, "append", f"{path}/checkpoint", path=f"{path}/rows").awaitTermination()
+    return df.sparkSession.read.schema(df.schema).parquet(f"{path}/rows")
+
+
+def windows(spark: SparkSession, sf_dir: str, kind: str = "tumbling", size: str = "1 day", slide: str | None = None, gap: str = "1 hour", by: str = "event_type") -> DataFrame:
+    """Per closed window and event type (or another attribute), the united set's size.
+
+    A window is closed, and leaves, once the watermark has passed its end.
+    """
+    found = stream.distinct(events(spark, sf_dir), (by,), "ts", kind, size, slide, gap)
+    flat = found.select(F.col("window.start").alias("begins"), F.col("window.end").alias("ends"), by, F.size(ann(by)).cast("long").alias("n"))
+    return ended(flat, f"windows-{kind}")
+
+
+def event_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Per day and event type, how many annotations reached the type's cells; days of which nothing is annotated are left out.
+
+    The stream appends each annotation once; counting them later needs no state.
+    """
+    new = stream.new_annotations(events(spark, sf_dir), ("event_type",), "ts")
+    return ended(new, "marks").groupBy(F.date_trunc("day", "ts").alias("day"), "event_type").agg(F.count_distinct("ann").alias("n"))

@@ -5,7 +5,7 @@ import duckdb
 import pytest
 from annoprop import queries
 
-NAMES = ["default_j4_k5", "defaultall_j1_k5", "custom_empty_output", "union_mixed_schemes", "basis_three_way", "basis_counts", "containment_matrix", "agg_max_ties", "asof_events", "density_count", "provenance_two_steps"]
+NAMES = ["default_j4_k5", "defaultall_j1_k5", "custom_empty_output", "union_mixed_schemes", "basis_three_way", "basis_counts", "containment_matrix", "agg_max_ties", "asof_events", "density_count", "provenance_two_steps", "published_unoptimized_j1_k3", "everywhere_union_mixed", "sql_text_translation", "chosen_cells", "running_maximum", "window_ranks", "files_and_views", "sinks_read_back", "factored_read_back", "large_sets_long", "annotated_by_hand", "levels_summarized", "stream_tumbling", "stream_session"]
 
 
 def test_entry(spark):
@@ -16,7 +16,7 @@ def test_entry(spark):
 def test_registry():
     found, sql = __spark_entry__.queries(), __spark_entry__.oracle_sql()
     assert set(sql) <= set(found) and set(queries.QUERIES) <= set(found)
-    assert len(set(queries.QUERIES) - set(sql)) == 1  # the stream
+    assert set(queries.QUERIES) <= set(sql)
 
 
 @pytest.mark.parametrize("name", NAMES)
@@ -33,8 +33,8 @@ def test_against_sql(spark, sf, name):
 
 
 def test_except_meets_whole_tables(spark, sf):
-    test_against_sql(spark, sf, "except_left_whole")
-    got = {r["k"] for r in queries.QUERIES["except_left_whole"](spark, sf).collect()}
+    test_against_sql(spark, sf, "except_left")
+    got = {r["k"] for r in queries.QUERIES["except_left"](spark, sf).collect()}
     filled = {r["l_orderkey"] for r in spark.read.parquet(f"{sf}/lineitem.parquet").collect()}
     assert got and got == {r["o_orderkey"] for r in spark.read.parquet(f"{sf}/orders.parquet").collect()} - filled
 

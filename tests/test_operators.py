@@ -180,3 +180,20 @@ def test_catalog(spark, r):
     c = Catalog(spark)
     c.register("r", r)
     assert "r" in c and c.attrs("r") == ("g", "a") and c.key("r") == ()
+
+
+def test_group_keys_on_demand(r):
+    got = aggregates.group(r, ["g"], carried=[], n=aggregates.count())
+    assert answer(got) == {(1, 3): (set(), set()), (2, 1): (set(), set())}
+    assert answer(aggregates.group(r, ["g"], carried=[])) == {(1,): (set(),), (2,): (set(),)}
+    assert {tuple(x) for x in aggregates.key_sets(r, ["g"]).collect()} == {(1, "g", "k"), (2, "g", "m")}
+
+
+def test_sample_by_key(spark, sf, r):
+    rel = files.given_tables(spark, sf, tables=("orders",))["orders"]
+    n = rel.df.count()
+    a = {x["o_orderkey"] for x in base.sample_by_key(rel, 0.5, 1).df.collect()}
+    assert a == {x["o_orderkey"] for x in base.sample_by_key(rel, 0.5, 1).df.collect()} != {x["o_orderkey"] for x in base.sample_by_key(rel, 0.5, 2).df.collect()}
+    assert 0.4 * n < len(a) < 0.6 * n and base.sample_by_key(rel, 1.0, 1).df.count() == n and base.sample_by_key(rel, 0.0, 1).df.count() == 0
+    with pytest.raises(ValueError):
+        base.sample_by_key(r, 0.5, 1)

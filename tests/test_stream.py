@@ -13,10 +13,15 @@ def events(spark, sf, **options):
 
 
 def test_windowed_distinct_equals_batch(spark, sf):
-    got = {(x["day"], x["event_type"]): x["n"] for x in demo.event_types(spark, sf).collect()}
     batch = files.given_tables(spark, sf, tables=("events",))["events"].df.withColumn("day", F.date_trunc("day", F.col("ts").cast("timestamp")))
-    want = {(x["day"], x["event_type"]): x["n"] for x in batch.groupBy("day", "event_type").agg(F.sum(F.size(ann("event_type"))).cast("int").alias("n")).collect()}
-    assert got == want
+    sizes = batch.groupBy("day", "event_type").agg(F.sum(F.size(ann("event_type"))).alias("n")).collect()
+    want = {(x["day"], x["event_type"]): x["n"] for x in sizes}
+    got = {(x["day"], x["event_type"]): x["n"] for x in demo.event_types(spark, sf).collect()}
+    assert got == {k: n for k, n in want.items() if n}
+    # windows leave once the watermark, a day before the last event, has passed them
+    closed = {(x["begins"], x["event_type"]): x["n"] for x in demo.windows(spark, sf).collect()}
+    days = sorted({d for d, _ in want})
+    assert closed == {k: n for k, n in want.items() if k[0] in days[:-2]}
 
 
 def test_stateless_fragment_and_index(spark, sf, tmp_path):
