@@ -18,8 +18,11 @@ def _sum(edges: DataFrame) -> tuple:
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(node, root) for each node of ``edges`` (u, v); roots are their components' least nodes."""
-    now = scratch.cut(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).filter("u > v").distinct(), "stars", narrow=True)
+    """(node, root) for each node of ``edges`` (u, v); roots are their components' least nodes.
+
+    Null ends, loops and repeated edges are left out; no edges give no rows.
+    """
+    now = scratch.cut(edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).filter("u > v").distinct(), "stars", edges.count())
     before = _sum(now)
     while before[0]:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -28,7 +31,7 @@ def components(edges: DataFrame) -> DataFrame:
         under = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(under, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
         # the node itself keeps its edge to the minimum through the row whose neighbour is the minimum
-        now = scratch.cut(small.distinct(), "stars", narrow=True)
+        now = scratch.cut(small.distinct(), "stars", 2 * before[0])
         after = _sum(now)
         if after == before:
             break

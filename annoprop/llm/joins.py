@@ -1,4 +1,9 @@
-"""Joins on columns of the same name in which null equals null, and names for columns beside a table's own."""
+"""Joins on columns of the same name in which null equals null, and names for columns beside a table's own.
+
+Edge cases: null keys meet null keys; a key that stands several times on the
+right repeats the left row; an empty side gives no rows, or the left side's
+rows with nulls in a left join.
+"""
 
 from __future__ import annotations
 

@@ -1,49 +1,118 @@
-"""Written tables in the folder all executors share.
+"""Written tables in the folder all executors share, and their removal.
 
-The folder is the session's ``spark.checkpoint.dir``; a local one is used only
-where that setting is absent (single-machine tests).
+Tables cut lineage without tying rows to one executor: a lost executor only
+means rereading files. The folder is the session's ``spark.checkpoint.dir``.
+
+An operator under :func:`tidied` removes, when it returns, what it wrote and
+its result doesn't read. What a result does read stays until
+:func:`release` is called with it, or until the process ends.
 """
 
 from __future__ import annotations
 
+import atexit
 import gc
-import uuid
+from collections.abc import Callable
+from contextvars import ContextVar
+from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession
 
-LOCAL_FALLBACK = "file:///tmp/checkpoints/annoprop"
-#: Files per core slot of a table of ids or counts.
-FILES_PER_SLOT = 2
-
-
-def root(spark: SparkSession) -> str:
-    return (spark.conf.get("spark.checkpoint.dir", None) or LOCAL_FALLBACK).rstrip("/")
+from annoprop import shared
 
+#: Rows of ids or counts that a task of the last stage reads and writes.
+ROWS_PER_FILE = 500_000
+#: Files per core slot of a table of ids or counts, whatever its size.
+FILES_PER_SLOT = 2
 
-def fresh(spark: SparkSession, label: str) -> str:
-    return f"{root(spark)}/annoprop-{label}-{uuid.uuid4().hex}"
+fresh, drop = shared.fresh, shared.drop
+#: Folders written by the operators that are running, innermost last.
+_MADE: ContextVar[tuple[list[str], ...]] = ContextVar("made", default=())
+#: Folders that results still read.
+_LEFT: dict[str, SparkSession] = {}
 
 
-def cut(df: DataFrame, label: str, narrow: bool = False) -> DataFrame:
+def cut(df: DataFrame, label: str, rows: int | None = None) -> DataFrame:
     """Write ``df`` to the shared folder and return the written table.
 
-    Cuts the lineage without tying rows to one executor, so a lost executor
-    only means rereading files. ``narrow``: the rows are ids or counts without
-    texts; they go to a few files for each core slot of the cluster.
+    ``rows``: the rows are ids or counts without texts, and the last stage
+    reads about so many at most. They go to one file for each ROWS_PER_FILE, or
+    to a few for each core slot; without it files are as many as tasks.
     """
     path = fresh(df.sparkSession, label)
-    if narrow:
-        df = df.coalesce(FILES_PER_SLOT * df.sparkSession.sparkContext.defaultParallelism)
+    if rows is not None:
+        df = df.coalesce(max(rows // ROWS_PER_FILE + 1, FILES_PER_SLOT * df.sparkSession.sparkContext.defaultParallelism))
     df.write.parquet(path)
-    if not narrow:
+    note(df.sparkSession, path)
+    if rows is None:
         # shuffle files of the steps before go once the driver has collected what refers to them
         gc.collect()
         df.sparkSession.sparkContext._jvm.System.gc()
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def drop(spark: SparkSession, path: str) -> None:
-    """Remove a folder made by :func:`fresh`."""
-    jvm = spark.sparkContext._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+def note(spark: SparkSession, path: str) -> None:
+    """A folder that the running operator wrote."""
+    _LEFT[path] = spark
+    if made := _MADE.get():
+        made[-1].append(path)
+
+
+def hold(spark: SparkSession, path: str) -> None:
+    """A folder that a result reads outside its plan: it stays until the process ends."""
+    _LEFT[path] = spark
+
+
+def read_by(df: DataFrame) -> set[str]:
+    """The folders of this module that ``df`` reads."""
+    names, found = {p.rsplit("/", 1)[-1]: p for p in _LEFT}, set()
+    leaves = df._jdf.queryExecution().analyzed().collectLeaves()
+    for leaf in map(leaves.apply, range(leaves.size())):
+        if leaf.getClass().getSimpleName() == "LogicalRelation" and leaf.relation().getClass().getSimpleName() == "HadoopFsRelation":
+            roots = leaf.relation().location().rootPaths()
+            found |= {names[n] for n in (roots.apply(i).getName() for i in range(roots.size())) if n in names}
+    return found
+
+
+def _forget(path: str) -> None:
+    spark = _LEFT.pop(path, None)
+    if spark is not None:
+        drop(spark, path)
+
+
+def tidied(operator: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+    """Of what the operator writes, only what its result reads is left."""
+
+    @wraps(operator)
+    def run(*args: object, **options: object) -> DataFrame:
+        mine: list[str] = []
+        token = _MADE.set((*_MADE.get(), mine))
+        kept: set[str] = set()
+        try:
+            result = operator(*args, **options)
+            kept = read_by(result)
+            return result
+        finally:
+            _MADE.reset(token)
+            for path in mine:
+                if path not in kept:
+                    _forget(path)
+                elif outer := _MADE.get():
+                    outer[-1].append(path)
+
+    return run
+
+
+def release(df: DataFrame) -> None:
+    """Remove the written tables that ``df`` reads; nothing that reads them can run afterwards."""
+    for path in read_by(df):
+        _forget(path)
+
+
+@atexit.register
+def _end() -> None:
+    for path in list(_LEFT):
+        try:
+            _forget(path)
+        except Exception:  # noqa: BLE001, the session has ended before
+            _LEFT.clear()
