@@ -1,16 +1,23 @@
 """Documents whose sets of word n-grams have a Jaccard similarity above a threshold.
 
-Grams are ordered rarest first by a counting sketch of fixed width over all
-documents. Two sets that are similar share a gram in their prefixes, so only
-prefixes are joined. Pairs pass a length filter, a positional filter on the
-shared gram, and a suffix filter: parity bits of both sets differ in no more
-places than the sets may differ. What passes is verified once, on the sets.
+Grams are ordered rarest first by a counting sketch over all documents, as
+wide as the input asks for up to a bound; any order is right, a truer one makes
+shorter lists. Two sets that are similar share a gram in their prefixes, so
+only prefixes are joined. Pairs pass a length filter and a positional filter on
+the shared gram; then a bitmap filter, as parity bits of both sets differ in no
+more places than the sets may differ. What passes meets a suffix filter on the
+sets themselves, which probes pivots for what must differ between them, and is
+verified once.
+
+Lists that the sketch takes for long are dealt out; how long they are is
+counted afterwards, so a full sketch costs a second pass over them, no more.
 
 Documents with one set are one class from the start. Classes that share grams
 are first compared along chains in each gram's list, then with the list's
 best-linked members; at last every pair of classes still in different
-components is compared. Copies by the thousand so cost a multiple of their
-number, not its square, and no link between components is left out.
+components is compared, in lists cut by the sets' sizes. Copies by the thousand
+so cost a multiple of their number, not its square, and no link between
+components is left out.
 
 Hashes have 64 bits: grams, and classes by the sum of their grams' mixed
 hashes.
@@ -39,9 +46,11 @@ from annoprop.llm.components import components
 
 WIDTH = 5
 PERCENT = 80
-#: log2 of the sketch's counters, and of the counters in one of its rows.
-SKETCH_BITS = 22
+#: log2 of the sketch's counters, at least and at most (16 MB), and of the counters in one of its rows.
+LEAST_BITS, MOST_BITS = 16, 22
 ROW_BITS = 16
+#: Bytes of stored documents for each counter of the sketch.
+COUNTER_BYTES = 16
 #: Members of a gram's list that are windowed together.
 LIST_ROWS = 2_000
 PARITY_WORDS = 8
@@ -49,10 +58,14 @@ PARITY_WORDS = 8
 CHAIN = 3
 #: Up to so many pairs, the classes in them are broadcast (8 bytes each); beyond, texts are shuffled.
 BROADCAST_PAIRS = 500_000
+#: Bytes of ids that may be broadcast with them.
+BROADCAST_BYTES = 32 << 20
 #: Bytes hashed at once.
 SLICE = 1 << 20
 #: Sets remembered by a task, so that copies in it are told once.
-SEEN = 1_000_000
+SEEN = 200_000
+#: Halvings of the suffix filter.
+PROBES = 3
 
 _U = np.uint64
 _SPACE = np.zeros(256, bool)
@@ -165,18 +178,52 @@ def source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(text).alias("mark"), text.alias("text"))
 
 
-def profile(rows: DataFrame, width: int) -> DataFrame:
+def suffix_difference(a: np.ndarray, b: np.ndarray, most: int, depth: int = PROBES) -> int:
+    """A bound from below on the number of elements in only one of two sorted sets.
+
+    A pivot of ``b`` parts both sets; elements of different parts can't be
+    equal, so the parts' differences add up. Stops beyond ``most``.
+    """
+    bound = abs(len(a) - len(b))
+    if depth == 0 or bound > most or not len(a) or not len(b):
+        return bound
+    mid = len(b) // 2
+    at = int(np.searchsorted(a, b[mid]))
+    met = at < len(a) and a[at] == b[mid]
+    left, right = (a[:at], b[:mid]), (a[at + met:], b[mid + 1:])
+    bound = abs(len(left[0]) - len(left[1])) + abs(len(right[0]) - len(right[1])) + (not met)
+    if bound > most:
+        return bound
+    low = suffix_difference(*left, most - abs(len(right[0]) - len(right[1])) - (not met), depth - 1)
+    return low + (not met) + suffix_difference(*right, most - low - (not met), depth - 1)
+
+
+def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets have that Jaccard similarity."""
+    overlap = -(-percent * (len(a) + len(b)) // (100 + percent))
+    if suffix_difference(a, b, len(a) + len(b) - 2 * overlap) > len(a) + len(b) - 2 * overlap:
+        return False
+    return len(np.intersect1d(a, b, assume_unique=True)) >= overlap
+
+
+def sketch_bits(rows: DataFrame) -> int:
+    """log2 of the counters for an input, by its stored size."""
+    size = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return min(max((size // COUNTER_BYTES).bit_length(), LEAST_BITS), MOST_BITS)
+
+
+def profile(rows: DataFrame, width: int, bits: int) -> DataFrame:
     """Written table of document rows, and of sketch rows (``row`` not null)."""
     kind = rows.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(1 << SKETCH_BITS, np.uint32)
+        counts = np.zeros(1 << bits, np.uint32)
         id_type = None
         for batch in batches:
             id_type = batch.schema.field("doc_id").type
             for part in arrow.slices(batch, "text", SLICE):
                 grams, bounds = sets(arrow.utf8(part, "text"), width)
-                np.add.at(counts, grams >> _U(64 - SKETCH_BITS), np.uint32(1))
+                np.add.at(counts, grams >> _U(64 - bits), np.uint32(1))
                 m = part.num_rows
                 yield pa.RecordBatch.from_arrays(
                     [part.column("doc_id"), part.column("mark"), pa.array(class_ids(grams, bounds)), pa.array(np.diff(bounds).astype(np.int64)), *map(pa.array, parities(grams, bounds)), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())],
@@ -196,9 +243,9 @@ def profile(rows: DataFrame, width: int) -> DataFrame:
     return scratch.cut(rows.mapInArrow(run, ", ".join(f"{a} {b}" for a, b in zip(PROFILE, kinds))), "profile")
 
 
-def sketch(profiled: DataFrame) -> np.ndarray:
-    """The sum of all tasks' counters; its size is fixed."""
-    rows = 1 << (SKETCH_BITS - ROW_BITS)
+def sketch(profiled: DataFrame, bits: int) -> np.ndarray:
+    """The sum of all tasks' counters, at most 1 << MOST_BITS."""
+    rows = 1 << (bits - ROW_BITS)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
@@ -212,7 +259,7 @@ def sketch(profiled: DataFrame) -> np.ndarray:
 
     summed = profiled.filter("row is not null").select("row", "packed").repartition(rows, "row").mapInArrow(run, "row int, packed binary")
     counts = np.zeros((rows, 1 << ROW_BITS), np.uint32)
-    for r in summed.collect():  # 64 rows
+    for r in summed.collect():  # at most 64 rows
         counts[r["row"]] = np.frombuffer(zlib.decompress(r["packed"]), np.uint32)
     return counts.reshape(-1)
 
@@ -221,9 +268,10 @@ def postings(rows: DataFrame, counts: np.ndarray, width: int, percent: int) -> D
     """Prefix grams: gram, salt, sid, n, pos.
 
     ``salt`` is over 0 for a gram that the sketch has more than LIST_ROWS
-    times; it deals the gram's list out.
+    times; it deals the gram's list out. The sketch never counts too few.
     """
     table = rows.sparkSession.sparkContext.broadcast(counts)
+    shift, list_rows = 64 - (len(counts).bit_length() - 1), LIST_ROWS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
@@ -242,7 +290,7 @@ def postings(rows: DataFrame, counts: np.ndarray, width: int, percent: int) -> D
                 owner = np.repeat(np.arange(len(sids)), sizes)
                 keep = new[owner]
                 grams, owner = grams[keep], owner[keep]
-                count = freq[grams >> _U(64 - SKETCH_BITS)]
+                count = freq[grams >> _U(shift)]
                 order = np.lexsort((grams, count, owner))
                 grams, owner, count = grams[order], owner[order], count[order]
                 first = np.searchsorted(owner, owner)
@@ -251,7 +299,7 @@ def postings(rows: DataFrame, counts: np.ndarray, width: int, percent: int) -> D
                 taken = pos < n - (percent * n + 99) // 100 + 1
                 grams, owner, count, pos, n = grams[taken], owner[taken], count[taken].astype(np.int64), pos[taken], n[taken]
                 sid = sids[owner]
-                lists = count // LIST_ROWS
+                lists = count // list_rows
                 salt = np.where(lists > 0, 1 + (mixed(sid.view(_U)) % np.maximum(lists, 1).astype(_U)).astype(np.int64), 0)
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(grams.view(np.int64)), pa.array(salt.astype(np.int32)), pa.array(sid), pa.array(n.astype(np.int32)), pa.array(pos.astype(np.int32))],
@@ -273,6 +321,21 @@ def shared(posted: DataFrame) -> DataFrame:
     return posted.withColumns({"several": several, "long": long}).filter("several").drop("several").dropDuplicates(["gram", "salt", "sid"])
 
 
+def recounted(lists: DataFrame, rows: int) -> DataFrame:
+    """Lists that the sketch took for long, by their true lengths; ``rows`` is the number of all.
+
+    Lists of one class go; those of up to LIST_ROWS are whole again.
+    """
+    taken = lists.filter("salt > 0")
+    sizes = taken.groupBy("gram").agg(F.count(F.lit(1)).alias("k"), F.min("sid").alias("lo"), F.max("sid").alias("hi")).filter("lo < hi").select("gram", "k")
+    # written first: a join of two plain shuffles can deal a very long list out
+    sizes = scratch.cut(sizes, "lengths", rows)
+    parts = F.floor(F.col("k") / LIST_ROWS)
+    salt = F.when(F.col("k") > LIST_ROWS, 1 + F.pmod(F.xxhash64("sid"), parts + 1)).otherwise(0).cast("int")
+    again = taken.drop("salt", "long").join(sizes, "gram").withColumn("salt", salt).withColumn("long", F.col("k") > CHAIN + 1)
+    return lists.filter("salt = 0").unionByName(again.select(*lists.columns))
+
+
 @dataclass(frozen=True)
 class Bounds:
     """The filters, as conditions on two rows' columns."""
@@ -289,7 +352,12 @@ class Bounds:
         """Holds for the first gram that two similar sets share."""
         return F.least(na - pa_, nb - pb) >= self.least_overlap(na, nb)
 
-    def suffixes(self, a: str, b: str, na: Column, nb: Column) -> Column:
+    def size_class(self, n: Column) -> Column:
+        """Similar sets are in one class or in classes that follow each other."""
+        step = max(float(np.log(100 / self.percent)), 1e-6)
+        return F.floor(F.log(n.cast("double")) / step * (1 - 1e-9)).cast("long")
+
+    def bitmaps(self, a: str, b: str, na: Column, nb: Column) -> Column:
         differ = sum((F.bit_count(F.col(f"{a}.{p}").bitwiseXOR(F.col(f"{b}.{p}"))) for p in PARITY), F.lit(0))
         return differ <= na + nb - 2 * self.least_overlap(na, nb)
 
@@ -302,6 +370,8 @@ class Join:
     classes: DataFrame  # sid, n, p0..
     width: int
     percent: int
+    rows: int  # of lists
+    n_classes: int
     texts: DataFrame | None = None  # sid, text
     tried: DataFrame | None = None
     links: DataFrame | None = None
@@ -318,26 +388,26 @@ class Join:
         return rows.join(self.roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
 
     def passed(self, pairs: DataFrame) -> DataFrame:
-        """Pairs (a, b) not tried before that the length and suffix filters let pass."""
+        """Pairs (a, b) not tried before that the length and bitmap filters let pass."""
         new = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
         if self.tried is not None:
             new = new.join(self.tried, ["a", "b"], "left_anti")
-        new = scratch.cut(new, "pairs", narrow=True)
+        new = scratch.cut(new, "pairs", CHAIN * self.rows)
         self.tried = new if self.tried is None else self.tried.unionByName(new)
         p = new.join(self.classes.select(F.col("sid").alias("a"), F.struct("n", *PARITY).alias("x")), "a").join(self.classes.select(F.col("sid").alias("b"), F.struct("n", *PARITY).alias("y")), "b")
         na, nb = F.col("x.n"), F.col("y.n")
-        return scratch.cut(p.filter(self.bounds.lengths(na, nb) & self.bounds.suffixes("x", "y", na, nb)).select("a", "b"), "passed", narrow=True)
+        return scratch.cut(p.filter(self.bounds.lengths(na, nb) & self.bounds.bitmaps("x", "y", na, nb)).select("a", "b"), "passed", new.count())
 
     def verify(self, passed: DataFrame) -> None:
         """Join the components of the pairs that link."""
         if passed.isEmpty() and self.links is not None:
             return
-        links = scratch.cut(self.verified(passed), "links", narrow=True).filter("linked")
+        links = scratch.cut(self.verified(passed), "links").filter("linked")
         edges = links.select(F.col("a").alias("u"), F.col("b").alias("v"))
         self.links = edges if self.links is None else self.links.unionByName(edges)
         if self.roots is not None:
             edges = edges.unionByName(self.roots.select(F.col("node").alias("u"), F.col("root").alias("v")))
-        self.roots = scratch.cut(components(edges), "roots", narrow=True)
+        self.roots = scratch.cut(components(edges), "roots", self.n_classes)
 
     def wanted(self, passed: DataFrame) -> DataFrame:
         """Classes whose texts may be needed: those of the pairs, and members of long lists."""
@@ -363,8 +433,7 @@ class Join:
                     of = {s: grams[bounds[i] : bounds[i + 1]] for i, s in enumerate(texts)}
                     linked = []
                     for x, y in zip(a, b):
-                        common = len(np.intersect1d(of[x], of[y], assume_unique=True))
-                        linked.append(100 * common >= percent * (len(of[x]) + len(of[y]) - common))
+                        linked.append(similar(of[x], of[y], percent))
                     yield pa.RecordBatch.from_arrays([part.column("a"), part.column("b"), pa.array(linked, pa.bool_())], ["a", "b", "linked"])
 
         return both.select("a", "b", "ta", "tb").mapInArrow(run, "a long, b long, linked boolean")
@@ -372,71 +441,85 @@ class Join:
     def chains(self) -> DataFrame:
         """Each member of a gram's list with the CHAIN before it, by size."""
         line = Window.partitionBy("gram", "salt").orderBy("n", "sid")
-        before = [F.struct(F.lag("sid", k).over(line).alias("b"), F.lag("n", k).over(line).alias("m")).alias(f"o{k}") for k in range(1, CHAIN + 1)]
-        near = self.lists.select(F.col("sid").alias("a"), "n", *before).select("a", "n", F.explode(F.array(*[f"o{k}" for k in range(1, CHAIN + 1)])).alias("o"))
-        return near.filter(F.col("o.b").isNotNull() & (F.col("o.b") != F.col("a")) & self.bounds.lengths(F.col("n"), F.col("o.m"))).select("a", F.col("o.b").alias("b"))
+        before = [F.lag(F.struct(F.col("sid").alias("b"), F.col("n").alias("m"), F.col("pos").alias("at")), k).over(line).alias(f"o{k}") for k in range(1, CHAIN + 1)]
+        near = self.lists.select(F.col("sid").alias("a"), "n", "pos", *before).select("a", "n", "pos", F.explode(F.array(*[f"o{k}" for k in range(1, CHAIN + 1)])).alias("o"))
+        n, m = F.col("n"), F.col("o.m")
+        near = near.filter(F.col("o").isNotNull() & (F.col("o.b") != F.col("a")))
+        return near.filter(self.bounds.lengths(n, m) & self.bounds.places(n, F.col("pos"), m, F.col("o.at"))).select("a", F.col("o.b").alias("b"))
 
     def open_lists(self) -> DataFrame:
         """Long lists whose members are in more than one component."""
         rows = self.rooted(self.lists.filter("long"))
         # what a list is joined with is written first: a join of two plain shuffles can deal a very long list out
-        ends = scratch.cut(rows.groupBy("gram").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("gram"), "ends", narrow=True)
-        return scratch.cut(rows.join(ends, "gram", "left_semi"), "open", narrow=True)
+        ends = scratch.cut(rows.groupBy("gram").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("gram"), "ends", self.rows)
+        return scratch.cut(rows.join(ends, "gram", "left_semi"), "open", self.rows)
 
     def stars(self, lists: DataFrame) -> DataFrame:
         """Each list's members with the member that most links lead to."""
         ends = self.links.select(F.col("u").alias("sid")).unionByName(self.links.select(F.col("v").alias("sid")))
         degree = ends.groupBy("sid").agg(F.count(F.lit(1)).alias("links"))
         rows = lists.join(degree, "sid", "left")
-        hub = scratch.cut(rows.groupBy("gram").agg(F.max(F.struct(F.coalesce("links", F.lit(0)).alias("links"), "sid", "n", "root")).alias("hub")), "hubs", narrow=True)
-        p = lists.join(hub, "gram").filter((F.col("root") != F.col("hub.root")) & self.bounds.lengths(F.col("n"), F.col("hub.n")))
+        hub = scratch.cut(rows.groupBy("gram").agg(F.max(F.struct(F.coalesce("links", F.lit(0)).alias("links"), "sid", "n", "pos", "root")).alias("hub")), "hubs", self.rows)
+        n, m = F.col("n"), F.col("hub.n")
+        p = lists.join(hub, "gram").filter((F.col("root") != F.col("hub.root")) & self.bounds.lengths(n, m) & self.bounds.places(n, F.col("pos"), m, F.col("hub.pos")))
         return p.select(F.col("sid").alias("a"), F.col("hub.sid").alias("b"))
 
     def rest(self, lists: DataFrame) -> DataFrame:
         """Every pair of different components that the filters let pass.
 
-        Members of a list's largest component meet those outside it only.
+        Members of a list's largest component meet those outside it only, and
+        a list's members only those of nearly their size.
         """
         largest = lists.groupBy("gram", "root").agg(F.count(F.lit(1)).alias("k")).groupBy("gram").agg(F.max(F.struct("k", "root")).alias("most")).select("gram", F.col("most.root").alias("major"))
-        largest = scratch.cut(largest, "largest", narrow=True)
+        largest = scratch.cut(largest, "largest", self.rows)
         rows = lists.join(self.classes.select("sid", *PARITY), "sid").select("gram", "sid", "n", "pos", "root", *PARITY)
-        minor = rows.join(largest, "gram").filter("root != major").drop("major").alias("a")
-        every = rows.alias("b")
+        minor = rows.join(largest, "gram").filter("root != major").drop("major")
+        size = self.bounds.size_class(F.col("n"))
+        minor = minor.withColumn("size", F.explode(F.array(size - 1, size, size + 1))).alias("a")
+        every = rows.withColumn("size", size).alias("b")
         na, nb = F.col("a.n"), F.col("b.n")
-        other = (F.col("a.root") != F.col("b.root")) & self.bounds.lengths(na, nb) & self.bounds.places(na, F.col("a.pos"), nb, F.col("b.pos")) & self.bounds.suffixes("a", "b", na, nb)
-        return minor.join(every, (F.col("a.gram") == F.col("b.gram")) & other).select(F.col("a.sid").alias("a"), F.col("b.sid").alias("b"))
+        other = (F.col("a.root") != F.col("b.root")) & self.bounds.lengths(na, nb) & self.bounds.places(na, F.col("a.pos"), nb, F.col("b.pos")) & self.bounds.bitmaps("a", "b", na, nb)
+        return minor.join(every, (F.col("a.gram") == F.col("b.gram")) & (F.col("a.size") == F.col("b.size")) & other).select(F.col("a.sid").alias("a"), F.col("b.sid").alias("b"))
 
 
 def grouped(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
     """Per row of ``docs``: doc_id, mark, n, root (null without grams) and component."""
     rows = source(docs, id_col, text_col)
-    profiled = profile(rows, width)
+    bits = sketch_bits(rows)
+    profiled = profile(rows, width, bits)
     members = profiled.filter("row is null").drop("row", "packed")
-    counts = sketch(profiled)
-    lists = scratch.cut(shared(postings(rows, counts, width, percent)), "lists", narrow=True)
+    counts = sketch(profiled, bits)
+    total, prefixes = members.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.col("n") - F.ceil(F.col("n") * percent / 100) + 1), F.lit(0))).first()
+    lists = scratch.cut(shared(postings(rows, counts, width, percent)), "lists", int(prefixes))
+    listed, taken = lists.agg(F.count(F.lit(1)), F.count_if(F.col("salt") > 0)).first()
+    if taken:
+        lists = scratch.cut(recounted(lists, listed), "recounted", listed)
+        listed = lists.count()
     # rows of a class that are alike in id and text stand for one another
     alike = members.filter("n > 0").groupBy("sid", "doc_id", "mark").agg(F.count(F.lit(1)).alias("rows"), F.first("n").alias("n"), *[F.first(p).alias(p) for p in PARITY])
     classes = alike.groupBy("sid").agg(F.first("n").alias("n"), *[F.first(p).alias(p) for p in PARITY], F.min(F.struct("doc_id", "mark", "rows")).alias("rep"))
-    classes = scratch.cut(classes.join(lists.select("sid").distinct(), "sid", "left_semi"), "classes", narrow=True)
-    j = Join(lists, classes.drop("rep"), width, percent)
+    classes = scratch.cut(classes.join(lists.select("sid").distinct(), "sid", "left_semi"), "classes", total)
+    j = Join(lists, classes.drop("rep"), width, percent, listed, total)
     first = j.passed(j.chains())
     reps = classes.join(j.wanted(first), "sid", "left_semi").select("sid", F.col("rep.doc_id").alias("doc_id"), F.col("rep.mark").alias("mark"), F.col("rep.rows").alias("rows"))
-    reps = scratch.cut(reps, "reps", narrow=True)
-    few, most = reps.agg(F.count(F.lit(1)), F.max("rows")).first()
-    # few classes: their documents are picked without moving the others
-    texts = joins.match(rows, F.broadcast(reps) if few <= BROADCAST_PAIRS else reps, ["doc_id", "mark"]).select("sid", "text")
+    reps = scratch.cut(reps, "reps", total)
+    few, most, size = reps.agg(F.count(F.lit(1)), F.max("rows"), F.coalesce(F.sum(F.octet_length(F.col("doc_id").cast("string"))), F.lit(0))).first()
+    # few classes with short ids: their documents are picked without moving the others
+    light = few <= BROADCAST_PAIRS and size <= BROADCAST_BYTES
+    texts = joins.match(rows, F.broadcast(reps) if light else reps, ["doc_id", "mark"]).select("sid", "text")
     j.texts = scratch.cut(texts.dropDuplicates(["sid"]) if (most or 1) > 1 else texts, "texts")
     j.verify(first)
     for _ in range(2):
         j.verify(j.passed(j.stars(j.open_lists())))
     j.verify(j.passed(j.rest(j.open_lists())))
     by_class = members.filter("n > 0").groupBy("sid").agg(F.min("doc_id").alias("least"))
-    rooted = scratch.cut(j.rooted(by_class), "rooted", narrow=True)
+    rooted = scratch.cut(j.rooted(by_class), "rooted", total)
     named = rooted.select("sid", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component")), "root")
     found = members.select("doc_id", "mark", "n", F.when(F.col("n") > 0, F.col("sid")).alias("sid")).join(named, "sid", "left")
     return found.select("doc_id", "mark", "n", "root", F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("doc_id")).alias("component"))
 
 
+@scratch.tidied
 def link(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """Per row of ``docs``: doc_id, mark (a hash of the text), n_shingles, component_id.
 
@@ -445,6 +528,7 @@ def link(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width:
     return grouped(docs, id_col, text_col, width, percent).select("doc_id", "mark", F.col("n").alias("n_shingles"), F.col("component").alias("component_id"))
 
 
+@scratch.tidied
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """The rows of ``docs``, all columns, one of each component: that of its least id.
 
@@ -454,7 +538,7 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wi
     id_, mark_, rows_ = joins.spare(docs.columns, "_doc_id", "_mark", "_rows")
     alike = found.groupBy("root", "doc_id", "mark").agg(F.count(F.lit(1)).alias("rows"))
     kept = alike.groupBy("root").agg(F.min(F.struct("doc_id", "mark", "rows")).alias("k")).select(F.col("k.doc_id").alias(id_), F.col("k.mark").alias(mark_), F.col("k.rows").alias(rows_))
-    kept = scratch.cut(kept, "kept", narrow=True)
+    kept = scratch.cut(kept, "kept", docs.count())
     text = F.col(text_col).cast("string")
     worded = text.rlike(r"[^ \t\n\x0B\f\r]")
     inner = docs.filter(worded).join(kept, F.col(id_col).eqNullSafe(F.col(id_)) & (F.xxhash64(text) == F.col(mark_)))
