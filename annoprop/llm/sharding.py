@@ -31,8 +31,9 @@ from annoprop.llm import scratch
 N_SHARDS = 16
 #: Groups of at least this part of a quota are placed by the driver, so that many for each shard at most.
 LARGE = 64
-#: Rows numbered together.
-PART_ROWS = 20_000
+#: Rows are numbered in parts of about so many, up to a number of parts beyond which they grow.
+PART_ROWS = 1_000
+MOST_PARTS = 100_000
 
 
 def numbered(rows: DataFrame, keys: list[str], order: list[str], name: str, total: int) -> DataFrame:
@@ -41,7 +42,7 @@ def numbered(rows: DataFrame, keys: list[str], order: list[str], name: str, tota
     Rows of a key are cut into parts by a hash; parts are counted and numbered
     by themselves, so that no key has to fit into one task.
     """
-    parts = rows.withColumn("_part", F.pmod(F.xxhash64(*order), F.lit(total // PART_ROWS + 1)))
+    parts = rows.withColumn("_part", F.pmod(F.xxhash64(*order), F.lit(min(total // PART_ROWS, MOST_PARTS) + 1)))
     sizes = parts.groupBy(*keys, "_part").agg(F.count(F.lit(1)).alias("_n"))
     ahead = Window.partitionBy(*keys).orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
     starts = sizes.select(*keys, "_part", F.coalesce(F.sum("_n").over(ahead), F.lit(0)).alias("_start"))
@@ -119,7 +120,7 @@ def lined(cells: DataFrame, keys: list[str]) -> DataFrame:
 
     Running sums are made in parts, so that no key has to fit into one task.
     """
-    cut = cells.withColumn("part", F.pmod(F.xxhash64("h", "crc"), F.lit(cells.count() // PART_ROWS + 1)))
+    cut = cells.withColumn("part", F.pmod(F.xxhash64("h", "crc"), F.lit(min(cells.count() // PART_ROWS, MOST_PARTS) + 1)))
     sums = cut.groupBy(*keys, "part").agg(F.sum("n").alias("of_part"))
     ahead = Window.partitionBy(*keys).orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     sums = sums.select(*keys, "part", F.coalesce(F.sum("of_part").over(ahead), F.lit(0)).alias("begin"))
@@ -135,8 +136,9 @@ def into(pieces: DataFrame, room: list[int]) -> DataFrame:
     return pieces.select("h", "crc", F.inline(cut)).filter("n > 0")
 
 
-def summed(cells: DataFrame) -> DataFrame:
-    return scratch.cut(cells.groupBy("h", "crc", "shard").agg(F.sum("n").alias("n")), "cells", narrow=True)
+def summed(cells: DataFrame, rows: int) -> DataFrame:
+    """Cells with one row for each group and shard; ``rows`` are there at most."""
+    return scratch.cut(cells.groupBy("h", "crc", "shard").agg(F.sum("n").alias("n")), "cells", rows)
 
 
 def round_of(cells: DataFrame, quota: list[int], load: list[int], turn: int) -> tuple[DataFrame, list[int]] | None:
@@ -147,7 +149,8 @@ def round_of(cells: DataFrame, quota: list[int], load: list[int], turn: int) ->
     n_shards = len(quota)
     # of shards that hold equally many, another may win in each round, so that members go both ways
     rank = F.struct("n", F.xxhash64("h", "crc", "shard", F.lit(turn)), "shard")
-    wished = scratch.cut(cells.withColumn("to", F.max(rank).over(Window.partitionBy("h", "crc"))["shard"]), "wished", narrow=True)
+    count = cells.count()
+    wished = scratch.cut(cells.withColumn("to", F.max(rank).over(Window.partitionBy("h", "crc"))["shard"]), "wished", count)
     asked = wished.filter("to != shard").groupBy("shard", "to").agg(F.sum("n").alias("n")).collect()
     go = admitted({(r["shard"], r["to"]): r["n"] for r in asked}, [q - x for q, x in zip(quota, load)])
     if not go:
@@ -159,7 +162,7 @@ def round_of(cells: DataFrame, quota: list[int], load: list[int], turn: int) ->
     goes = line.select("h", "crc", F.col("to").alias("shard"), F.col("moved").alias("n"))
     for (i, j), n in go.items():
         load = [x - n * (k == i) + n * (k == j) for k, x in enumerate(load)]
-    return summed(stays.unionByName(goes).filter("n > 0")), load
+    return summed(stays.unionByName(goes).filter("n > 0"), 2 * count), load
 
 
 def loads(cells: DataFrame, n_shards: int) -> list[int]:
@@ -169,7 +172,6 @@ def loads(cells: DataFrame, n_shards: int) -> list[int]:
 
 def propagate(cells: DataFrame, quota: list[int]) -> DataFrame:
     """Cells after the last round that moved anything."""
-    cells = scratch.cut(cells, "cells", narrow=True)
     load, turn = loads(cells, len(quota)), 0
     while after := round_of(cells, quota, load, turn):
         (cells, load), turn = after, turn + 1
@@ -191,28 +193,34 @@ def pack(groups: list[tuple[int, int, int]], room: list[int]) -> list[tuple[int,
 def settle(cells: DataFrame, quota: list[int]) -> DataFrame:
     """Groups that lie in several shards are placed anew in the room that the others leave."""
     group = Window.partitionBy("h", "crc")
-    seen = scratch.cut(cells.withColumn("all", F.sum("n").over(group)).withColumn("parts", F.count("n").over(group)), "seen", narrow=True)
+    count = cells.count()
+    seen = scratch.cut(cells.withColumn("all", F.sum("n").over(group)).withColumn("parts", F.count("n").over(group)), "seen", count)
     whole, parted = seen.filter("parts = 1").select("h", "crc", "shard", "n"), seen.filter("parts > 1")
     room = [q - x for q, x in zip(quota, loads(whole, len(quota)))]
     if parted.count() > LARGE * len(quota):
         line = lined(parted.select("h", "crc", F.col("all").alias("n"), F.lit(1).alias("one")).distinct(), ["one"])
         laid = into(line.withColumnsRenamed({"lo": "from", "hi": "upto"}), room)
-        return settle(summed(whole.unionByName(laid)), quota)
+        return settle(summed(whole.unionByName(laid), 2 * count), quota)
     before = [tuple(r) for r in parted.select("h", "crc", "shard", "n").collect()]
     after = pack([tuple(r) for r in parted.select("h", "crc", "all").distinct().collect()], room)
     if sum(n * n for *_, n in after) <= sum(n * n for *_, n in before):
         return cells
-    return summed(whole.unionByName(cells.sparkSession.createDataFrame(after, whole.schema)))
+    return summed(whole.unionByName(cells.sparkSession.createDataFrame(after, whole.schema)), 2 * count)
 
 
+@scratch.tidied
 def shard(docs: DataFrame, n_shards: int = N_SHARDS, id_col: str = "doc_id", text_col: str = "text", seed: int = 11) -> DataFrame:
-    """Per row of ``docs``: doc_id, size, text_crc32, law, shard, slot, grown_shard."""
+    """Per row of ``docs``: doc_id, size, text_crc32, law, shard, slot, grown_shard, copies, apart.
+
+    ``copies`` rows have the same text, ``apart`` of them are in other shards:
+    half the sum of ``apart`` is the number of links that the shards cut.
+    """
     rows = scratch.cut(rows_of(docs, id_col, text_col), "rows").withColumn("crc", F.hash("text_crc32", "size"))
     total = rows.count()
     quota = quotas(total, n_shards)
     first = F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(n_shards)).cast("int")
     counted = rows.groupBy("h", "crc", first.alias("shard")).agg(F.count(F.lit(1)).alias("n"))
-    linked = scratch.cut(counted.withColumn("all", F.sum("n").over(Window.partitionBy("h", "crc"))).filter("all > 1"), "linked", narrow=True)
+    linked = scratch.cut(counted.withColumn("all", F.sum("n").over(Window.partitionBy("h", "crc"))).filter("all > 1"), "linked", total)
     is_large = F.col("all") * LARGE >= max(quota)
     large = linked.filter(is_large).select("h", "crc", "all").distinct().collect()
     fixed = pack([tuple(r) for r in large], quota)
@@ -229,18 +237,19 @@ def shard(docs: DataFrame, n_shards: int = N_SHARDS, id_col: str = "doc_id", tex
     groups = ranges.groupBy("h", "crc").agg(F.sort_array(F.collect_list(F.struct("lo", "hi", "shard"))).alias("ranges"))  # at most one for each shard
     placed = rows.join(groups, ["h", "crc"], "left")
     of_group = numbered(placed.filter("ranges is not null"), ["h", "crc"], ["doc_id"], "k", total)
-    in_range = F.filter("ranges", lambda r: (F.col("k") >= r["lo"]) & (F.col("k") < r["hi"]))
-    of_group = of_group.select("doc_id", "size", "text_crc32", in_range[0]["shard"].alias("shard"))
+    in_range = F.filter("ranges", lambda r: (F.col("k") >= r["lo"]) & (F.col("k") < r["hi"]))[0]
+    copies = F.array_max("ranges.hi")
+    of_group = of_group.select("doc_id", "size", "text_crc32", in_range["shard"].alias("shard"), copies.alias("copies"), (copies - in_range["hi"] + in_range["lo"]).alias("apart"))
     alone = numbered(placed.filter("ranges is null").withColumn("one", F.lit(1)), ["one"], ["doc_id", "h"], "k", total)
     ends, at = [], 0
     for q, x in zip(quota, load):
         at += q - x
         ends.append(at)
     nth = F.size(F.filter(spread(ends), lambda e: e <= F.col("k")))
-    alone = alone.select("doc_id", "size", "text_crc32", nth.alias("shard"))
+    alone = alone.select("doc_id", "size", "text_crc32", nth.alias("shard"), F.lit(1).cast("long").alias("copies"), F.lit(0).cast("long").alias("apart"))
     sharded = scratch.cut(of_group.unionByName(alone), "sharded")
     return numbered(sharded, ["shard"], ["doc_id", "text_crc32"], "slot", total).select(
-        "doc_id", "size", "text_crc32", F.lit("rows").alias("law"), F.col("shard").cast("int").alias("shard"), "slot", F.lit(None).cast("int").alias("grown_shard"),
+        "doc_id", "size", "text_crc32", F.lit("rows").alias("law"), F.col("shard").cast("int").alias("shard"), "slot", F.lit(None).cast("int").alias("grown_shard"), "copies", "apart",
     )
 
 
@@ -262,4 +271,4 @@ def within(cells: DataFrame, quota: list[int]) -> DataFrame:
     start = F.element_at(spread(before), F.col("shard") + 1) + F.col("lo")
     moved = into(cut.withColumn("from", start).withColumn("upto", start + F.col("out")).filter("out > 0"), room)
     kept = cells.filter(excess == 0).select("h", "crc", "shard", "n").unionByName(cut.select("h", "crc", "shard", (F.col("n") - F.col("out")).alias("n")).filter("n > 0"))
-    return summed(kept.unionByName(moved))
+    return summed(kept.unionByName(moved), cells.count() + len(quota))
