@@ -3,11 +3,12 @@
 Each source's words stand in one line, document after document, and are packed
 into blocks of fixed length. Output shards have a fixed number of slots; for
 each shard the number of slots of every source is drawn (multinomial over the
-sources' shares), and the last shards take what the draws left over, so that
-the totals meet the targets to the word. A source's slots, in the order of the
-shards, run through pseudorandom permutations of its blocks' indexes, a new
-permutation each time all blocks were used; slots and blocks are joined by
-index. Only built-in DataFrame functions are used.
+sources' shares). Draws beyond what a source's target needs are void, and
+further shards of as many slots take what the draws left over, so that the
+totals meet the targets to the word. A source's slots, in the order of the
+shards, run through pseudorandom permutations of its blocks' indexes, keyed by
+source, turn and seed, a new one each time all blocks were used; slots and
+blocks are joined by index. Only built-in DataFrame functions are used.
 
 Targets: sources weigh 1, 2, 3, repeating, in code-point order with null last;
 they share all words; no target is above ``most`` times its source's size, and
@@ -28,12 +29,13 @@ from annoprop.llm import joins, scratch
 
 BLOCK_WORDS = 1024
 SLOTS_PER_SHARD = 4096
-#: Documents that are numbered together; a source's line is cut into so large parts.
-PART_ROWS = 20_000
+#: A source's line is cut into parts of about so many documents, up to a number of parts beyond which they grow.
+PART_ROWS = 1_000
+MOST_PARTS = 100_000
 #: Cells that cut the line of all slots for the look-up of a draw.
 CELLS = 4096
-# Primes above any number of blocks, so each is coprime to it.
-PRIMES = (999_999_999_989, 1_000_000_000_039, 67_280_421_310_721, (1 << 61) - 1)
+#: Rounds of a permutation.
+ROUNDS = 40
 
 SPACE, WORD = "[ \\t\\n\\x0B\\f\\r]", "[^ \\t\\n\\x0B\\f\\r]+"
 
@@ -66,16 +68,24 @@ def targets(sizes: DataFrame, most: int = 3) -> DataFrame:
 
 
 def permuted(i: Column, n: Column, seed: Column) -> Column:
-    """Where a pseudorandom permutation of 0..n-1 sends ``i``."""
-    prime = F.element_at(F.array(*[F.lit(p).cast("long") for p in PRIMES]), (F.pmod(seed, F.lit(len(PRIMES))) + 1).cast("int"))
-    step = (i.cast("decimal(19,0)") * F.pmod(prime, n).cast("decimal(19,0)")) % n.cast("decimal(19,0)")
-    return F.pmod(step.cast("long") + F.pmod(seed, n), n)
+    """Where a pseudorandom permutation of 0..n-1, keyed by ``seed``, sends ``i``.
+
+    Swap-or-not: in each round a key pairs the indexes off, and a hash of the
+    pair says whether it swaps. That permutes a range of any length.
+    """
+
+    def turned(x: Column, r: Column) -> Column:
+        other = F.pmod(F.pmod(F.xxhash64(seed, r), n) - x, n)
+        swaps = F.xxhash64(seed, r, F.greatest(x, other)).bitwiseAND(F.lit(1)) == 1
+        return F.when(swaps, other).otherwise(x)
+
+    return F.aggregate(F.sequence(F.lit(0), F.lit(ROUNDS - 1)), i.cast("long"), turned)
 
 
 def numbered(rows: DataFrame) -> DataFrame:
     """``rows`` with ``at``, the words before each in its source's line."""
     n = rows.count()
-    parts = rows.withColumn("part", F.pmod(F.xxhash64("doc_id", "size", "mark"), F.lit(n // PART_ROWS + 1)))
+    parts = rows.withColumn("part", F.pmod(F.xxhash64("doc_id", "size", "mark"), F.lit(min(n // PART_ROWS, MOST_PARTS) + 1)))
     of_part = parts.groupBy("source", "part").agg(F.sum("size").alias("part_size"))
     ahead = Window.partitionBy("source").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     of_part = of_part.select("source", "part", F.coalesce(F.sum("part_size").over(ahead), F.lit(0)).alias("part_at"))
@@ -100,10 +110,14 @@ def drawn(plan: DataFrame, seed: int) -> DataFrame:
     counts = draws.join(cells, "cell").filter((F.col("u") >= F.col("lo")) & (F.col("u") < F.col("hi"))).groupBy("source", "slots", "shard").agg(F.count(F.lit(1)).alias("n"))
     so_far = Window.partitionBy("source").orderBy("shard")
     kept = counts.withColumn("upto", F.sum("n").over(so_far)).withColumn("first", F.col("upto") - F.col("n")).filter("first < slots").select("source", "shard", "first", F.least("n", F.col("slots") - F.col("first")).alias("n"))
-    # what the draws left over goes to one shard after the last
+    # what the draws left over stands in one line, which shards after the last cut
     got = kept.groupBy("source").agg(F.sum("n").alias("got"))
-    left = joins.match(plan, got, ["source"], "left").select("source", F.lit(total // SLOTS_PER_SHARD).alias("shard"), F.coalesce("got", F.lit(0)).alias("first"), (F.col("slots") - F.coalesce("got", F.lit(0))).alias("n"))
-    return kept.unionByName(left.filter("n > 0"))
+    left = joins.match(plan.select("source", "slots"), got, ["source"], "left").withColumn("got", F.coalesce("got", F.lit(0)))
+    left = left.withColumn("n", F.col("slots") - F.col("got")).withColumn("end", F.sum("n").over(line)).filter("n > 0").withColumn("begin", F.col("end") - F.col("n"))
+    left = left.withColumn("k", F.explode(F.sequence(F.floor(F.col("begin") / SLOTS_PER_SHARD), F.floor((F.col("end") - 1) / SLOTS_PER_SHARD))))
+    lo, hi = F.greatest("begin", F.col("k") * SLOTS_PER_SHARD), F.least("end", (F.col("k") + 1) * SLOTS_PER_SHARD)
+    drawn_shards = -(-total // SLOTS_PER_SHARD)
+    return kept.unionByName(left.select("source", (F.col("k") + drawn_shards).alias("shard"), (F.col("got") + lo - F.col("begin")).alias("first"), (hi - lo).alias("n")))
 
 
 def slots(plan: DataFrame, seed: int, block: int = BLOCK_WORDS) -> DataFrame:
@@ -132,7 +146,7 @@ def sized_rows(docs: DataFrame, row: Column, id_col: str, text_col: str, source_
 
 
 def goals_of(sized: DataFrame, most: int) -> DataFrame:
-    return scratch.cut(targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), most), "goals", narrow=True)
+    return scratch.cut(targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")), most), "goals", 0)
 
 
 def pieces_taken(sized: DataFrame, goals: DataFrame, block: int, seed: int) -> DataFrame:
@@ -153,6 +167,7 @@ def pieces_taken(sized: DataFrame, goals: DataFrame, block: int, seed: int) -> D
     return met.select("row", "size", "turn", begin.alias("begin"), end.alias("end")).filter("begin < end")
 
 
+@scratch.tidied
 def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK_WORDS, most: int = 3, seed: int = 7) -> DataFrame:
     """One row per document: doc_id, mark, size, source, source_size, target, taken.
 
@@ -167,6 +182,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     )
 
 
+@scratch.tidied
 def mixed_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK_WORDS, most: int = 3, seed: int = 7) -> DataFrame:
     """What the mix takes of the rows of ``docs``, all columns, to the word.
 
@@ -184,7 +200,7 @@ def mixed_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     passages = pieces.withColumn("apart", apart).withColumn("passage", F.sum("apart").over(line))
     passages = passages.groupBy("row", "size", "turn", "passage").agg(F.min("begin").cast("int").alias("begin"), F.max("end").cast("int").alias("end"))
     spans = passages.groupBy(F.col("row").alias(row_), F.col("size").alias(size_)).agg(F.collect_list(F.struct("begin", "end")).alias(spans_))
-    spans = scratch.cut(spans, "spans", narrow=True)
+    spans = scratch.cut(spans, "spans")
 
     text = F.col(text_col).cast("string")
 
