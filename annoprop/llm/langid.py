@@ -2,9 +2,15 @@
 
 Letters are lower-cased and everything else becomes a blank; 2- and 3-grams
 that hold a letter in the middle are hashed into a fixed number of bins.
-Training counts bins per language over a bounded, hash-chosen sample of the
-labelled rows; the log-probability matrix (bins by languages) is broadcast, and
-batches are scored sparsely by gathering its rows.
+Training counts bins per language over a bounded sample of the labelled rows,
+chosen by a hash of the text, and rows per language for the priors; the
+log-probability matrix (bins by languages) is broadcast. Each text becomes a
+sparse vector, its bins and their counts, which is multiplied with those rows
+of the matrix.
+
+Texts are worked off in pieces of bounded size, cut between letters where that
+is possible within PIECE_BYTES (else between characters), and the pieces' sums
+are added, so neither long texts nor many languages need much memory.
 
 Edge cases: a null text or one without a letter is ``und`` with score 0; ties
 go to the label that sorts first; no labelled row at all makes every row
@@ -22,12 +28,16 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from annoprop.llm import arrow, joins
+from annoprop.llm import arrow, joins, scratch
 
 BITS = 15
 #: At most about so many labelled rows of each language are learned from.
 SAMPLE_PER_LABEL = 4_000
 UNKNOWN = "und"
+#: Bytes of text hashed at once.
+PIECE_BYTES = 1 << 20
+#: N-grams of a text up to which its bins are told by sorting, beyond it by counting.
+FEW_GRAMS = 4096
 
 
 @lru_cache(1)
@@ -42,6 +52,36 @@ def folding() -> np.ndarray:
     return fold
 
 
+@lru_cache(1)
+def _cutters() -> np.ndarray:
+    """The ASCII bytes that are no letters."""
+    return np.array([b < 0x80 and not chr(b).isalpha() for b in range(256)])
+
+
+def pieces(text: bytes, size: int = PIECE_BYTES) -> Iterator[bytes]:
+    """A text in parts of up to twice ``size`` bytes that have no n-gram in common."""
+    at = 0
+    while len(text) - at > size:
+        window = np.frombuffer(text, np.uint8, min(size, len(text) - at - size), at + size)
+        found = np.flatnonzero(_cutters()[window])
+        # a run of letters that long is cut between characters
+        end = at + size + int(found[0] if len(found) else np.flatnonzero((window & 0xC0) != 0x80)[:1].sum())
+        yield text[at:end]
+        at = end
+    yield text[at:]
+
+
+def bins_of(grams: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The bins that a text's n-grams are in, and how many are in each."""
+    if len(grams) < FEW_GRAMS:
+        bins, counts = np.unique(grams, return_counts=True)
+        last = len(bins) - (len(bins) > 0 and bins[-1] == 1 << BITS)
+        return bins[:last], counts[:last]
+    counts = np.bincount(grams, minlength=(1 << BITS) + 1)[: 1 << BITS]
+    bins = np.flatnonzero(counts)
+    return bins, counts[bins]
+
+
 def text_grams(texts: list[bytes | None]) -> tuple[np.ndarray, np.ndarray]:
     """Hashed n-grams of all texts and where each text's begin (one more than texts).
 
@@ -68,11 +108,11 @@ def labelled(docs: DataFrame) -> DataFrame:
 
 
 def train(docs: DataFrame, per_label: int = SAMPLE_PER_LABEL) -> tuple[list[str], np.ndarray]:
-    """Labels in order and their (bins + 1, labels) log-probability matrix.
+    """Labels in order and their (bins + 1, labels) matrix of log-probabilities; the last row holds the priors.
 
-    ``docs`` has doc_id, text, lang and held_out. Rows whose id hashes lowest
+    ``docs`` has doc_id, text, lang and held_out. Rows whose text hashes lowest
     are learned from, about ``per_label`` of each language; languages with
-    fewer rows give all of them.
+    fewer rows give all of them. Priors are counted over all labelled rows.
     """
     known = labelled(docs)
     sizes = {r[0]: r[1] for r in known.groupBy("lang").count().collect()}  # a row for each language
@@ -80,19 +120,22 @@ def train(docs: DataFrame, per_label: int = SAMPLE_PER_LABEL) -> tuple[list[str]
         return [], np.zeros(((1 << BITS) + 1, 0))
     labels = sorted(sizes)
     share = F.create_map(*[x for k, n in sizes.items() for x in (F.lit(k), F.lit(min(1.0, per_label / n)))])
-    chosen = known.filter(F.pmod(F.xxhash64(F.col("doc_id").cast("string")), F.lit(1 << 30)) < share[F.col("lang")] * (1 << 30))
+    chosen = known.filter(F.pmod(F.xxhash64("text"), F.lit(1 << 30)) < share[F.col("lang")] * (1 << 30))
     order = {k: i for i, k in enumerate(labels)}
     bins = 1 << BITS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros((len(labels), bins + 1), np.int64)
+        total: dict[int, np.ndarray] = {}
         for batch in batches:
-            for part in arrow.slices(batch, "text", 2 << 20):
-                grams, at = text_grams(arrow.utf8(part, "text"))
-                of = np.repeat(np.array([order[x] for x in part.column("lang").to_pylist()], np.int64), np.diff(at))
-                total += np.bincount(of * (bins + 1) + grams, minlength=total.size).reshape(total.shape)
-        row, col = np.nonzero(total[:, :bins])
-        yield pa.RecordBatch.from_arrays([pa.array(row), pa.array(col), pa.array(total[row, col])], ["label", "bin", "n"])
+            for part in arrow.slices(batch, "text", PIECE_BYTES):
+                for text, lang in zip(arrow.utf8(part, "text"), part.column("lang").to_pylist()):
+                    row = total.setdefault(order[lang], np.zeros(bins, np.int64))
+                    for piece in pieces(text or b""):
+                        at, n = bins_of(text_grams([piece])[0])
+                        row[at] += n
+        for label, row in total.items():
+            at = np.flatnonzero(row)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), label)), pa.array(at), pa.array(row[at])], ["label", "bin", "n"])
 
     counted = chosen.select("text", "lang").mapInArrow(run, "label long, bin long, n long").groupBy("label", "bin").agg(F.sum("n").alias("n"))
     got = counted.toArrow()  # at most labels x bins rows
@@ -100,15 +143,23 @@ def train(docs: DataFrame, per_label: int = SAMPLE_PER_LABEL) -> tuple[list[str]
     counts[got["bin"].to_numpy(), got["label"].to_numpy()] = got["n"].to_numpy()
     # smoothing in proportion to what was seen, so that rare languages aren't blurred
     smooth = counts + 0.5
-    logs = np.log(smooth / smooth.sum(axis=0))
-    return labels, np.vstack((logs, np.zeros((1, len(labels)))))
+    priors = np.array([[sizes[k] for k in labels]], float)
+    return labels, np.vstack((np.log(smooth / smooth.sum(axis=0)), np.log(priors / priors.sum())))
 
 
 def score(texts: list[bytes | None], logs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Best label's index and its posterior, for each text."""
-    grams, at = text_grams(texts)
-    # every text ends in blanks, so no segment is empty
-    sums = np.add.reduceat(logs[grams], at[:-1], axis=0)
+    sums = np.repeat(logs[-1:], len(texts), axis=0)
+    short = [(i, t) for i, t in enumerate(texts) if t and len(t) <= PIECE_BYTES]
+    grams, at = text_grams([t for _, t in short])
+    for k, (i, _) in enumerate(short):
+        bins, n = bins_of(grams[at[k] : at[k + 1]])
+        sums[i] += n @ logs[bins]
+    for i, t in enumerate(texts):
+        if t and len(t) > PIECE_BYTES:
+            for piece in pieces(t):
+                bins, n = bins_of(text_grams([piece])[0])
+                sums[i] += n @ logs[bins]
     best = sums.argmax(axis=1)
     shifted = np.exp(sums - sums.max(axis=1, keepdims=True))
     return best, 1.0 / shifted.sum(axis=1)
@@ -133,7 +184,7 @@ def predict(rows: DataFrame, labels: list[str], logs: np.ndarray) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in arrow.slices(batch, "text", 1 << 20):
+            for part in arrow.slices(batch, "text", PIECE_BYTES):
                 if labels:
                     best, sure = score(arrow.utf8(part, "text"), model.value)
                 else:
@@ -158,6 +209,7 @@ def identify(docs: DataFrame, held_out: Column, id_col: str = "doc_id", text_col
     return predict(rows, labels, logs)
 
 
+@scratch.tidied
 def keep_identified(docs: DataFrame, least_score: float = 0.5, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", per_label: int = SAMPLE_PER_LABEL) -> DataFrame:
     """The rows of ``docs``, all columns, whose language is told with at least ``least_score``.
 
@@ -174,7 +226,7 @@ def keep_identified(docs: DataFrame, least_score: float = 0.5, text_col: str = "
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in arrow.slices(batch, text_col, 1 << 20):
+            for part in arrow.slices(batch, text_col, PIECE_BYTES):
                 sure = score(arrow.utf8(part, text_col), model.value)[1]
                 sure = np.where(part.column(letters).to_numpy(zero_copy_only=False).astype(bool), sure, 0.0)
                 rest = part.drop_columns([letters])
