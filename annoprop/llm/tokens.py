@@ -31,6 +31,8 @@ from annoprop.llm import arrow
 # The pre-token pattern of the vocabulary file.
 PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
+_MARKS = b".,;:!?"
+
 #: Distinct words remembered by a worker; beyond it the memory starts anew.
 CACHE_WORDS = 300_000
 
@@ -65,38 +67,62 @@ class WordCounter:
 
     def learn(self, words: set[bytes]) -> None:
         """Add counts of words not met before."""
-        if len(self.words) + len(words) > CACHE_WORDS:
-            self.words.clear()
         rest: dict[str, int] = {}
-        split: list[tuple[bytes, int, list[str]]] = []
+        split: list[tuple[bytes, int, tuple[str, ...] | list[str]]] = []
+        whole, plain = self.whole, self.plain.fullmatch
+        special = any(x in b"\n".join(words).decode("utf-8", "replace") for x in self.special)
         for w in words:
-            s = w.decode("utf-8", "replace")
-            if not self.plain.fullmatch(s) or any(x in s for x in self.special):
-                rest[s] = 0
-                split.append((w, 0, [s]))
-                continue
-            parts = self.pieces.findall(s.lower())
-            left = [p for p in parts if p not in self.whole]
-            rest.update(dict.fromkeys(left, 0))
+            core = w.rstrip(_MARKS)
+            s = core.decode("utf-8", "replace")
+            if s.isalpha() and plain(s):
+                # letters, and marks after them: one pre-token of each
+                low = s.lower()
+                tail = () if len(core) == len(w) else (w[len(core):].decode(),)
+                parts: tuple[str, ...] | list[str] = (low, *tail)
+            else:
+                s = w.decode("utf-8", "replace")
+                if not plain(s) or special and any(x in s for x in self.special):
+                    rest[s] = 0
+                    split.append((w, 0, (s,)))
+                    continue
+                parts = self.pieces.findall(s.lower())
+            left = [p for p in parts if p not in whole]
+            for p in left:
+                rest[p] = 0
             split.append((w, len(parts) - len(left), left))
         if rest:
             rest.update(zip(rest, self.merged(list(rest))))
         for w, n, left in split:
-            self.words[w] = n + sum(rest[p] for p in left)
+            self.words[w] = n + sum([rest[p] for p in left]) if left else n
 
     def count(self, texts: list[bytes | None]) -> list[int]:
         """Tokens of each text."""
-        found = [(t or b"").split() for t in texts]
-        out = []
-        for words in found:
-            new = set(words).difference(self.words)
+        out: list[int] = []
+        waiting: list[list[bytes]] = []
+        new: set[bytes] = set()
+
+        def count_waiting() -> None:
             if new:
-                # a text with more new words than the memory holds is counted in parts
-                if len(new) > CACHE_WORDS // 2 or len(self.words) + len(new) > CACHE_WORDS:
+                self.learn(new)
+            out.extend(sum(map(self.words.__getitem__, words)) for words in waiting)
+            waiting.clear()
+            new.clear()
+
+        for t in texts:
+            words = (t or b"").split()
+            unknown = set(words).difference(self.words)
+            # what is remembered for texts that wait must not go before they are counted
+            if len(self.words) + len(new) + len(unknown) > CACHE_WORDS:
+                count_waiting()
+                self.words.clear()
+                # a text with more words than the memory holds is counted in parts
+                if len(set(words)) > CACHE_WORDS // 2:
                     out.append(self._in_parts(words))
                     continue
-                self.learn(new)
-            out.append(sum(map(self.words.__getitem__, words)))
+                unknown = set(words)
+            new |= unknown
+            waiting.append(words)
+        count_waiting()
         return out
 
     def _in_parts(self, words: list[bytes], step: int = 50_000) -> int:
