@@ -1,8 +1,10 @@
 """Personal data found by patterns, confirmed by checks, weighed by context.
 
 Patterns propose spans; octet bounds, digit counts, Luhn and mod-97 confirm
-them; words near a span move its score. Everything is built-in SQL functions:
-the pieces between the matches of a pattern give the places of the matches.
+them; words near a span move its score, and spans of kinds beside the base ones
+stand from a least score: a run of letters and digits alone is no secret, one
+beside "token" is. Everything is built-in SQL functions: the pieces between the
+matches of a pattern give the places of the matches.
 
 Patterns are written so that each run of characters is entered once: a
 lookbehind (or the end of the match before) anchors the start, and nothing
@@ -24,7 +26,7 @@ from pyspark.sql import functions as F
 #: Characters of context on either side.
 CONTEXT = 48
 #: Kinds in the order that breaks ties of start; the first four are kept whatever their score.
-KINDS = ("email", "ip", "card", "phone", "iban", "ssn")
+KINDS = ("email", "ip", "card", "phone", "iban", "ssn", "key", "secret")
 BASE = KINDS[:4]
 
 
@@ -39,6 +41,7 @@ class Kind:
 
 _D = "[A-Za-z0-9-]"
 _L = "[A-Za-z0-9._%+-]"
+_T = "[A-Za-z0-9_-]"
 PATTERNS = (
     Kind("email", "@", rf"(?:\G|(?<!{_L})){_L}++@(?={_D}++\.{_D})[A-Za-z0-9.-]*?(?=\.\.|\.?(?![A-Za-z0-9.-]))", 0.8, "mail|contact|write|reach"),
     Kind("ip", r"[0-9]\.[0-9]", r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", 0.6, "ip|address|host|server|login"),
@@ -46,6 +49,8 @@ PATTERNS = (
     Kind("phone", r"\+[0-9]", r"\+[0-9][ ().0-9-]+[0-9]", 0.6, "phone|call|tel|mobile|fax"),
     Kind("iban", "[A-Z]{2}[0-9]{2}", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])", 0.7, "iban|bank|account|konto|cuenta|compte"),
     Kind("ssn", "[0-9]{3}-[0-9]{2}-[0-9]{4}", r"(?<![0-9-])(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}(?![0-9-])", 0.4, "ssn|social|security|tax"),
+    Kind("key", "AKIA|gh[pousr]_|xox[abprs]-|PRIVATE KEY|eyJ", rf"-----BEGIN [A-Z ]{{0,20}}PRIVATE KEY-----|(?<!{_T})(?:AKIA[0-9A-Z]{{16}}|gh[pousr]_[A-Za-z0-9]{{36,}}+|xox[abprs]-[A-Za-z0-9-]{{10,}}+|eyJ{_T}{{8,}}+\.eyJ{_T}{{8,}}+\.{_T}++)(?!{_T})", 0.9, "key|token|secret"),
+    Kind("secret", f"{_T}{{32}}", rf"(?<!{_T})(?={_T}{{0,64}}[0-9]){_T}{{32,}}+", 0.35, "token|secret|password|passwd|pwd|api|auth|bearer|credential|key"),
 )
 #: Spans of other kinds stand from this score.
 LEAST_SCORE = 0.5
@@ -136,6 +141,11 @@ def only(found: str, kind: str) -> Column:
     return F.filter(found, lambda s: s["kind"] == kind)
 
 
+def scored(found: Column) -> Column:
+    """The scores of the spans, in their order, comma-joined; two decimals."""
+    return F.array_join(F.transform(found, lambda s: F.format_string("%.2f", s["score"])), ",")
+
+
 def listed(found: Column) -> Column:
     """kind:start:end, comma-joined."""
     return F.array_join(F.transform(found, lambda s: F.concat(s["kind"], F.lit(":"), s["start"].cast("string"), F.lit(":"), s["end"].cast("string"))), ",")
