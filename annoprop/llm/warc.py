@@ -6,20 +6,25 @@ its own in the shared folder, one gzip member per record. The archives are then
 read back record by record; each reading task writes what it saw as a capture
 run sorted by URL key and timestamp. Runs are merged by loser trees, range by
 range of the key: a merging task opens its slice of each run and keeps one
-batch of each in memory. More runs than a merge may open are merged in passes.
+batch of each in memory. More runs than a merge may open are merged in passes,
+and each pass cuts its groups of runs by ranges of the key as well, so a run is
+a row of files whose bounds are known and a task opens only those it needs.
 
 Files are named by task attempt and listed in the manifest that the writing
 stage returns, so what a lost or repeated attempt leaves behind is not read.
 
 Edge cases: a null html is an empty payload; a null or malformed url has a key
-of its own text; payloads below the bound are responses whatever they equal;
-equal ids with equal payloads are told apart by their place in the archives,
-and all of them are responses if they are the largest; an empty table gives an
-empty result.
+of its own text; payloads below the bound are responses whatever they equal; a
+null id is an id like any other, smaller than all, without a number in its
+record; rows with equal ids have records of their own, told apart by a random
+part of the record's id, and of equal payloads under the largest id all are
+responses; a capture without a time stands at the epoch's begin; an empty table
+gives an empty result.
 """
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import re
 import uuid
@@ -44,8 +49,12 @@ FAN_IN = 64
 RUN_BATCH = 2048
 #: Captures in one range of the merged index.
 RANGE_ROWS = 50_000
+#: Rows of a file that a pass writes.
+PIECE_ROWS = 1_000_000
 #: Timestamps count seconds from here, by page id, where pages have none.
 EPOCH = 1_600_000_000
+#: Where a null id stands among ids.
+_NO_ID = -(1 << 63)
 
 INDEX = pa.schema([
     ("url_key", pa.string()), ("stamp", pa.int64()), ("page_id", pa.int64()), ("url", pa.string()), ("payload_bytes", pa.int64()),
@@ -72,14 +81,19 @@ def url_key(url: str) -> str:
     return ",".join(reversed(host.split("."))) + port + ")" + (parts.path.lower().rstrip("/") or "/") + (f"?{query}" if query else "")
 
 
-def record(kind: str, page_id: int, url: str, stamp: str, payload: bytes, digest: str, length: int, refers_to: int | None) -> bytes:
+def _urn(page_id: int | None, part: str = "") -> str:
+    """A page's name; a record's has a part of its own."""
+    return f"<urn:page:{'-' if page_id is None else page_id}{':' * bool(part)}{part}>"
+
+
+def record(kind: str, page_id: int | None, url: str, stamp: str, payload: bytes, digest: str, length: int, refers_to: int | None) -> bytes:
     """One WARC record, not compressed."""
     fields = [
-        ("WARC-Type", kind), ("WARC-Record-ID", f"<urn:page:{page_id}>"), ("WARC-Target-URI", url), ("WARC-Date", stamp),
+        ("WARC-Type", kind), ("WARC-Record-ID", _urn(page_id, uuid.uuid4().hex)), ("WARC-Target-URI", url), ("WARC-Date", stamp),
         ("WARC-Payload-Digest", f"sha1:{digest}"), ("X-Payload-Length", str(length)), ("Content-Type", "application/http;msgtype=response"),
     ]
     if kind == "revisit":
-        fields += [("WARC-Refers-To", f"<urn:page:{refers_to}>"), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")]
+        fields += [("WARC-Refers-To", _urn(refers_to)), ("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest")]
     http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
     body = http if kind == "revisit" else http + payload
     head = "".join(f"{k}: {v}\r\n" for k, v in [*fields, ("Content-Length", str(len(body)))])
@@ -89,14 +103,21 @@ def record(kind: str, page_id: int, url: str, stamp: str, payload: bytes, digest
 def shared_payloads(pages: DataFrame) -> DataFrame:
     """Rows (page_id, url, html, digest) with the page that each revisits, or null."""
     heavy = F.octet_length("html") >= LEAST_SHARED
-    digests = pages.filter(heavy).groupBy("digest").agg(F.max("page_id").alias("keeper"), F.count(F.lit(1)).alias("k")).filter("k > 1").drop("k")
-    joined = pages.join(digests, "digest", "left")
-    return joined.withColumn("refers_to", F.when(heavy & (F.col("page_id") != F.col("keeper")), F.col("keeper"))).drop("keeper")
+    several = pages.filter(heavy).groupBy("digest").agg(F.max("page_id").alias("keeper"), F.count(F.lit(1)).alias("k")).filter("k > 1")
+    # written first: a join of two plain shuffles can deal out a payload that very many pages share
+    digests = scratch.cut(several.select("digest", "keeper"), "digests")
+    joined = pages.filter(heavy).join(digests, "digest", "left")
+    revisits = F.coalesce(F.col("page_id"), F.lit(_NO_ID)) != F.col("keeper")
+    rows = joined.withColumn("refers_to", F.when(revisits, F.col("keeper"))).drop("keeper")
+    # light payloads share nothing and move nowhere
+    return rows.unionByName(pages.filter(~heavy).withColumn("refers_to", F.lit(None).cast("long")))
 
 
 def write_archives(rows: DataFrame, folder: str) -> DataFrame:
     """Archives written from (page_id, url, html, digest, refers_to, stamp): archive, records, bytes."""
 
+    archive_bytes = ARCHIVE_BYTES
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, base = opened(folder)
         fs.create_dir(base, recursive=True)
@@ -115,7 +136,7 @@ def write_archives(rows: DataFrame, folder: str) -> DataFrame:
                     squeeze = zlib.compressobj(1, wbits=31)
                     out.write(squeeze.compress(made) + squeeze.flush())
                     n += 1
-                    if out.tell() >= ARCHIVE_BYTES:
+                    if out.tell() >= archive_bytes:
                         done.append((name, n, out.tell()))
                         out.close()
                         out = None
@@ -155,8 +176,9 @@ def parsed(content: bytes) -> tuple[dict[str, str], bytes]:
     return fields, body.partition(b"\r\n\r\n")[2]
 
 
-def _id(urn: str) -> int:
-    return int(urn[len("<urn:page:") : -1])
+def _id(urn: str) -> int | None:
+    name = urn[len("<urn:page:") : -1].partition(":")[0]
+    return None if name == "-" else int(name)
 
 
 def captures(fs: pa.fs.FileSystem, archive: str) -> Iterator[dict]:
@@ -176,42 +198,80 @@ def captures(fs: pa.fs.FileSystem, archive: str) -> Iterator[dict]:
 
 
 def place(row: dict) -> tuple:
-    return row["url_key"], row["stamp"], row["page_id"], row["archive"], row["offset"]
+    return row["url_key"], row["stamp"], _NO_ID if row["page_id"] is None else row["page_id"], row["archive"], row["offset"]
 
 
 #: Captures sorted in memory at once; an archive with more gives several runs.
 RUN_ROWS = 100_000
 
 
+#: Places in a run's manifest: each stands for so many captures.
+MARK_ROWS = 256
+MARK = "struct<url_key: string, stamp: long>"
+PIECE = f"run long, file string, n long, lo {MARK}, hi {MARK}, marks array<{MARK}>"
+_MARK = pa.struct([("url_key", pa.string()), ("stamp", pa.int64())])
+_PIECE = pa.schema([("run", pa.int64()), ("file", pa.string()), ("n", pa.int64()), ("lo", _MARK), ("hi", _MARK), ("marks", pa.list_(_MARK))])
+
+
+def _mark(row: dict) -> dict:
+    return {"url_key": row["url_key"], "stamp": row["stamp"]}
+
+
+class PieceWriter:
+    """Files of sorted captures, and their rows of the manifest."""
+
+    def __init__(self, fs: pa.fs.FileSystem, folder: str, run: int | None, most: int):
+        self.fs, self.folder, self.run, self.most = fs, folder, run, most
+        fs.create_dir(folder, recursive=True)
+        self.pieces: list[dict] = []
+        self.out, self.now = None, {}
+
+    def write(self, rows: list[dict]) -> None:
+        if self.out is None:
+            name = f"{self.folder}/{uuid.uuid4().hex}.parquet"
+            self.out = pq.ParquetWriter(name, INDEX, filesystem=self.fs)
+            self.now = {"run": self.run, "file": name, "n": 0, "lo": _mark(rows[0]), "hi": None, "marks": []}
+        self.out.write_table(pa.Table.from_pylist(rows, INDEX), row_group_size=RUN_BATCH)
+        self.now["marks"] += [_mark(r) for r in rows[::MARK_ROWS]]
+        self.now["hi"], self.now["n"] = _mark(rows[-1]), self.now["n"] + len(rows)
+        if self.now["n"] >= self.most:
+            self.close()
+
+    def close(self) -> None:
+        if self.out is not None:
+            self.out.close()
+            self.pieces.append(self.now)
+            self.out = None
+
+    def manifest(self) -> pa.RecordBatch:
+        self.close()
+        return pa.RecordBatch.from_pylist(self.pieces, _PIECE)
+
+
 def write_runs(archives: DataFrame, folder: str) -> DataFrame:
-    """Sorted capture runs of the archives: run, n, and about every 256th place (url_key, stamp)."""
+    """Sorted capture runs of the archives, each one file: the manifest, without numbers of runs."""
+    run_rows = RUN_ROWS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, base = opened(folder)
-        fs.create_dir(base, recursive=True)
-        runs, held = [], []
+        out, held = PieceWriter(fs, base, None, 1), []
 
         def flush() -> None:
             held.sort(key=place)
-            name = f"{base}/{uuid.uuid4().hex}.parquet"
-            pq.write_table(pa.Table.from_pylist(held, INDEX), name, filesystem=fs, row_group_size=RUN_BATCH)
-            runs.append((name, len(held), [{"url_key": r["url_key"], "stamp": r["stamp"]} for r in held[::256]]))
+            out.write(held)
             held.clear()
 
         for batch in batches:
             for archive in batch.column("archive").to_pylist():
                 for row in captures(fs, archive):
                     held.append(row)
-                    if len(held) >= RUN_ROWS:
+                    if len(held) >= run_rows:
                         flush()
         if held:
             flush()
-        yield pa.RecordBatch.from_arrays(
-            [pa.array([r[0] for r in runs], pa.string()), pa.array([r[1] for r in runs], pa.int64()), pa.array([r[2] for r in runs], pa.list_(pa.struct([("url_key", pa.string()), ("stamp", pa.int64())])))],
-            ["run", "n", "marks"],
-        )
+        yield out.manifest()
 
-    return scratch.cut(archives.select("archive").mapInArrow(run, "run string, n long, marks array<struct<url_key: string, stamp: long>>"), "runs")
+    return scratch.cut(archives.select("archive").mapInArrow(run, PIECE), "runs")
 
 
 class LoserTree:
@@ -255,79 +315,125 @@ class LoserTree:
             self._play(leaf)
 
 
-def part_of_run(fs: pa.fs.FileSystem, run: str, lo: tuple | None, hi: tuple | None) -> Iterator[dict]:
-    """Rows of a run with lo <= (url_key, stamp) < hi, a row group at a time."""
+Key = tuple[str, int]
+
+
+def key_of(mark: dict | None) -> Key | None:
+    return None if mark is None else (mark["url_key"], mark["stamp"])
+
+
+def part_of_run(fs: pa.fs.FileSystem, run: str, lo: Key | None, hi: Key | None) -> Iterator[dict]:
+    """Rows of a file with lo <= (url_key, stamp) < hi, a row group at a time from the first that can hold one."""
     with pq.ParquetFile(run, filesystem=fs) as file:
-        for g in range(file.metadata.num_row_groups):
-            keys = file.metadata.row_group(g).column(0).statistics
-            if keys is not None and keys.has_min_max and (lo is not None and keys.max < lo[0] or hi is not None and keys.min > hi[0]):
-                continue
+        groups = range(file.metadata.num_row_groups)
+        first = 0
+        if lo is not None:
+            # groups are sorted, so the first whose largest key reaches lo is found by halving
+            first = bisect.bisect_left(groups, lo[0], key=lambda g: file.metadata.row_group(g).column(0).statistics.max)
+        for g in groups[first:]:
             for row in file.read_row_group(g).to_pylist():
                 at = (row["url_key"], row["stamp"])
-                if (lo is None or at >= lo) and (hi is None or at < hi):
+                if hi is not None and at >= hi:
+                    return
+                if lo is None or at >= lo:
                     yield row
 
 
-def _merge(ranges: DataFrame, runs_at: str, to: str | None) -> DataFrame:
-    """Merge, for each row (lo, hi, runs), its slices of runs; rows of the index, or the new runs' names."""
+def overlapping(pieces: list[tuple[Key, Key, str]], lo: Key | None, hi: Key | None) -> list[str]:
+    """Files that may hold keys from ``lo`` on and before ``hi``."""
+    return [f for a, b, f in pieces if (hi is None or a < hi) and (lo is None or b >= lo)]
+
+
+def _merged(jobs: DataFrame, known: list[dict], runs_at: str, to: str | None) -> DataFrame:
+    """Merge, for each row (of, lo, hi) of ``jobs``, the slices of the runs numbered ``of``.
+
+    Gives rows of the index, or with ``to`` the manifest of new runs.
+    ``known`` is the manifest; it holds a row for each file of 100,000 captures
+    or more and is broadcast.
+    """
+    by: dict[int, list[tuple[Key, Key, str]]] = {}
+    for p in known:
+        by.setdefault(p["run"] // FAN_IN, []).append((key_of(p["lo"]), key_of(p["hi"]), p["file"]))
+    table = jobs.sparkSession.sparkContext.broadcast(by)
+    piece_rows = PIECE_ROWS
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, _ = opened(runs_at)
         for batch in batches:
             for job in batch.to_pylist():
-                lo, hi = (None if x is None else (x["url_key"], x["stamp"]) for x in (job["lo"], job["hi"]))
-                merged = iter(LoserTree([part_of_run(fs, r, lo, hi) for r in job["runs"]]))
-                if to is None:
-                    while held := [row for _, row in zip(range(RUN_BATCH), merged)]:
+                lo, hi = key_of(job["lo"]), key_of(job["hi"])
+                inputs = [part_of_run(fs, f, lo, hi) for f in overlapping(table.value.get(job["of"], []), lo, hi)]
+                merged = iter(LoserTree(inputs))
+                out = None if to is None else PieceWriter(fs, opened(to)[1], job["of"], piece_rows)
+                while held := [row for _, row in zip(range(RUN_BATCH), merged)]:
+                    if out is None:
                         yield pa.RecordBatch.from_pylist(held, INDEX)
-                    continue
-                base = opened(to)[1]
-                fs.create_dir(base, recursive=True)
-                name = f"{base}/{uuid.uuid4().hex}.parquet"
-                with pq.ParquetWriter(name, INDEX, filesystem=fs) as out:
-                    while held := [row for _, row in zip(range(RUN_BATCH), merged)]:
-                        out.write_table(pa.Table.from_pylist(held, INDEX))
-                yield pa.RecordBatch.from_arrays([pa.array([name])], ["run"])
+                    else:
+                        out.write(held)
+                if out is not None:
+                    yield out.manifest()
+
+    return jobs.mapInArrow(run, INDEX_SQL if to is None else PIECE)
 
-    return ranges.mapInArrow(run, INDEX_SQL if to is None else "run string")
+
+def edges(marks: DataFrame, rows: int, total: int) -> list[tuple[Key | None, Key | None]]:
+    """Ranges of about ``rows`` captures each, from the runs' marks.
+
+    About four marks for each range are picked by a hash and collected.
+    """
+    n = total // rows + 1
+    if n == 1:
+        return [(None, None)]
+    share = min(1.0, 4 * n * MARK_ROWS / max(1, total))
+    picked = marks.distinct().filter(F.pmod(F.xxhash64("url_key", "stamp"), F.lit(1 << 20)) < (1 << 20) * share).orderBy("url_key", "stamp").collect()
+    step = max(1, len(picked) // n)
+    cuts = [None, *((r["url_key"], r["stamp"]) for r in picked[step::step]), None]
+    return list(zip(cuts, cuts[1:]))
 
 
 def merged_index(spark: SparkSession, runs: DataFrame, folder: str) -> DataFrame:
     """All captures in the order of key, timestamp and page: one part per range."""
-    names = [r["run"] for r in runs.select("run").collect()]  # file names: one for each archive
-    mark = "struct<url_key: string, stamp: long>"
-    job = f"lo {mark}, hi {mark}, runs array<string>"
-    level = 0
-    while len(names) > FAN_IN:
-        groups = [(None, None, names[i : i + FAN_IN]) for i in range(0, len(names), FAN_IN)]
-        level += 1
-        jobs = spark.createDataFrame(groups, job).repartition(len(groups))
-        names = [r["run"] for r in scratch.cut(_merge(jobs, folder, f"{folder}/level{level}"), "level").collect()]
+    job = f"of long, lo {MARK}, hi {MARK}"
     total = runs.agg(F.sum("n")).first()[0] or 0
-    n = total // RANGE_ROWS + 1
-    marks = runs.select(F.inline("marks")).distinct()
-    known = max(1, total // 256)
-    # about n of the runs' marks become the ranges' bounds
-    chosen = marks.filter(F.pmod(F.xxhash64("url_key", "stamp"), F.lit(1 << 20)) < (1 << 20) * min(1.0, 4 * n / known)).orderBy("url_key", "stamp").collect() if n > 1 else []
-    step = max(1, len(chosen) // n)
-    bounds = [(r["url_key"], r["stamp"]) for r in chosen[step::step]]
-    edges = [None, *bounds, None]
-    jobs = [(edges[i], edges[i + 1], names) for i in range(len(edges) - 1)] if names else []
+    known = [r | {"run": i} for i, r in enumerate(x.asDict(recursive=True) for x in runs.drop("marks").collect())]
+    numbers, level = runs.select(F.inline("marks")), 0
+    while max((p["run"] for p in known), default=0) >= FAN_IN:
+        groups = sorted({p["run"] // FAN_IN for p in known})
+        level += 1
+        # every group is cut at the same keys, so that a task writes about one file
+        cuts = edges(numbers, PIECE_ROWS * len(groups), total)
+        jobs = spark.createDataFrame([(g, lo, hi) for g in groups for lo, hi in cuts], job).repartition(len(groups) * len(cuts))
+        merged = scratch.cut(_merged(jobs, known, folder, f"{folder}/level{level}"), "level")
+        known = [x.asDict(recursive=True) for x in merged.drop("marks").collect()]
+        numbers = merged.select(F.inline("marks"))
+    jobs = [(0, lo, hi) for lo, hi in edges(numbers, RANGE_ROWS, total)] if known else []
     ranges = spark.createDataFrame(jobs, job)
-    return _merge(ranges.repartitionByRange(max(1, len(jobs)), "lo") if jobs else ranges, folder, None)
+    return _merged(ranges.repartitionByRange(len(jobs), "lo") if jobs else ranges, known, folder, None)
 
 
-def archive(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", stamp_col: str | None = None) -> DataFrame:
-    """Write ``pages`` as archives, read them back, and return the merged index of all captures."""
+@scratch.tidied
+def archive(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", stamp_col: str | None = None, folder: str | None = None) -> DataFrame:
+    """Write ``pages`` as archives, read them back, and return the merged index of all captures.
+
+    The archives go to ``folder``/archives. Without a folder they stand, as the
+    runs do that the index is merged from, in the shared folder until the
+    process ends.
+    """
     spark = pages.sparkSession
     html = F.coalesce(F.col(html_col).cast("string"), F.lit(""))
     seconds = F.col(stamp_col).cast("timestamp") if stamp_col else F.timestamp_seconds(F.lit(EPOCH) + F.pmod(F.col(id_col), F.lit(1 << 28)))
+    seconds = F.coalesce(seconds, F.timestamp_seconds(F.lit(EPOCH)))
     rows = pages.select(
         F.col(id_col).cast("long").alias("page_id"), F.coalesce(F.col(url_col).cast("string"), F.lit("")).alias("url"), html.alias("html"), F.sha1(html.cast("binary")).alias("digest"),
         F.date_format(seconds, "yyyy-MM-dd'T'HH:mm:ss'Z'").alias("stamp"),
     )
-    folder = scratch.fresh(spark, "warc")
+    own = scratch.fresh(spark, "warc")
+    scratch.hold(spark, own)
+    return _archived(rows, folder or own, own)
+
+
+def _archived(rows: DataFrame, folder: str, own: str) -> DataFrame:
     archives = write_archives(shared_payloads(rows), f"{folder}/archives")
     files = archives.select("archive")
-    runs = write_runs(files.repartition(max(1, files.count())), f"{folder}/runs")
-    return merged_index(spark, runs, folder)
+    runs = write_runs(files.repartition(max(1, files.count())), f"{own}/runs")
+    return merged_index(rows.sparkSession, runs, own)
