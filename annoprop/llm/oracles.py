@@ -30,25 +30,55 @@ SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, c
 FROM dw LEFT JOIN covered USING (rid) LEFT JOIN found USING (rid)
 """
 
-QUALITY = rf"""
+# The measurements, and a place for the bits of a version's thresholds.
+_MEASURED = rf"""
 WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t, {_SPACED.format(t='text')} AS w FROM documents),
-lines AS (SELECT rid, count(*) AS n_lines, count(*) - count(DISTINCT line) AS n_dup FROM (SELECT rid, unnest(string_split(t, chr(10))) AS line FROM d) WHERE regexp_matches(line, '[^\x20\x09-\x0D]') GROUP BY rid),
+cut AS (SELECT rid, regexp_replace(regexp_replace(line, '^[\x20\x09-\x0D]+', ''), '[\x20\x09-\x0D]+$', '') AS s, line FROM (SELECT rid, unnest(string_split(t, chr(10))) AS line FROM d) WHERE regexp_matches(line, '[^\x20\x09-\x0D]')),
+lines AS (
+  SELECT rid, count(*) AS n_lines, count(*) - count(DISTINCT line) AS n_dup, count(*) FILTER (regexp_matches(s, '^[-*•]')) AS n_bullets,
+    count(*) FILTER (regexp_matches(s, '(\.\.\.|…)$')) AS n_ellipses, count(*) FILTER (regexp_matches(s, '[.!?":;…]$')) AS n_ended
+  FROM cut GROUP BY rid
+),
 win AS (SELECT rid, i, list_slice(w, i, i + 2) AS x FROM (SELECT rid, w, unnest(generate_series(1, len(w) - 2)) AS i FROM d WHERE len(w) > 2)),
 twice AS (SELECT rid, i FROM (SELECT rid, i, count(*) OVER (PARTITION BY rid, x) AS n FROM win) WHERE n > 1),
 rep AS (SELECT rid, count(DISTINCT p) AS n FROM (SELECT rid, unnest([i, i + 1, i + 2]) AS p FROM twice) GROUP BY rid),
 m AS (
   SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(length(array_to_string(w, '')), 0) AS BIGINT) AS word_chars,
     CAST(len(regexp_extract_all(t, '[#*$%&|<>]')) AS BIGINT) AS n_symbols, coalesce(n_dup, 0) AS n_dup_lines, coalesce(n_lines, 0) AS n_lines,
-    coalesce(rep.n, 0) AS n_repeat_words, regexp_matches(t, '\p{{L}}') AS letters
+    coalesce(rep.n, 0) AS n_repeat_words, regexp_matches(t, '\p{{L}}') AS letters, len(list_distinct(w)) AS n_distinct, coalesce(list_max(list_transform(w, lambda x: strlen(x))), 0) AS longest_word,
+    len(regexp_extract_all(t, '[A-Za-z]|[^\x00-\x7F]')) AS n_letters, len(regexp_extract_all(t, '[0-9]')) AS n_digits, len(regexp_extract_all(t, '[A-Z]')) AS n_capitals,
+    coalesce(n_bullets, 0) AS n_bullets, coalesce(n_ellipses, 0) AS n_ellipses, coalesce(n_ended, 0) AS n_ended, len(regexp_extract_all(t, '://')) AS n_links,
+    len(regexp_extract_all(t, '[{{}}]')) AS n_braces, len(regexp_extract_all(t, '[\x00-\x08\x0E-\x1F\x7F]')) AS n_control
   FROM d LEFT JOIN lines USING (rid) LEFT JOIN rep USING (rid)
-),
-b AS (
-  SELECT *, CAST((n_words < 50)::INT + 2 * (100 * n_repeat_words > 50 * n_words)::INT + 4 * (10 * n_symbols > 3 * n_words)::INT + 8 * (word_chars < 2 * n_words OR word_chars > 15 * n_words)::INT
-    + 16 * (n_dup_lines >= 3 AND 100 * n_dup_lines > 50 * n_lines)::INT + 32 * (NOT letters)::INT AS BIGINT) AS failed_bits
-  FROM m
-)
+)"""
+
+
+def _conditions(few: int, windows: int, symbols: int, repeated: int, digits: int, capitals: int) -> list[str]:
+    """What each rule fails, in the order of the bits; thresholds that differ between versions are parameters."""
+    several = "n_lines >= 5"
+    return [
+        f"n_words < {few}", f"100 * n_repeat_words > {windows} * n_words", f"100 * n_symbols > {symbols} * n_words", "word_chars < 2 * n_words OR word_chars > 15 * n_words",
+        f"n_dup_lines >= 3 AND 100 * n_dup_lines > {repeated} * n_lines", "NOT letters", "n_words > 10000000", "longest_word > 1000", f"100 * n_digits > {digits} * word_chars",
+        f"100 * n_capitals > {capitals} * n_letters", f"{several} AND 100 * n_bullets > 90 * n_lines", f"{several} AND 100 * n_ellipses > 50 * n_lines", f"{several} AND n_ended = 0",
+        "n_words >= 500 AND 100 * n_distinct < 3 * n_words", "100 * n_links > 20 * n_words", "100 * n_braces > 20 * n_words", "100 * n_control > 5 * word_chars",
+    ]
+
+
+def _bits(conditions: list[str]) -> str:
+    return "CAST(" + " + ".join(f"{1 << i} * ({c})::INT" for i, c in enumerate(conditions)) + " AS BIGINT)"
+
+
+_FIRST, _SECOND = _conditions(50, 50, 30, 50, 50, 70), _conditions(100, 30, 10, 30, 20, 30)
+QUALITY = f"""{_MEASURED},
+b AS (SELECT *, {_bits(_FIRST)} AS failed_bits FROM m)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, failed_bits % 4 > 0 AS base_failed, failed_bits = 0 AS kept, failed_bits FROM b
 """
+# Names of the rules in the order of their bits.
+_RULES = "few_words repeated_windows symbols word_length repeated_lines no_letters many_words long_word digits capitals bullets ellipses open_lines few_distinct links braces control".split()
+ABLATION = f"{_MEASURED}, b AS (SELECT 'corpus-2' AS policy, {_bits(_FIRST)} AS bits FROM m UNION ALL SELECT 'strict-1', {_bits(_SECOND)} FROM m), r AS (SELECT * FROM (VALUES " + ", ".join(f"('{r}', {1 << i})" for i, r in enumerate(_RULES)) + """) v(rule, bit))
+SELECT rule, policy, count(*) FILTER (bits & bit > 0) AS n_failed, count(*) FILTER (bits = bit) AS n_failed_alone, count(*) FILTER (bits & ~bit = 0) AS n_kept_without
+FROM b CROSS JOIN r GROUP BY rule, policy
+"""
 
 LINKED = rf"""
 WITH RECURSIVE d AS (
@@ -73,4 +103,4 @@ SELECT page_id, CAST(n AS BIGINT) AS payload_bytes, sha1(h) AS payload_digest,
 FROM k
 """
 
-ORACLES = {"op1_decontaminate": CONTAMINATION, "op6_quality_rules": QUALITY, "op7_ngram_join": LINKED, "op10_warc": ARCHIVES}
+ORACLES = {"op1_decontaminate": CONTAMINATION, "op6_quality_rules": QUALITY, "quality_ablation": ABLATION, "op7_ngram_join": LINKED, "op10_warc": ARCHIVES}

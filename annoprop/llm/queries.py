@@ -37,7 +37,11 @@ def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = pii.scan(table(spark, sf_dir, "documents"))
     base = F.filter("found", lambda s: s["kind"].isin(*pii.BASE))
     counts = [F.size(pii.only("found", k)).cast("long").alias(f"n_{k}") for k in pii.BASE]
-    return found.select("doc_id", *counts, F.sha2(pii.listed(base).cast("binary"), 256).alias("base_sha256"), pii.listed(F.col("found")).alias("spans"))
+    secrets = F.size(pii.only("found", "key")) + F.size(pii.only("found", "secret"))
+    return found.select(
+        "doc_id", *counts, F.sha2(pii.listed(base).cast("binary"), 256).alias("base_sha256"), pii.listed(F.col("found")).alias("spans"),
+        secrets.cast("long").alias("n_secret"), pii.scored(F.col("found")).alias("scores"),
+    )
 
 
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -57,13 +61,20 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    book = quality.ledger(table(spark, sf_dir, "documents"))
+    book = quality.stored(table(spark, sf_dir, "documents"))
     return book.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
-        (~quality.passes("base-1")).alias("base_failed"), quality.passes("corpus-1").alias("kept"), F.col("failed").alias("failed_bits"),
+        (~quality.passes("base-1")).alias("base_failed"), quality.passes("corpus-2").alias("kept"), F.col("failed").alias("failed_bits"),
     )
 
 
+def quality_ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each rule of two policies removes, from one ledger."""
+    book = quality.stored(table(spark, sf_dir, "documents"))
+    found = [quality.ablation(book, p).withColumn("policy", F.lit(p)) for p in ("corpus-2", "strict-1")]
+    return found[0].unionByName(found[1])
+
+
 def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.link(table(spark, sf_dir, "documents"), width=4, percent=85).select("doc_id", "n_shingles", "component_id")
 
@@ -91,4 +102,5 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_token_counts": op8_token_counts,
     "op9_mixing": op9_mixing,
     "op10_warc": op10_warc,
+    "quality_ablation": quality_ablation,
 }

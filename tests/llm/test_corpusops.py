@@ -43,6 +43,7 @@ def test_contamination(spark, frame):
     docs = [(1, None), (2, ""), (3, items[0][1]), (4, f"x {items[0][1].upper()}, y"), (5, sentence(rng, 300) + " SHORT, item " + items[4][1]), (6, "short items"), (7, "é " + "the " * 40), (8, "É " + "the " * 11), (9, sentence(rng, 5000))]
     docs += [(20, items[4][1]), (20, items[4][1]), (20, "another text"), (None, items[4][1])]
     bench = spark.createDataFrame(items, "item_id long, text string").selectExpr("*", "'x' AS word", "'x' AS key")
+    # 30: windows meet documents by shuffles
     for block in (decontaminate.BLOCK_WORDS, 30):
         got = decontaminate.decontaminate(frame(docs, extra=True), bench, block_words=block).collect()
         assert sorted((str(r["doc_id"]), r["n_words"], r["n_hit"], ",".join(r["item_ids"])) for r in got) == sorted((str(i), *hits(t, items)) for i, t in docs)
@@ -54,12 +55,27 @@ def test_contamination(spark, frame):
     assert len(none) == len(docs) and not any(r["contaminated"] for r in none)
 
 
+def test_items_without_id_hit_but_are_not_listed(spark, frame):
+    bench = spark.createDataFrame([(None, "one two three"), (7, "four five")], "item_id long, text string")
+    got = {r["doc_id"]: r for r in decontaminate.decontaminate(frame([(1, "one two three"), (2, "four five"), (3, "six")]), bench).collect()}
+    assert [(got[i]["n_hit"], got[i]["item_ids"], got[i]["contaminated"]) for i in (1, 2, 3)] == [(3, [], True), (2, ["7"], True), (0, [], False)]
+
+
+def test_word_counts_at_the_ends(frame, spark):
+    texts = ["", " ", "a", " a", "a ", " a b ", "..", "É x", "a.b", "x" * 5000]
+    got = {r["i"]: r["n"] for r in spark.createDataFrame(list(enumerate(texts)), "i int, t string").select("i", decontaminate.n_words(F.col("t")).alias("n")).collect()}
+    assert [got[i] for i in range(len(texts))] == [len(words(t)) for t in texts]
+
+
 def check_shards(rows, docs, n):
     assert len(rows) == len(docs)
     counts = Counter(r["shard"] for r in rows)
     assert max(counts.values(), default=0) - min((counts.get(i, 0) for i in range(n))) <= 1
     for s in counts:
         assert sorted(r["slot"] for r in rows if r["shard"] == s) == list(range(counts[s]))
+    text = lambda r: (r["size"], r["text_crc32"])
+    copies, there = Counter(map(text, rows)), Counter((text(r), r["shard"]) for r in rows)
+    assert all(r["copies"] == copies[text(r)] and r["apart"] == copies[text(r)] - there[text(r), r["shard"]] for r in rows)
     assert Counter((r["doc_id"], r["size"], r["text_crc32"]) for r in rows) == Counter((i, len((t or "").encode()) + 1, zlib.crc32((t or "").encode())) for i, t in docs)
 
 
@@ -283,15 +299,43 @@ def test_archives(spark):
     assert warc.archive(df.limit(0)).count() == 0
 
 
+def test_archives_of_null_and_repeated_ids(spark):
+    big, other = "b" * 1200, "o" * 1300
+    pages = [(None, "http://a.example.com/1", big), (None, None, None), (3, "http://a.example.com/2", big), (3, "http://a.example.com/2", big), (3, "http://a.example.com/3", "x"), (None, "http://a.example.com/4", other), (2, "http://a.example.com/2", big)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string").selectExpr("*", "'x' AS run", "'x' AS lo")
+    got = warc.archive(df).collect()
+    found = Counter((r["page_id"], r["payload_bytes"], r["record_type"], r["refers_to"]) for r in got)
+    assert found == Counter({(None, 1200, "revisit", 3): 1, (None, 0, "response", None): 1, (3, 1200, "response", None): 2, (3, 1, "response", None): 1, (None, 1300, "response", None): 1, (2, 1200, "revisit", 3): 1})
+
+
+def test_archives_go_to_a_folder(spark, tmp_path):
+    pages = spark.createDataFrame([(1, "http://a.example.com", "x"), (2, "http://b.example.com", "y")], "page_id long, url string, html string")
+    assert warc.archive(pages, folder=f"file://{tmp_path}/own").count() == 2
+    names = list((tmp_path / "own" / "archives").glob("*.warc.gz"))
+    assert names
+    import gzip
+
+    text = b"".join(gzip.decompress(n.read_bytes()) for n in names)
+    ids = re.findall(rb"WARC-Record-ID: (\S+)", text)
+    assert len(set(ids)) == 2 and text.count(b"WARC/1.1") == 2
+
+
 def test_merge_in_passes(spark, monkeypatch):
     monkeypatch.setattr(warc, "FAN_IN", 3)
     monkeypatch.setattr(warc, "RUN_ROWS", 7)
     monkeypatch.setattr(warc, "RANGE_ROWS", 40)
+    monkeypatch.setattr(warc, "PIECE_ROWS", 25)
+    monkeypatch.setattr(warc, "MARK_ROWS", 2)
     monkeypatch.setattr(warc, "ARCHIVE_BYTES", 3000)
     pages = spark.range(300).selectExpr("id AS page_id", "concat('http://h', id % 3, '.example.com/', hash(id)) AS url", "repeat('x', CAST(id % 50 AS INT) * 40) AS html")
     got = warc.archive(pages.repartition(4)).collect()
     keys = [(r["url_key"], r["stamp"], r["page_id"]) for r in got]
-    assert len(got) == 300 and keys == sorted(keys)
+    assert len(got) == 300 and keys == sorted(keys) and len({r["page_id"] for r in got}) == 300
+
+
+def test_merge_work_is_cut_by_key():
+    pieces = [(("b", 1), ("d", 1), "one"), (("d", 2), ("f", 9), "two"), (("a", 0), ("z", 0), "three")]
+    assert warc.overlapping(pieces, ("d", 2), ("e", 0)) == ["two", "three"] and warc.overlapping(pieces, None, ("b", 1)) == ["three"] and warc.overlapping(pieces, ("d", 1), None) == ["one", "two", "three"]
 
 
 def test_loser_tree():
@@ -334,4 +378,142 @@ def test_stages_leave_other_columns_alone(spark, frame):
 
 
 def test_registered():
-    assert [n.split("_")[0] for n in sorted(queries.QUERIES, key=lambda n: int(n[2:].split("_")[0]))] == [f"op{k}" for k in range(1, 11)]
+    numbered = [n for n in queries.QUERIES if n.startswith("op")]
+    assert [n.split("_")[0] for n in sorted(numbered, key=lambda n: int(n[2:].split("_")[0]))] == [f"op{k}" for k in range(1, 11)]
+    assert set(queries.QUERIES) - set(numbered) == {"quality_ablation"}
+
+
+def linked_rows(n_groups, size, part):
+    """Groups of equal texts that make up that part of all rows; the others stand alone."""
+    n = n_groups * size
+    return [(i, f"text {i // size}") for i in range(n)] + [(n + i, f"alone {i}") for i in range(int(n / part) - n)]
+
+
+@pytest.mark.parametrize("part", [0.6, 0.95, 1.0])
+def test_small_groups_stay_whole_under_load(frame, part):
+    docs = linked_rows(400, 4, part)
+    rows = sharding.shard(frame(docs)).collect()
+    check_shards(rows, docs, 16)
+    cut = {(r["size"], r["text_crc32"]) for r in rows if r["apart"]}
+    assert len(cut) <= 16
+
+
+def test_permutations(spark):
+    for n in (1, 2, 3, 7, 10, 64, 990, 2500):
+        for seed in (5, 6):
+            got = [r["p"] for r in spark.range(n).orderBy("id").select(mixing.permuted(F.col("id"), F.lit(n), F.lit(seed)).alias("p")).collect()]
+            assert sorted(got) == list(range(n))
+            # no shift, no affine map: neighbours' distances vary
+            if n >= 64:
+                assert len({(b - a) % n for a, b in zip(got, got[1:])}) > n / 3 and got != sorted(got)
+
+
+def test_left_over_slots_go_to_shards_after_the_last(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "SLOTS_PER_SHARD", 10)
+    plan = spark.createDataFrame([("a", 37), ("b", 5), (None, 61), ("c", 0)], "source string, slots long")
+    got = mixing.drawn(plan, 3).collect()
+    held = defaultdict(list)
+    for r in got:
+        held[r["source"]] += range(r["first"], r["first"] + r["n"])
+    assert {s: sorted(x) for s, x in held.items()} == {"a": list(range(37)), "b": list(range(5)), None: list(range(61))}
+    load = Counter()
+    for r in got:
+        load[r["shard"]] += r["n"]
+    assert max(load.values()) <= 10 and max(load) >= 11  # 103 slots: eleven shards are drawn
+
+
+@pytest.mark.parametrize("bits", [2, 16])
+def test_a_full_sketch_changes_nothing(frame, monkeypatch, bits):
+    # with four counters every list looks long at first
+    monkeypatch.setattr(ngram_join, "LEAST_BITS", bits)
+    monkeypatch.setattr(ngram_join, "MOST_BITS", bits)
+    monkeypatch.setattr(ngram_join, "ROW_BITS", min(bits, 16))
+    monkeypatch.setattr(ngram_join, "LIST_ROWS", 4)
+    rng = random.Random(15)
+    docs, common = [], sentence(rng, 30, 5000)
+    for g in range(3):
+        seed = sentence(rng, 120, 5000)
+        docs += [(len(docs) + j, near(rng, seed, j % 5)) for j in range(15)]
+    docs += [(len(docs) + j, common + " " + sentence(rng, 25 + j, 5000)) for j in range(20)]
+    got = ngram_join.link(frame(docs), width=4, percent=85).collect()
+    order = lambda x: tuple(map(str, x))
+    assert sorted(((r["doc_id"], r["n_shingles"], r["component_id"]) for r in got), key=order) == sorted(plain_components(docs, 4, 85), key=order)
+
+
+def test_suffix_filter_never_drops_a_link():
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    for _ in range(300):
+        a = np.unique(rng.integers(0, 200, rng.integers(1, 80))).astype(np.uint64)
+        b = a.copy()
+        b = np.unique(np.concatenate((b[rng.random(len(b)) > rng.random() * 0.4], rng.integers(0, 200, rng.integers(0, 12)).astype(np.uint64))))
+        apart = len(np.setxor1d(a, b))
+        assert all(ngram_join.suffix_difference(a, b, most, d) <= apart for most in (0, 5, 1000) for d in (0, 1, 3, 6))
+        for percent in (80, 85):
+            common = len(np.intersect1d(a, b))
+            want = bool(len(b)) and 100 * common >= percent * (len(a) + len(b) - common)
+            assert not len(b) or ngram_join.similar(a, b, percent) == want
+
+
+def test_size_classes_of_similar_sets_are_neighbours(spark):
+    bounds = ngram_join.Bounds(85)
+    sizes = spark.range(1, 4000).select(F.col("id").alias("n"), bounds.size_class(F.col("id")).alias("c")).collect()
+    of = {r["n"]: r["c"] for r in sizes}
+    assert all(abs(of[a] - of[-(-85 * a // 100)]) <= 1 for a in of)
+
+
+def test_tables_of_operators_go(spark, frame):
+    from annoprop.llm import scratch
+
+    docs = frame([(i, f"some words of text {i % 7} go here and there") for i in range(40)])
+    for make in (lambda: sharding.shard(docs), lambda: ngram_join.link(docs), lambda: mixing.mix(docs), lambda: langid.keep_identified(docs)):
+        before = set(scratch._LEFT)
+        out = make()
+        made = set(scratch._LEFT) - before
+        assert made == scratch.read_by(out) - before
+        out.collect()
+        scratch.release(out)
+        assert not set(scratch._LEFT) - before
+
+
+def test_failed_operators_leave_nothing(spark, frame):
+    from annoprop.llm import scratch
+
+    @scratch.tidied
+    def failing(docs):
+        scratch.cut(docs, "lost")
+        raise ValueError("on the way")
+
+    before = set(scratch._LEFT)
+    with pytest.raises(ValueError):
+        failing(frame([(1, "a")]))
+    assert set(scratch._LEFT) == before
+
+
+def test_pipeline_end_to_end(spark, sf, tmp_path):
+    """run() on a small table with planted copies, passages and texts without letters, against its stages by brute force."""
+    rng = random.Random(21)
+    items = [(k, sentence(rng, 14)) for k in range(3)]
+    spark.createDataFrame(items, "item_id long, text string").coalesce(1).write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs = []
+    for i in range(60):
+        docs.append((i, " ".join(rng.choice(["the", "and", "word", "thing", "house", "tree"]) + f"{rng.choice('abcdefgh')}{rng.choice('klmnop')}" for _ in range(rng.randrange(30, 90))), "en", rng.choice("abc"), None))
+    docs += [(100 + i, docs[i][1], "en", "a", None) for i in range(5)]  # copies
+    docs += [(200, docs[7][1] + " " + items[0][1], "en", "b", None), (201, "12 34 -- 56", "en", "b", None), (202, None, None, None, None)]
+    spark.createDataFrame(docs, "doc_id long, text string, lang string, source string, n_chars long").coalesce(2).write.parquet(f"{tmp_path}/documents.parquet")
+    kept = [(i, t, s) for i, t, _, s, _ in docs if t and any(c.isalpha() for c in t)]
+    least = {c for _, n, c in plain_components([(i, t) for i, t, _ in kept], 5, 80) if n}
+    kept = [(i, t, s) for i, t, s in kept if i in least and not hits(t, items)[1]]
+    assert 200 not in {i for i, _, _ in kept} and not {i for i, _, _ in kept} & set(range(100, 105))
+    size = Counter()
+    for _, t, s in kept:
+        size[s] += len(t.split())
+    want = plain_targets(size)
+    rows = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    texts = {i: t for i, t, _ in kept}
+    assert {r["doc_id"] for r in rows} <= set(texts)
+    assert len(rows) == len({(r["shard"], r["slot"]) for r in rows}) and max(Counter(r["shard"] for r in rows).values()) - min(Counter(r["shard"] for r in rows).values()) <= 1
+    words_out = sum(want.values())
+    mixed = corpus_pipeline.mixture(spark, spark.createDataFrame([(i, t, None, s, None) for i, t, s in kept], "doc_id long, text string, lang string, source string, n_chars long"), "").collect()
+    assert abs(sum(len(r["text"].split()) for r in mixed) - words_out) <= 3 and Counter((r["doc_id"], len(r["text"]) + 1) for r in mixed) == Counter((r["doc_id"], r["size"]) for r in rows)

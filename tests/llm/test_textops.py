@@ -58,11 +58,12 @@ def test_quality_measures_and_policies(frame):
     for i, t in docs:
         assert tuple(got[i][m] for m in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")) == plain_quality(t)
     assert {i for i, r in got.items() if r["failed"] & quality.BIT["few_words"]} == {i for i, t in docs if plain_quality(t)[0] < 50}
-    ablated = {r["rule"]: r for r in quality.ablation(book, "corpus-1").collect()}
+    ablated = {r["rule"]: r for r in quality.ablation(book, "corpus-2").collect()}
     for rule in quality.RULES:
         bit = quality.BIT[rule]
         assert ablated[rule]["n_failed"] == sum(r["failed"] & bit > 0 for r in got.values())
         assert ablated[rule]["n_failed_alone"] == sum(r["failed"] == bit for r in got.values())
+        assert ablated[rule]["n_kept_without"] == sum(r["failed"] & ~bit == 0 for r in got.values())
     assert quality.ledger(frame([])).count() == 0
     assert quality.repeated([b"a", b"b", b"c"] * 2) == 6 and quality.repeated([b"x"] * 2) == 0
 
@@ -152,3 +153,160 @@ def test_personal_data_digest(spark, sf):
     for r in spark.read.parquet(f"{sf}/documents.parquet").collect():
         text = ",".join(f"{k}:{a}:{b}" for a, _, b, k in base_spans(r["text"]))
         assert got[r["doc_id"]]["base_sha256"] == hashlib.sha256(text.encode()).hexdigest()
+
+
+BAD = [
+    ("long_word", "x" * 1200 + " word" * 60), ("digits", "12345678 ab " * 60), ("capitals", "SHOUTING LOUD " * 60), ("bullets", "- item one two\n" * 20 + "* more words here\n" * 20),
+    ("ellipses", "and so on ...\nwords go on\u2026\n" * 20), ("open_lines", "no end here\n" * 30), ("few_distinct", "same words " * 600), ("links", "see http://a.b word " * 40),
+    ("braces", "{ a } { b } " * 40), ("control", "\x01\x02ab " * 60),
+]
+
+
+def test_every_rule_of_the_ledger(frame, tmp_path):
+    docs = [(i, t) for i, (_, t) in enumerate(BAD)] + [(50, ". ".join(f"Word{k} stands{k} with number{k} alone" for k in range(40)) + ".")]
+    book = quality.stored(frame(docs, extra=True), f"{tmp_path}/ledger")
+    got = rows(book)
+    for i, (rule, _) in enumerate(BAD):
+        assert got[i]["failed"] & quality.BIT[rule], rule
+    assert got[50]["failed"] == 0 and {r["thresholds"] for r in got.values()} == {"thresholds-1"}
+
+
+def test_versions_of_thresholds_read_no_text(frame, monkeypatch):
+    docs = [(1, ". ".join(f"Word{k} stands{k} with number{k}" for k in range(18)) + "."), (2, "word " * 200)]
+    book = quality.stored(frame(docs))
+    assert [r["failed"] & quality.BIT["few_words"] for r in book.orderBy("doc_id").collect()] == [0, 0]
+    strict = quality.judged(book, "strict-1").withColumn("kept", quality.passes("strict-1"))
+    assert rows(strict)[1]["failed"] & quality.BIT["few_words"] and not rows(strict)[1]["kept"] and rows(strict)[1]["thresholds"] == "thresholds-2"
+    assert quality.judged(book, "corpus-2") is book
+    assert {r["rule"]: r["n_failed"] for r in quality.ablation(book, "strict-1").collect()}["few_words"] == 1
+
+
+def plain_licenses(text):
+    low = (text or "").translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"))
+    w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low)
+    phrases = {"mit": ["mit", "license"], "apache": ["apache", "license"], "gpl": ["general", "public", "license"]}
+    return len(w), sorted((k, label) for label, p in phrases.items() for k in range(len(w)) if w[k : k + len(p)] == p)
+
+
+def test_license_places_against_brute_force(spark, frame, sf):
+    import random
+
+    rng = random.Random(11)
+    parts = ["MIT", "license", "License", "apache", "General", "PUBLIC", "the", "gnu", "\u00e9", "version", "2", "license.", "-", "mitlicense", "\n"]
+    docs = [(i, rng.choice([" ", "-", "_ "]).join(rng.choice(parts) for _ in range(rng.randrange(40)))) for i in range(400)]
+    docs += [(1000 + r["doc_id"], r["text"]) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()]
+    docs += [(9000, "mit license. " * 3000), (9001, None), (9002, "")]
+    for i, r in rows(licenses.scan(frame(docs, extra=True))).items():
+        assert (r["n_words"], [(p["word"], p["label"]) for p in r["phrases"]]) == plain_licenses(dict(docs)[i]), i
+
+
+def standing_one_by_one(found):
+    taken = []
+    for start, end, priority, order in sorted(found, key=lambda f: (-f[2], f[0] - f[1], f[0], f[3])):
+        if not any(a <= start and end <= b for a, b, *_ in taken):
+            taken.append((start, end, priority, order))
+    return sorted(taken)
+
+
+def test_suppression_against_brute_force():
+    import random
+
+    import numpy as np
+
+    rng = random.Random(12)
+    for _ in range(200):
+        found = [(a := rng.randrange(20), a + 1 + rng.randrange(8), rng.randrange(3), k) for k in range(rng.randrange(1, 25))]
+        start, end, priority, order = np.array(found).T
+        kept = licenses.standing(start, end, priority, order)
+        assert sorted(f for f, k in zip(found, kept) if k) == standing_one_by_one(found)
+
+
+def test_many_detections_take_little_time():
+    import time
+
+    begun = time.process_time()
+    n, phrases, found = licenses.scan_text(b"licensed under the mit license. all rights reserved. " * 20000)
+    assert time.process_time() - begun < 2 and len(found) == 40000 and len(phrases) == 20000
+
+
+def test_signatures_meet_their_own_words():
+    for label, sentence in licenses.SENTENCES:
+        plain = re.sub(r"\.\{[^}]*\}", "someone", re.sub(r"\(\?:([^)|]*)[^)]*\)\??", r"\1", sentence))
+        _, _, found = licenses.scan_text(" ".join(plain.split()).title().encode())
+        assert label in {f[2] for f in found}, sentence
+
+
+def plain_bayes(train, texts):
+    """Counting n-grams with dictionaries, by the same hashing of single n-grams."""
+    import math
+    from collections import defaultdict
+
+    import numpy as np
+
+    def bins(t):
+        grams = langid.text_grams([t.encode()])[0]
+        return Counter(int(g) for g in grams if g < 1 << langid.BITS)
+
+    counts, n = defaultdict(Counter), Counter()
+    for t, k in train:
+        counts[k].update(bins(t))
+        n[k] += 1
+    out = []
+    for t in texts:
+        logs = {}
+        for k in sorted(n):
+            total = sum(counts[k].values()) + 0.5 * (1 << langid.BITS)
+            logs[k] = math.log(n[k] / sum(n.values())) + sum(c * math.log((counts[k][b] + 0.5) / total) for b, c in bins(t).items())
+        best = max(sorted(logs), key=lambda k: logs[k])
+        out.append((best, 1 / sum(np.exp(x - logs[best]) for x in logs.values())))
+    return out
+
+
+def test_language_against_plain_bayes(spark, frame, sf, monkeypatch):
+    docs = [(r["doc_id"], r["text"], r["lang"]) for r in spark.read.parquet(f"{sf}/documents.parquet").collect() if r["text"]][:150]
+    df = frame(docs)
+    held = {r["doc_id"] for r in df.filter(queries.held_out(F.col("doc_id"))).collect()}
+    got = rows(langid.identify(df, queries.held_out(F.col("doc_id"))))
+    want = plain_bayes([(t, k) for i, t, k in docs if i not in held and k is not None], [t for _, t, _ in docs])
+    for (i, t, _), (label, sure) in zip(docs, want):
+        if any(c.isalpha() for c in t):
+            assert got[i]["lang_pred"] == label and abs(got[i]["score"] - sure) < 1e-6
+    # held-out accuracy on whole documents
+    told = [(got[i]["lang_pred"], k) for i, t, k in docs if i in held and k is not None]
+    assert sum(a == b for a, b in told) >= 0.95 * len(told)
+
+
+def test_pieces_of_long_texts_add_up():
+    import numpy as np
+
+    text = ("Straße, élan 12 words and  more; " * 400).encode()
+    whole = langid.bins_of(langid.text_grams([text])[0])
+    total = np.zeros(1 << langid.BITS, int)
+    for piece in langid.pieces(text, 100):
+        at, n = langid.bins_of(langid.text_grams([piece])[0])
+        total[at] += n
+    assert (np.flatnonzero(total) == whole[0]).all() and (total[whole[0]] == whole[1]).all()
+    assert b"".join(langid.pieces(text, 100)) == text and max(map(len, langid.pieces(text, 100))) <= 200
+    run = "é".encode() * 5000
+    assert b"".join(langid.pieces(run, 64)) == run and all(p.decode() for p in langid.pieces(run, 64))
+    logs = np.random.default_rng(1).normal(size=((1 << langid.BITS) + 1, 3))
+    one = langid.score([text * 200], logs)
+    assert len(text) * 200 > langid.PIECE_BYTES and one[0].shape == (1,)
+
+
+def test_secrets_need_context(frame):
+    token = "04dbebab91ab85687d33eeaaf9ac699e1188f962"
+    docs = [(1, f'token = "{token}" rest'), (2, f"words {token} words"), (3, "AKIA" + "A1B2" * 4), (4, "-----BEGIN RSA PRIVATE KEY-----"), (5, "secret " + "x" * 40), (6, "a1" * 20000 + " token"), (7, "key ghp_" + "a1B2" * 9)]
+    got = rows(pii.scan(frame(docs)))
+    kinds = {i: [s["kind"] for s in r["found"]] for i, r in got.items()}
+    assert kinds[1] == ["secret"] and kinds[2] == [] and kinds[3] == ["key"] and kinds[4] == ["key"] and kinds[5] == [] and kinds[6] == ["secret"] and "key" in kinds[7]
+    assert docs[0][1][got[1]["found"][0]["start"] : got[1]["found"][0]["end"]] == token
+
+
+def test_words_wait_for_one_batch(monkeypatch):
+    from tokenizers import Tokenizer
+
+    monkeypatch.setattr(tokens, "CACHE_WORDS", 12)
+    t, c = Tokenizer.from_file(PATH), tokens.WordCounter(PATH)
+    texts = ["a b c", "don't. it's, 'S!", "d e f g h", "a b", None, "i j k l", " ".join(f"w{k}" for k in range(40)), "x.y! z; Å.", "a b c"]
+    assert c.count([None if x is None else x.encode() for x in texts]) == [len(t.encode(x or "", add_special_tokens=False).ids) for x in texts]
