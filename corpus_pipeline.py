@@ -40,8 +40,11 @@ STAGES = [("language", language), ("near_duplicates", near_duplicates), ("benchm
 ORACLE_SQL = None
 
 
+@scratch.tidied
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stages' last result; a stage's table goes once the next stage's is written."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
-        docs = scratch.cut(stage(spark, docs, sf_dir), f"stage-{name}")
+        before, docs = docs, scratch.cut(stage(spark, docs, sf_dir), f"stage-{name}")
+        scratch.release(before)
     return STAGES[-1][1](spark, docs, sf_dir)
