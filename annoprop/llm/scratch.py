@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from annoprop import shared
 
 #: Rows of ids or counts that a task of the last stage reads and writes.
-ROWS_PER_FILE = 500_000
+ROWS_PER_FILE = 200_000
 #: Files per core slot of a table of ids or counts, whatever its size.
 FILES_PER_SLOT = 2
 
