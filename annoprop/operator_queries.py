@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -489,10 +490,10 @@ def files_and_views(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = spark.read.parquet(f"{sf_dir}/supplier.parquet").select("s_suppkey", "s_name")
     found = {}
     for fmt in _FORMATS[:-1]:
-        path = shared.fresh(spark, fmt)
+        path = shared.temporary(spark, fmt)
         rows.write.format(fmt).save(path)
         found[fmt] = files.load(spark, path, ("s_suppkey",), "supplier", fmt, "s_suppkey bigint, s_name string", "address").formatted()
-    view = f"supplier_{shared.fresh(spark, 'view').rsplit('-', 1)[1]}"
+    view = f"supplier_{uuid.uuid4().hex}"
     rows.createTempView(view)
     found["view"] = files.from_view(spark, view, ("s_suppkey",), "supplier", "address").formatted()
     spark.catalog.dropTempView(view)
@@ -505,7 +506,7 @@ _STORED = f"SELECT x.s_suppkey, {_s('s_suppkey')} AS s_suppkey__anns, x.s_name,
 @register("sinks_read_back", stacked_sql({n: _STORED for n in ("nested", "naive_zip", "naive_sparse", "separate")}, "storage"))
 def sinks_read_back(spark: SparkSession, sf_dir: str) -> DataFrame:
     """An annotated table written in each storage and read again."""
-    rel, at = given(spark, sf_dir, "supplier"), shared.fresh(spark, "sinks")
+    rel, at = given(spark, sf_dir, "supplier"), shared.temporary(spark, "sinks")
     nested.save(nested.canonical(rel), f"{at}/nested", ("s_nationkey",))
     found = {"nested": base.keep(nested.read(spark, f"{at}/nested", rel.key), *rel.attrs)}
     for packing in ("zip", "sparse"):
@@ -522,7 +523,7 @@ _SAVED = workloads.three_way()
 @register("factored_read_back", everywhere_sql(_SAVED, {"id": [("lineitem", "l_suppkey"), ("supplier", "s_suppkey")], "name": [("part", "p_name")], "descr": [("supplier", "s_name")]}, heavy=True))
 def factored_read_back(spark: SparkSession, sf_dir: str) -> DataFrame:
     """An answer written as tuples and indexes, read again and put together."""
-    at = shared.fresh(spark, "factored")
+    at = shared.temporary(spark, "factored")
     got = factored.run(_SAVED, given_tables(spark, sf_dir, tables=tables_of(_SAVED)))
     got.save(at)
     rel = AnnotatedRelation(factored.read(spark, at, _SAVED.outs, got.own).materialized(), _SAVED.outs)
@@ -532,7 +533,7 @@ def factored_read_back(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("index_read_back", f"SELECT x.p_brand AS value, {united_sql(ann_sql('part', 'p_brand', 'x'))} AS anns FROM part x WHERE {ann_sql('part', 'p_brand', 'x')} IS NOT NULL GROUP BY 1")
 def index_read_back(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A value index written twice over: each annotation counts once."""
-    at = shared.fresh(spark, "index")
+    at = shared.temporary(spark, "index")
     rel = given(spark, sf_dir, "part")
     valueindex.save(rel, "p_brand", at)
     valueindex.save(rel, "p_brand", at, "append")

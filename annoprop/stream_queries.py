@@ -89,6 +89,6 @@ def stream_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("stream_index", f"SELECT x.event_type AS value, count(DISTINCT {_A}) AS n, md5({united_sql(_A)}) AS md5 FROM events x GROUP BY 1")
 def stream_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A value index kept up by a stream."""
-    at = shared.fresh(spark, "stream-index")
+    at = shared.temporary(spark, "stream-index")
     stream.maintain_index(demo.events(spark, sf_dir), "event_type", f"{at}/index", f"{at}/checkpoint").awaitTermination()
     return valueindex.read(spark, f"{at}/index", "events", "event_type").select("value", F.size("anns").cast("long").alias("n"), F.md5(F.array_join("anns", "|").cast("binary")).alias("md5"))

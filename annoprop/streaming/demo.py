@@ -19,7 +19,7 @@ def events(spark: SparkSession, sf_dir: str, watermark: str = "1 day") -> Annota
 
 def ended(df: DataFrame, label: str) -> DataFrame:
     """What a stream has appended by its end."""
-    path = shared.fresh(df.sparkSession, label)
+    path = shared.temporary(df.sparkSession, label)
     stream.sink(df, "append", f"{path}/checkpoint", path=f"{path}/rows").awaitTermination()
     return df.sparkSession.read.schema(df.schema).parquet(f"{path}/rows")
 

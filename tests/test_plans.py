@@ -253,3 +253,16 @@ def test_shared_folder_is_asked_for(spark, monkeypatch):
 
     with pytest.raises(RuntimeError):
         shared.root(Far)
+
+
+def test_temporary_folders_go(spark):
+    from annoprop import shared
+
+    path = shared.temporary(spark, "gone")
+    spark.range(3).write.parquet(path)
+    assert path in shared.standing() and spark.read.parquet(path).count() == 3
+    shared.remove(path)
+    assert path not in shared.standing()
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        spark.read.parquet(path)
+    shared.remove(path)  # again: nothing to do
