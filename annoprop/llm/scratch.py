@@ -10,7 +10,6 @@ its result doesn't read. What a result does read stays until
 
 from __future__ import annotations
 
-import atexit
 import gc
 from collections.abc import Callable
 from contextvars import ContextVar
@@ -25,11 +24,8 @@ ROWS_PER_FILE = 200_000
 #: Files per core slot of a table of ids or counts, whatever its size.
 FILES_PER_SLOT = 2
 
-fresh, drop = shared.fresh, shared.drop
 #: Folders written by the operators that are running, innermost last.
 _MADE: ContextVar[tuple[list[str], ...]] = ContextVar("made", default=())
-#: Folders that results still read.
-_LEFT: dict[str, SparkSession] = {}
 
 
 def cut(df: DataFrame, label: str, rows: int | None = None) -> DataFrame:
@@ -39,11 +35,12 @@ def cut(df: DataFrame, label: str, rows: int | None = None) -> DataFrame:
     reads about so many at most. They go to one file for each ROWS_PER_FILE, or
     to a few for each core slot; without it files are as many as tasks.
     """
-    path = fresh(df.sparkSession, label)
+    path = shared.temporary(df.sparkSession, label)
+    if made := _MADE.get():
+        made[-1].append(path)
     if rows is not None:
         df = df.coalesce(max(rows // ROWS_PER_FILE + 1, FILES_PER_SLOT * df.sparkSession.sparkContext.defaultParallelism))
     df.write.parquet(path)
-    note(df.sparkSession, path)
     if rows is None:
         # shuffle files of the steps before go once the driver has collected what refers to them
         gc.collect()
@@ -51,21 +48,14 @@ def cut(df: DataFrame, label: str, rows: int | None = None) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def note(spark: SparkSession, path: str) -> None:
-    """A folder that the running operator wrote."""
-    _LEFT[path] = spark
-    if made := _MADE.get():
-        made[-1].append(path)
-
-
-def hold(spark: SparkSession, path: str) -> None:
+def held(spark: SparkSession, label: str) -> str:
     """A folder that a result reads outside its plan: it stays until the process ends."""
-    _LEFT[path] = spark
+    return shared.temporary(spark, label)
 
 
 def read_by(df: DataFrame) -> set[str]:
     """The folders of this module that ``df`` reads."""
-    names, found = {p.rsplit("/", 1)[-1]: p for p in _LEFT}, set()
+    names, found = {p.rsplit("/", 1)[-1]: p for p in shared.standing()}, set()
     leaves = df._jdf.queryExecution().analyzed().collectLeaves()
     for leaf in map(leaves.apply, range(leaves.size())):
         if leaf.getClass().getSimpleName() == "LogicalRelation" and leaf.relation().getClass().getSimpleName() == "HadoopFsRelation":
@@ -74,12 +64,6 @@ def read_by(df: DataFrame) -> set[str]:
     return found
 
 
-def _forget(path: str) -> None:
-    spark = _LEFT.pop(path, None)
-    if spark is not None:
-        drop(spark, path)
-
-
 def tidied(operator: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
     """Of what the operator writes, only what its result reads is left."""
 
@@ -96,7 +80,7 @@ def tidied(operator: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
             _MADE.reset(token)
             for path in mine:
                 if path not in kept:
-                    _forget(path)
+                    shared.remove(path)
                 elif outer := _MADE.get():
                     outer[-1].append(path)
 
@@ -106,13 +90,4 @@ def tidied(operator: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
 def release(df: DataFrame) -> None:
     """Remove the written tables that ``df`` reads; nothing that reads them can run afterwards."""
     for path in read_by(df):
-        _forget(path)
-
-
-@atexit.register
-def _end() -> None:
-    for path in list(_LEFT):
-        try:
-            _forget(path)
-        except Exception:  # noqa: BLE001, the session has ended before
-            _LEFT.clear()
+        shared.remove(path)

@@ -427,8 +427,7 @@ def archive(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", htm
         F.col(id_col).cast("long").alias("page_id"), F.coalesce(F.col(url_col).cast("string"), F.lit("")).alias("url"), html.alias("html"), F.sha1(html.cast("binary")).alias("digest"),
         F.date_format(seconds, "yyyy-MM-dd'T'HH:mm:ss'Z'").alias("stamp"),
     )
-    own = scratch.fresh(spark, "warc")
-    scratch.hold(spark, own)
+    own = scratch.held(spark, "warc")
     return _archived(rows, folder or own, own)
 
 

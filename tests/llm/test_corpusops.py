@@ -265,7 +265,7 @@ def test_hashes_of_long_buffers_are_cut_between_words():
 
 def test_components(spark):
     rng = random.Random(8)
-    edges = [(rng.randrange(60), rng.randrange(60)) for _ in range(45)] + [(100 + i, 101 + i) for i in range(30)] + [(7, 7)]
+    edges = [(rng.randrange(60), rng.randrange(60)) for _ in range(45)] + [(100 + i, 101 + i) for i in range(30)] + [(7, 7), (None, 3), (4, None)]
     root = {}
 
     def find(a):
@@ -275,7 +275,7 @@ def test_components(spark):
         return a
 
     for a, b in edges:
-        if a != b:
+        if a != b and None not in (a, b):
             x, y = sorted((find(a), find(b)))
             root[y] = x
     got = {r["node"]: r["root"] for r in components.components(spark.createDataFrame(edges, "u long, v long")).collect()}
@@ -464,20 +464,22 @@ def test_size_classes_of_similar_sets_are_neighbours(spark):
 
 
 def test_tables_of_operators_go(spark, frame):
+    from annoprop import shared
     from annoprop.llm import scratch
 
     docs = frame([(i, f"some words of text {i % 7} go here and there") for i in range(40)])
     for make in (lambda: sharding.shard(docs), lambda: ngram_join.link(docs), lambda: mixing.mix(docs), lambda: langid.keep_identified(docs)):
-        before = set(scratch._LEFT)
+        before = shared.standing()
         out = make()
-        made = set(scratch._LEFT) - before
+        made = shared.standing() - before
         assert made == scratch.read_by(out) - before
         out.collect()
         scratch.release(out)
-        assert not set(scratch._LEFT) - before
+        assert not shared.standing() - before
 
 
 def test_failed_operators_leave_nothing(spark, frame):
+    from annoprop import shared
     from annoprop.llm import scratch
 
     @scratch.tidied
@@ -485,10 +487,10 @@ def test_failed_operators_leave_nothing(spark, frame):
         scratch.cut(docs, "lost")
         raise ValueError("on the way")
 
-    before = set(scratch._LEFT)
+    before = shared.standing()
     with pytest.raises(ValueError):
         failing(frame([(1, "a")]))
-    assert set(scratch._LEFT) == before
+    assert shared.standing() == before
 
 
 def test_pipeline_end_to_end(spark, sf, tmp_path):
