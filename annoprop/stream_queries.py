@@ -35,6 +35,15 @@ def stream_tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _windowed(demo.windows(spark, sf_dir))
 
 
+_SINCE = "2024-01-11 00:00:00"
+
+
+@register("stream_late_data", f"SELECT * FROM (SELECT date_trunc('day', x.ts) AS begins, date_trunc('day', x.ts) + INTERVAL 1 DAY AS ends, x.event_type, count(DISTINCT {_A}) AS n FROM events x WHERE x.ts >= TIMESTAMP '{_SINCE}' GROUP BY ALL) t WHERE ends <= {_CLOSED}")
+def stream_late_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events that come after their windows have closed are dropped."""
+    return _windowed(demo.late(spark, sf_dir, _SINCE))
+
+
 @register(
     "stream_sliding",
     f"SELECT * FROM (SELECT begins, begins + INTERVAL 2 DAY AS ends, event_type, count(DISTINCT a) AS n FROM (SELECT date_trunc('day', x.ts) - k * INTERVAL 1 DAY AS begins, x.event_type, {_A} AS a FROM events x, (VALUES (0), (1)) d(k)) t GROUP BY ALL) u WHERE ends <= {_CLOSED}",

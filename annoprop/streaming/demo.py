@@ -41,3 +41,18 @@ def event_types(spark: SparkSession, sf_dir: str) -> DataFrame:
     """
     new = stream.new_annotations(events(spark, sf_dir), ("event_type",), "ts")
     return ended(new, "marks").groupBy(F.date_trunc("day", "ts").alias("day"), "event_type").agg(F.count_distinct("ann").alias("n"))
+
+
+def late(spark: SparkSession, sf_dir: str, since: str) -> DataFrame:
+    """Closed days of a stream that gets the events from ``since`` on first, and all earlier ones when its watermark has passed them."""
+    at = shared.temporary(spark, "late")
+    rows = spark.read.schema(SCHEMA).parquet(f"{sf_dir}/events.parquet")
+    bound = F.lit(since).cast("timestamp_ntz")
+    parts = {"new": rows.filter(F.col("ts") >= bound), "old": rows.filter(F.col("ts") < bound)}
+    for name, part in parts.items():
+        part.write.parquet(f"{at}/in/{name}")
+        rel = stream.source(spark, f"{at}/in", SCHEMA, "events", ("event_id",), event_time="ts", watermark="1 day", recursiveFileLookup="true")
+        found = stream.distinct(rel, ("event_type",), "ts", size="1 day")
+        flat = found.select(F.col("window.start").alias("begins"), F.col("window.end").alias("ends"), "event_type", F.size(ann("event_type")).cast("long").alias("n"))
+        stream.sink(flat, "append", f"{at}/checkpoint", path=f"{at}/rows").awaitTermination()
+    return spark.read.schema(flat.schema).parquet(f"{at}/rows")
