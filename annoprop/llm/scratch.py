@@ -18,6 +18,7 @@ from functools import wraps
 from pyspark.sql import DataFrame, SparkSession
 
 from annoprop import shared
+from annoprop.llm import arrow
 
 #: Rows of ids or counts that a task of the last stage reads and writes.
 ROWS_PER_FILE = 200_000
@@ -40,7 +41,8 @@ def cut(df: DataFrame, label: str, rows: int | None = None) -> DataFrame:
         made[-1].append(path)
     if rows is not None:
         df = df.coalesce(max(rows // ROWS_PER_FILE + 1, FILES_PER_SLOT * df.sparkSession.sparkContext.defaultParallelism))
-    df.write.parquet(path)
+    with arrow.small_batches(df.sparkSession):
+        df.write.parquet(path)
     if rows is None:
         # shuffle files of the steps before go once the driver has collected what refers to them
         gc.collect()

@@ -519,3 +519,15 @@ def test_pipeline_end_to_end(spark, sf, tmp_path):
     words_out = sum(want.values())
     mixed = corpus_pipeline.mixture(spark, spark.createDataFrame([(i, t, None, s, None) for i, t, s in kept], "doc_id long, text string, lang string, source string, n_chars long"), "").collect()
     assert abs(sum(len(r["text"].split()) for r in mixed) - words_out) <= 3 and Counter((r["doc_id"], len(r["text"]) + 1) for r in mixed) == Counter((r["doc_id"], r["size"]) for r in rows)
+
+
+def test_small_batches_give_the_setting_back(spark):
+    from annoprop.llm import arrow
+
+    before = spark.conf.get(arrow._CONF)
+    with arrow.small_batches(spark), arrow.small_batches(spark):
+        assert spark.conf.get(arrow._CONF) == f"{arrow.BATCH_BYTES}b"
+    assert spark.conf.get(arrow._CONF) == before
+    with pytest.raises(ValueError), arrow.small_batches(spark):
+        raise ValueError
+    assert spark.conf.get(arrow._CONF) == before
