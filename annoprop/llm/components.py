@@ -26,7 +26,8 @@ def components(edges: DataFrame) -> DataFrame:
     before = _sum(now)
     while before[0]:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
+        # written first: a join of two plain shuffles can deal out a node with very many neighbours
+        least = scratch.cut(both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m")), "least", 2 * before[0])
         large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         under = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(under, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))

@@ -235,7 +235,8 @@ def shard(docs: DataFrame, n_shards: int = N_SHARDS, id_col: str = "doc_id", tex
     order = Window.partitionBy("h", "crc").orderBy("shard")
     ranges = cells.withColumn("hi", F.sum("n").over(order)).withColumn("lo", F.col("hi") - F.col("n"))
     groups = ranges.groupBy("h", "crc").agg(F.sort_array(F.collect_list(F.struct("lo", "hi", "shard"))).alias("ranges"))  # at most one for each shard
-    placed = rows.join(groups, ["h", "crc"], "left")
+    # written, so that members of one text are dealt out again by their part
+    placed = scratch.cut(rows.join(groups, ["h", "crc"], "left"), "placed", total)
     of_group = numbered(placed.filter("ranges is not null"), ["h", "crc"], ["doc_id"], "k", total)
     in_range = F.filter("ranges", lambda r: (F.col("k") >= r["lo"]) & (F.col("k") < r["hi"]))[0]
     copies = F.array_max("ranges.hi")
