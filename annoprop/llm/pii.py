@@ -19,6 +19,7 @@ gives an empty result.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -33,7 +34,7 @@ BASE = KINDS[:4]
 @dataclass(frozen=True)
 class Kind:
     name: str
-    gate: str  # a cheap pattern that every text with a span satisfies
+    gate: str | tuple[str, ...]  # a cheap pattern that every text with a span satisfies, or strings of which it holds one
     pattern: str
     score: float
     near: str  # words that raise the score
@@ -43,14 +44,14 @@ _D = "[A-Za-z0-9-]"
 _L = "[A-Za-z0-9._%+-]"
 _T = "[A-Za-z0-9_-]"
 PATTERNS = (
-    Kind("email", "@", rf"(?:\G|(?<!{_L})){_L}++@(?={_D}++\.{_D})[A-Za-z0-9.-]*?(?=\.\.|\.?(?![A-Za-z0-9.-]))", 0.8, "mail|contact|write|reach"),
+    Kind("email", ("@",), rf"(?:\G|(?<!{_L})){_L}++@(?={_D}++\.{_D})[A-Za-z0-9.-]*?(?=\.\.|\.?(?![A-Za-z0-9.-]))", 0.8, "mail|contact|write|reach"),
     Kind("ip", r"[0-9]\.[0-9]", r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", 0.6, "ip|address|host|server|login"),
     Kind("card", r"[0-9][ -]?[0-9][ -]?[0-9][ -]?[0-9]", r"(?<![0-9])(?<![0-9][ -])[0-9](?:[ -]?[0-9]){13,18}(?![ -]?[0-9])", 0.7, "card|visa|credit|payment|number"),
     Kind("phone", r"\+[0-9]", r"\+[0-9][ ().0-9-]+[0-9]", 0.6, "phone|call|tel|mobile|fax"),
     Kind("iban", "[A-Z]{2}[0-9]{2}", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])", 0.7, "iban|bank|account|konto|cuenta|compte"),
     Kind("ssn", "[0-9]{3}-[0-9]{2}-[0-9]{4}", r"(?<![0-9-])(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}(?![0-9-])", 0.4, "ssn|social|security|tax"),
-    Kind("key", "AKIA|gh[pousr]_|xox[abprs]-|PRIVATE KEY|eyJ", rf"-----BEGIN [A-Z ]{{0,20}}PRIVATE KEY-----|(?<!{_T})(?:AKIA[0-9A-Z]{{16}}|gh[pousr]_[A-Za-z0-9]{{36,}}+|xox[abprs]-[A-Za-z0-9-]{{10,}}+|eyJ{_T}{{8,}}+\.eyJ{_T}{{8,}}+\.{_T}++)(?!{_T})", 0.9, "key|token|secret"),
-    Kind("secret", f"{_T}{{32}}", rf"(?<!{_T})(?={_T}{{0,64}}[0-9]){_T}{{32,}}+", 0.35, "token|secret|password|passwd|pwd|api|auth|bearer|credential|key"),
+    Kind("key", ("AKIA", "ghp_", "gho_", "ghu_", "ghs_", "ghr_", "xox", "PRIVATE KEY", "eyJ"), rf"-----BEGIN [A-Z ]{{0,20}}PRIVATE KEY-----|(?<!{_T})(?:AKIA[0-9A-Z]{{16}}|gh[pousr]_[A-Za-z0-9]{{36,}}+|xox[abprs]-[A-Za-z0-9-]{{10,}}+|eyJ{_T}{{8,}}+\.eyJ{_T}{{8,}}+\.{_T}++)(?!{_T})", 0.9, "key|token|secret"),
+    Kind("secret", f"(?<!{_T}){_T}{{32}}", rf"(?<!{_T})(?={_T}{{0,64}}[0-9]){_T}{{32,}}+", 0.35, "token|secret|password|passwd|pwd|api|auth|bearer|credential|key"),
 )
 #: Spans of other kinds stand from this score.
 LEAST_SCORE = 0.5
@@ -105,7 +106,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     none = F.array().cast("array<string>")
     for k in PATTERNS:
-        gate = F.col("text").contains("@") if k.gate == "@" else F.col("text").rlike(k.gate)
+        gate = F.col("text").rlike(k.gate) if isinstance(k.gate, str) else reduce(lambda a, b: a | b, (F.col("text").contains(x) for x in k.gate))
         rows = rows.withColumn(f"hits_{k.name}", F.when(gate, F.regexp_extract_all(F.col("text"), F.lit(k.pattern), F.lit(0))).otherwise(none))
     rows = rows.withColumns({f"gaps_{k.name}": F.when(F.size(f"hits_{k.name}") > 0, F.split(F.col("text"), k.pattern, -1)).otherwise(none) for k in PATTERNS}).drop("text")
 
