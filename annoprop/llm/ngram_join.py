@@ -464,6 +464,16 @@ class Join:
         p = lists.join(hub, "gram").filter((F.col("root") != F.col("hub.root")) & self.bounds.lengths(n, m) & self.bounds.places(n, F.col("pos"), m, F.col("hub.pos")))
         return p.select(F.col("sid").alias("a"), F.col("hub.sid").alias("b"))
 
+    def every(self) -> DataFrame:
+        """Every pair of a list that the filters let pass, in lists cut by the sets' sizes."""
+        rows = self.lists.select("gram", "sid", "n", "pos")
+        size = self.bounds.size_class(F.col("n"))
+        a = rows.withColumn("size", F.explode(F.array(size - 1, size, size + 1))).alias("a")
+        b = rows.withColumn("size", size).alias("b")
+        na, nb = F.col("a.n"), F.col("b.n")
+        near = (F.col("a.sid") < F.col("b.sid")) & self.bounds.lengths(na, nb) & self.bounds.places(na, F.col("a.pos"), nb, F.col("b.pos"))
+        return a.join(b, (F.col("a.gram") == F.col("b.gram")) & (F.col("a.size") == F.col("b.size")) & near).select(F.col("a.sid").alias("a"), F.col("b.sid").alias("b"))
+
     def rest(self, lists: DataFrame) -> DataFrame:
         """Every pair of different components that the filters let pass.
 
@@ -482,8 +492,28 @@ class Join:
         return minor.join(every, (F.col("a.gram") == F.col("b.gram")) & (F.col("a.size") == F.col("b.size")) & other).select(F.col("a.sid").alias("a"), F.col("b.sid").alias("b"))
 
 
-def grouped(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
-    """Per row of ``docs``: doc_id, mark, n, root (null without grams) and component."""
+@dataclass
+class Prepared:
+    """A join before any pair is made."""
+
+    join: Join
+    rows: DataFrame  # doc_id, mark, text
+    members: DataFrame  # doc_id, mark, sid, n, p0..
+    classes: DataFrame  # sid, n, p0.., rep
+
+    def fetch(self, sids: DataFrame) -> None:
+        """The texts of one document of each class in ``sids``."""
+        total = self.join.n_classes
+        reps = self.classes.join(sids, "sid", "left_semi").select("sid", F.col("rep.doc_id").alias("doc_id"), F.col("rep.mark").alias("mark"), F.col("rep.rows").alias("rows"))
+        reps = scratch.cut(reps, "reps", total)
+        few, most, size = reps.agg(F.count(F.lit(1)), F.max("rows"), F.coalesce(F.sum(F.octet_length(F.col("doc_id").cast("string"))), F.lit(0))).first()
+        # few classes with short ids: their documents are picked without moving the others
+        light = few <= BROADCAST_PAIRS and size <= BROADCAST_BYTES
+        texts = joins.match(self.rows, F.broadcast(reps) if light else reps, ["doc_id", "mark"]).select("sid", "text")
+        self.join.texts = scratch.cut(texts.dropDuplicates(["sid"]) if (most or 1) > 1 else texts, "texts")
+
+
+def prepared(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> Prepared:
     rows = source(docs, id_col, text_col)
     bits = sketch_bits(rows)
     profiled = profile(rows, width, bits)
@@ -499,26 +529,53 @@ def grouped(docs: DataFrame, id_col: str, text_col: str, width: int, percent: in
     alike = members.filter("n > 0").groupBy("sid", "doc_id", "mark").agg(F.count(F.lit(1)).alias("rows"), F.first("n").alias("n"), *[F.first(p).alias(p) for p in PARITY])
     classes = alike.groupBy("sid").agg(F.first("n").alias("n"), *[F.first(p).alias(p) for p in PARITY], F.min(F.struct("doc_id", "mark", "rows")).alias("rep"))
     classes = scratch.cut(classes.join(lists.select("sid").distinct(), "sid", "left_semi"), "classes", total)
-    j = Join(lists, classes.drop("rep"), width, percent, listed, total)
+    return Prepared(Join(lists, classes.drop("rep"), width, percent, listed, total), rows, members, classes)
+
+
+def grouped(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
+    """Per row of ``docs``: doc_id, mark, n, root (null without grams) and component."""
+    made = prepared(docs, id_col, text_col, width, percent)
+    j, members = made.join, made.members
     first = j.passed(j.chains())
-    reps = classes.join(j.wanted(first), "sid", "left_semi").select("sid", F.col("rep.doc_id").alias("doc_id"), F.col("rep.mark").alias("mark"), F.col("rep.rows").alias("rows"))
-    reps = scratch.cut(reps, "reps", total)
-    few, most, size = reps.agg(F.count(F.lit(1)), F.max("rows"), F.coalesce(F.sum(F.octet_length(F.col("doc_id").cast("string"))), F.lit(0))).first()
-    # few classes with short ids: their documents are picked without moving the others
-    light = few <= BROADCAST_PAIRS and size <= BROADCAST_BYTES
-    texts = joins.match(rows, F.broadcast(reps) if light else reps, ["doc_id", "mark"]).select("sid", "text")
-    j.texts = scratch.cut(texts.dropDuplicates(["sid"]) if (most or 1) > 1 else texts, "texts")
+    made.fetch(j.wanted(first))
     j.verify(first)
     for _ in range(2):
         j.verify(j.passed(j.stars(j.open_lists())))
     j.verify(j.passed(j.rest(j.open_lists())))
     by_class = members.filter("n > 0").groupBy("sid").agg(F.min("doc_id").alias("least"))
-    rooted = scratch.cut(j.rooted(by_class), "rooted", total)
+    rooted = scratch.cut(j.rooted(by_class), "rooted", j.n_classes)
     named = rooted.select("sid", "root").join(rooted.groupBy("root").agg(F.min("least").alias("component")), "root")
     found = members.select("doc_id", "mark", "n", F.when(F.col("n") > 0, F.col("sid")).alias("sid")).join(named, "sid", "left")
     return found.select("doc_id", "mark", "n", "root", F.when(F.col("n") > 0, F.col("component")).otherwise(F.col("doc_id")).alias("component"))
 
 
+@scratch.tidied
+def pairs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
+    """Every link: pairs (a, b) of classes, a < b, and the membership (doc_id, mark, class_id, n_shingles) of all rows.
+
+    A class is one set of grams, so its rows link with each other as well.
+    Rows without words have no class. Each pair that the filters let pass is
+    verified once; there are as many pairs as the classes have links.
+    """
+    made = prepared(docs, id_col, text_col, width, percent)
+    j = made.join
+    passed = j.passed(j.every())
+    made.fetch(passed.select(F.explode(F.array("a", "b")).alias("sid")).distinct())
+    links = scratch.cut(j.verified(passed), "links").filter("linked").select("a", "b")
+    return links, made.members.select("doc_id", "mark", F.when(F.col("n") > 0, F.col("sid")).alias("class_id"), F.col("n").alias("n_shingles"))
+
+
+@scratch.tidied
+def link_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
+    """Per row of ``docs``: doc_id, mark, n_shingles, n_links (other rows it links with)."""
+    links, members = pairs(docs, id_col, text_col, width, percent)
+    size = scratch.cut(members.filter("class_id is not null").groupBy("class_id").agg(F.count(F.lit(1)).alias("rows")), "sizes")
+    ends = links.select(F.col("a").alias("class_id"), F.col("b").alias("other")).unionByName(links.select(F.col("b").alias("class_id"), F.col("a").alias("other")))
+    beside = ends.join(size.withColumnsRenamed({"class_id": "other", "rows": "there"}), "other").groupBy("class_id").agg(F.sum("there").alias("beside"))
+    counted = size.join(beside, "class_id", "left").select("class_id", (F.col("rows") - 1 + F.coalesce("beside", F.lit(0))).alias("n_links"))
+    return members.join(counted, "class_id", "left").select("doc_id", "mark", "n_shingles", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+
+
 @scratch.tidied
 def link(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """Per row of ``docs``: doc_id, mark (a hash of the text), n_shingles, component_id.

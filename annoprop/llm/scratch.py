@@ -66,7 +66,7 @@ def read_by(df: DataFrame) -> set[str]:
     return found
 
 
-def tidied(operator: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
+def tidied(operator: Callable[..., DataFrame | tuple[DataFrame, ...]]) -> Callable[..., DataFrame | tuple[DataFrame, ...]]:
     """Of what the operator writes, only what its result reads is left."""
 
     @wraps(operator)
@@ -76,7 +76,7 @@ def tidied(operator: Callable[..., DataFrame]) -> Callable[..., DataFrame]:
         kept: set[str] = set()
         try:
             result = operator(*args, **options)
-            kept = read_by(result)
+            kept = set().union(*map(read_by, result if isinstance(result, tuple) else (result,)))
             return result
         finally:
             _MADE.reset(token)

@@ -531,3 +531,23 @@ def test_small_batches_give_the_setting_back(spark):
     with pytest.raises(ValueError), arrow.small_batches(spark):
         raise ValueError
     assert spark.conf.get(arrow._CONF) == before
+
+
+def test_every_link_is_found(frame, monkeypatch):
+    monkeypatch.setattr(ngram_join, "LIST_ROWS", 5)
+    rng = random.Random(33)
+    docs = []
+    for g in range(3):
+        seed = sentence(rng, 100, 5000)
+        docs += [(len(docs) + j, near(rng, seed, j % 4)) for j in range(14)]
+    docs += [(100, docs[0][1]), (101, docs[0][1].upper()), (102, None), (103, "one two"), (103, "one two"), (104, "alone here")]
+    sets = [shingles(t, 4) for _, t in docs]
+    linked = lambda x, y: bool(x and y) and 100 * len(x & y) >= 85 * len(x | y)
+    got = ngram_join.link_counts(frame(docs, extra=True), width=4, percent=85).collect()
+    want = Counter((i, len(s), sum(linked(s, o) for k, o in enumerate(sets) if k != n)) for n, ((i, _), s) in enumerate(zip(docs, sets)))
+    assert Counter((r["doc_id"], r["n_shingles"], r["n_links"]) for r in got) == want
+    links, members = ngram_join.pairs(frame(docs), width=4, percent=85)
+    distinct = list({s for s in sets if s})
+    assert links.distinct().count() == links.count() == sum(linked(a, b) for k, a in enumerate(distinct) for b in distinct[:k])
+    assert members.count() == len(docs) and members.filter("class_id is null").count() == 1
+    assert ngram_join.link_counts(frame([])).count() == 0
