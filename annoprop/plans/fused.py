@@ -13,8 +13,9 @@ from annoprop.plans import body, estimate, merge
 from annoprop.translate.bins import fill
 
 
-#: Expected rows of a tuple below which they aren't combined before the shuffle.
+#: Expected rows of a tuple below which they aren't combined before the shuffle, where the query has so many rows at least.
 LEAN = 2.0
+LEAN_ROWS = 50_000
 
 
 def united(sources: list[AttrRef]) -> Column:
@@ -39,7 +40,7 @@ def run(f: Fragment, catalog: Catalog) -> DataFrame:
     rows = emitted(f, catalog)
     if body.key_covered(f, catalog):
         return rows.withColumns({ann(o): F.array_sort(F.array_distinct(ann(o))) for o in f.outs})
-    if all(rel in catalog.measured for _, rel in f.from_) and estimate.copied_set(f, catalog) < LEAN:
+    if all(rel in catalog.measured for _, rel in f.from_) and estimate.bindings(f, catalog) >= LEAN_ROWS and estimate.copied_set(f, catalog) < LEAN:
         return merge.lean_merge(rows, f.outs)
     return merge.hash_merge(rows, f.outs)
 

@@ -102,6 +102,7 @@ def timed(jobs: dict[str, Job], only: list[str]) -> dict[str, float]:
             job()
             runs.append(time.perf_counter() - begun)
         seconds[name] = round(min(runs), 4)
+        print(name, seconds[name], file=sys.stderr, flush=True)
     return seconds
 
 

@@ -184,9 +184,11 @@ def test_every_option_of_the_chooser_is_read():
     assert all(f"conf.{f.name}" in source for f in dataclasses.fields(chooser.Conf))
 
 
-def test_lean_merge_agrees(spark, tiny, catalog):
+def test_lean_merge_agrees(spark, tiny, catalog, monkeypatch):
     from annoprop.plans import merge
 
+    monkeypatch.setattr(fused, "LEAN_ROWS", 0)
+
     rows = [((1, "a"), ({"p"}, {"q", "o"})), ((1, "a"), ({"r"}, {"q"})), ((None, "a"), (set(), {"z", "y"})), ((None, "a"), ({"n"}, set())), ((2, None), ({"x", "w"}, set()))]
     df = rel(spark, "m", [("x", "int"), ("y", "string")], [[(v[0], s[0]), (v[1], s[1])] for v, s in rows]).df
     key = lambda d: sorted(map(repr, d.collect()))
