@@ -98,9 +98,15 @@ def group(rel: AR, keys: Sequence[str], everywhere: bool = False, carried: Seque
     return AR(out.select(*[c for x in attrs for c in (x, ann(x))]), attrs, tuple(keys), rel.name)
 
 
-def key_sets(rel: AR, keys: Sequence[str]) -> DataFrame:
+def key_sets(rel: AR, keys: Sequence[str], once: bool = True) -> DataFrame:
     """(keys, attr, ann): what the groups' key cells carry, a row for each annotation; no group is gathered."""
-    return merge.long_merge(rel.df, tuple(keys))
+    return merge.long_merge(rel.df, tuple(keys), once)
+
+
+def group_text(rel: AR, keys: Sequence[str], **aggs: Agg) -> DataFrame:
+    """``group(...).formatted()`` for groups whose key sets are too large for arrays: they are made as text from rows."""
+    heads = group(rel, keys, carried=[], **aggs).formatted().drop(*[f"{k}__anns" for k in keys])
+    return merge.long_text(heads, key_sets(rel, keys, once=False), tuple(keys))
 
 
 def _with_extreme_sets(rel: AR, out: DataFrame, keys: Sequence[str], name: str, a: Agg) -> DataFrame:

@@ -117,6 +117,20 @@ def test_aggregates(r):
         aggregates.group(r, ["g"], everywhere=True, n=aggregates.count())
 
 
+def test_large_key_sets_are_text(spark, r, monkeypatch):
+    from annoprop.plans import merge
+
+    monkeypatch.setattr(merge, "PIECE_BYTES", 1)
+    odd = [(None, ["z", "a"], 1.0, ["x"]), (None, ["a"], 1.0, ["w"]), (1, [], float("nan"), ["é"]), (1, [], float("nan"), ["y", "é"]), (2, [], 2.0, [])]
+    rel_ = AnnotatedRelation(spark.createDataFrame(odd, "g int, g__ann array<string>, a double, a__ann array<string>"), ("g", "a"))
+    for x, keys in ((r, ["g"]), (r, ["g", "a"]), (rel_, ["g", "a"])):
+        got, want = aggregates.group_text(x, keys, l=aggregates.min_("a"), n=aggregates.count()), aggregates.group(x, keys, l=aggregates.min_("a"), n=aggregates.count()).formatted()
+        assert got.columns == want.columns and sorted(map(repr, got.collect())) == sorted(map(repr, want.collect()))
+    # no set of a key is an array of a row
+    plan = aggregates.group_text(r, ["g"], n=aggregates.count())._jdf.queryExecution().optimizedPlan().toString()
+    assert "collect_set" not in plan and "MapInArrow" in plan
+
+
 def test_windows(r):
     line = Window.partitionBy("g").orderBy("a", ann("a"))
     assert {tuple(x) for x in windows.rank(r, "n", line).df.select("g", "a", "n").collect()} == {(1, 2, 1), (1, 3, 2), (1, 3, 3), (2, 5, 1)}
