@@ -6,6 +6,7 @@ from annoprop.lang.ast import Scheme, UnionQuery, eq, lit, pred, query
 from annoprop.lang.validate import Invalid
 from annoprop.model import AnnotatedRelation, Catalog, Unsupported, ann
 from annoprop.plans import chooser, factored, faithful, fused
+from annoprop.schemes import default_all
 from annoprop.sources import files, naive, nested, separate, valueindex
 
 
@@ -114,6 +115,30 @@ def test_guard_refuses_fan_out(catalog):
         chooser.run(f, catalog, plan="faithful", max_faithful_rows=1e6)
 
 
+@pytest.mark.parametrize("small", [100_000, 10])
+def test_many_auxiliary_rows_are_merged_by_value(catalog, tiny, monkeypatch, small):
+    def never(*_):
+        raise AssertionError("an auxiliary has met the query's rows")
+
+    chains = [workloads.chain(1, 3, Scheme.DEFAULT_ALL), workloads.chain(3, 5, Scheme.DEFAULT_ALL), workloads.chain(4, 5, Scheme.DEFAULT_ALL), workloads.extras()["selfjoin"], workloads.extras()["constant_link"], workloads.extras()["redundant"]]
+    nulls = query().from_(a="n").select(x="a.x").default_all()
+    cases = [(c, q, answer(chooser.run(q, c, plan="factored"))) for c, qs in ((catalog, chains), (tiny, [nulls])) for q in qs]
+    monkeypatch.setattr(faithful, "MAX_ROWS", 0)
+    monkeypatch.setattr(faithful, "SMALL_CELLS", small)
+    monkeypatch.setattr(default_all, "basis", never)
+    for c, q, want in cases:
+        assert answer(chooser.run(q, c, plan="faithful")) == want
+
+
+@pytest.mark.parametrize("name", ["published_all_j0_k5", "published_all_j1_k5"])
+def test_published_plan_refuses_no_registered_query(spark, sf, monkeypatch, name):
+    from annoprop import queries
+
+    want = sorted(map(repr, queries.QUERIES[name](spark, sf).collect()))
+    monkeypatch.setattr(faithful, "MAX_ROWS", 0)
+    assert sorted(map(repr, queries.QUERIES[name](spark, sf).collect())) == want
+
+
 def test_plan_shapes(catalog):
     f = workloads.chain(3, 1)
     plan = fused.emitted(f, catalog)._jdf.queryExecution().optimizedPlan().toString()
