@@ -48,3 +48,13 @@ def test_grid_is_registered():
 @pytest.mark.parametrize("name", ["sql_j3_k1", "default_j1_k3_d30", "defaultall_j0_k5_d100"])
 def test_grid_against_sql(spark, sf, name):
     test_against_sql(spark, sf, name)
+
+
+def test_saved_sets_move_with_no_tuple(spark, sf, monkeypatch):
+    from annoprop.plans import factored
+
+    def never(_):
+        raise AssertionError("a tuple was given its sets as arrays")
+
+    monkeypatch.setattr(factored.Factored, "materialized", never)
+    test_against_sql(spark, sf, "factored_read_back")
