@@ -58,3 +58,9 @@ def test_saved_sets_move_with_no_tuple(spark, sf, monkeypatch):
 
     monkeypatch.setattr(factored.Factored, "materialized", never)
     test_against_sql(spark, sf, "factored_read_back")
+
+
+@pytest.mark.parametrize("name", ["basis_counts", "containment_matrix", "equivalence_matrix"])
+def test_symbolic_results_stand_beside_given_tables(spark, sf, name):
+    assert queries.QUERIES[name](spark, sf).inputFiles()
+    test_against_sql(spark, sf, name)
